@@ -6,10 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from corpuslab.llm import exact_dedup, mixing, simhash, warc
+from corpuslab.llm import exact_dedup, mixing, packing, simhash, warc
 from corpuslab.storage import read_table
 
 
+def op2_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(read_table(spark, sf_dir, "documents"))
+
+
 def op3_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     index = warc.archive_and_index(read_table(spark, sf_dir, "pages"))
     return index.captures().select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
@@ -28,6 +32,7 @@ def op10_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op2_best_fit_packing": op2_best_fit_packing,
     "op3_warc": op3_warc,
     "op5_simhash": op5_simhash,
     "op8_mixing": op8_mixing,
