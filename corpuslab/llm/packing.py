@@ -36,9 +36,10 @@ from corpuslab.storage import stage
 
 CAPACITY = 2048
 END_ID = 0
-CACHED_WORDS = 400_000
+CACHED_WORDS = 700_000
 SEARCH_STEPS = 20_000
 SEPARATOR = "\x01"
+MARKS = b".,;:!?*#$%&|"
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long, task long, nth long"
 
 
@@ -56,39 +57,73 @@ class WordTokenizer:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.known: dict[bytes, bytes] = {}
-        self.separator = self._whole(SEPARATOR)
+        self.letters: set[bytes] = set()
+        (self.mark,) = self._ids(SEPARATOR)
+        vocabulary = self.tokenizer.get_vocab()
+        self.ends_word = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.ends_word[[k for token, k in vocabulary.items() if token.endswith("</w>")]] = True
 
-    def _whole(self, text: str) -> bytes:
-        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+    def _ids(self, text: str) -> np.ndarray:
+        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4")
 
     def _learn(self, words: list[bytes]) -> None:
-        odd = [w for w in words if SEPARATOR.encode() in w]
-        plain = [w for w in words if SEPARATOR.encode() not in w]
+        """A word of letters is one unit of the tokenizer and ends with a token of its own
+        kind, so many are run together; marks at its end are a unit beside it. Other words are
+        parted by a mark that none of them holds."""
+        cores = {w: w.rstrip(MARKS) for w in words}
+        wanted = {c for w, c in cores.items() if c != w} | {w[len(c) :] for w, c in cores.items() if c != w} | {w for w, c in cores.items() if c == w}
+        wanted = [w for w in wanted if w not in self.known]
+        letters = [w for w in wanted if w.decode().isalpha()]
+        for k in range(0, len(letters), 4096):
+            some = letters[k : k + 4096]
+            ids = self._ids(b" ".join(some).decode())
+            ends = np.flatnonzero(self.ends_word[ids]) + 1
+            if len(ends) == len(some):
+                self._keep(some, ids, np.append(0, ends[:-1]), ends)
+                self.letters.update(some)
+        self._learn_apart([w for w in wanted if w not in self.known and (w in cores or w.strip(MARKS) == b"")])
+        for w, c in cores.items():
+            if c != w and c in self.letters:
+                self.known[w] = self.known[c] + self.known[w[len(c) :]]
+        self._learn_apart([w for w in words if w not in self.known])
+
+    def _learn_apart(self, rest: list[bytes]) -> None:
+        odd = [w for w in rest if SEPARATOR.encode() in w]
         for w in odd:
-            self.known[w] = self._whole(w.decode())
-        mark = np.frombuffer(self.separator, "<u4")
+            self.known[w] = self._ids(w.decode()).tobytes()
+        plain = [w for w in rest if SEPARATOR.encode() not in w]
         for k in range(0, len(plain), 4096):
-            some = plain[k : k + 4096]
-            text = f" {SEPARATOR} ".join(w.decode() for w in some)
-            ids = np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4")
-            ends = np.append(np.flatnonzero(ids == mark[0]), len(ids)) * 4
-            data, begin = ids.tobytes(), 0
-            for w, end in zip(some, ends.tolist(), strict=True):
-                self.known[w] = data[begin:end]
-                begin = end + 4
+            ids = self._ids(f" {SEPARATOR} ".join(w.decode() for w in plain[k : k + 4096]))
+            marks = np.flatnonzero(ids == self.mark)
+            self._keep(plain[k : k + 4096], ids, np.append(0, marks + 1), np.append(marks, len(ids)))
+
+    def _keep(self, words: list[bytes], ids: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> None:
+        data = ids.tobytes()
+        self.known.update(zip(words, [data[a:b] for a, b in zip((4 * starts).tolist(), (4 * ends).tolist(), strict=True)], strict=True))
 
     def encode_all(self, texts: list[bytes]) -> Iterator[bytes]:
-        for text in texts:
-            if b"<|" in text:
-                yield self._whole(text.decode())
-                continue
-            words = text.lower().split()
-            if new := set(words).difference(self.known):
-                if len(self.known) + len(new) > CACHED_WORDS:
-                    self.known.clear()
-                    new = set(words)
-                self._learn(list(new))
-            yield b"".join(map(self.known.__getitem__, words))
+        for group in _groups(texts):
+            split = [None if b"<|" in t else t.lower().split() for t in group]
+            new = {w for words in split if words for w in words if w not in self.known}
+            if len(self.known) + len(new) > CACHED_WORDS:
+                self.known.clear()
+                self.letters.clear()
+                new = {w for words in split if words for w in words}
+            self._learn(list(new))
+            for text, words in zip(group, split):
+                yield self._ids(text.decode()).tobytes() if words is None else b"".join(map(self.known.__getitem__, words))
+
+
+def _groups(texts: list[bytes], size: int = 1 << 19) -> Iterator[list[bytes]]:
+    held, n = [], 0
+    for text in texts:
+        held.append(text)
+        n += len(text)
+        if n >= size:
+            yield held
+            held, n = [], 0
+    if held:
+        yield held
 
 
 def pieces(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", tokenizer: str | None = None, capacity: int = CAPACITY) -> DataFrame:
@@ -101,7 +136,6 @@ def pieces(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", toke
         for batch in batches:
             texts = batch.column(1).cast(pa.large_binary())
             out = []
-            # slices, so that the words of a batch are learnt some thousands at a time
             for doc, ids in zip(batch.column(0).to_pylist(), words.encode_all([t.as_py() or b"" for t in texts])):
                 ids += end
                 for piece, at in enumerate(range(0, len(ids), 4 * capacity)):
