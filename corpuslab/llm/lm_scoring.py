@@ -33,6 +33,7 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from corpuslab.llm.packed import COUNTS, COUNTS_ARROW, added, bucket_count, slices
 from corpuslab.storage import stage
 
 END = b"\n"  # no word holds white space
@@ -48,6 +49,7 @@ CHUNK = 1_500_000  # tokens that a task holds before it adds up
 MEMO = 300_000
 WORDS, PAIRS, CONTEXTS = 1, 2, 3
 GOLDEN = np.uint64(0x9E3779B97F4A7C15)
+LOW = np.uint64(0xFFFFFFFF)
 
 
 def held_out(doc_id: Column, parts: int = 10) -> Column:
@@ -95,21 +97,6 @@ def _texts(batch: pa.RecordBatch, column: int) -> Iterator[bytes]:
         yield t.as_py() or b""
 
 
-COUNTS = "kind int, bucket int, hashes binary, counts binary"
-
-
-def _slices(kind: int, hashes: np.ndarray, counts: np.ndarray, buckets: int) -> Iterator[dict]:
-    """Sorted hashes by bucket; counts of one are left out where a row holds no other."""
-    edges = np.searchsorted(hashes, np.arange(1, buckets, dtype=np.uint64) * np.uint64((1 << 64) // buckets))
-    for bucket, (h, c) in enumerate(zip(np.split(hashes, edges), np.split(counts, edges))):
-        for some, packed in ((c == 1, False), (c > 1, True)):
-            if some.any():
-                yield {"kind": kind, "bucket": bucket, "hashes": h[some].tobytes(), "counts": c[some].astype("<u4").tobytes() if packed else b""}
-
-
-COUNTS_ARROW = pa.schema([("kind", pa.int32()), ("bucket", pa.int32()), ("hashes", pa.binary()), ("counts", pa.binary())])
-
-
 def count_ngrams(texts: DataFrame, buckets: int) -> DataFrame:
     """texts: (text). COUNTS of words and pairs, a few rows a task, kind and bucket."""
 
@@ -121,7 +108,7 @@ def count_ngrams(texts: DataFrame, buckets: int) -> DataFrame:
             starts = np.cumsum([0, *map(len, held)])[1:-1]
             pairs = pair_keys(tokens[:-1], tokens[1:])
             for kind, keys in ((WORDS, tokens), (PAIRS, np.delete(pairs, starts - 1))):
-                rows = list(_slices(kind, *np.unique(keys, return_counts=True), buckets))
+                rows = list(slices(kind, keys, buckets))
                 if rows:
                     yield pa.RecordBatch.from_pylist(rows, COUNTS_ARROW)
 
@@ -138,24 +125,14 @@ def count_ngrams(texts: DataFrame, buckets: int) -> DataFrame:
     return texts.mapInArrow(count, COUNTS)
 
 
-def _added(table: pa.Table, kind: int) -> tuple[np.ndarray, np.ndarray]:
-    hashes, counts = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)]
-    for k, h, c in zip(table.column("kind"), table.column("hashes"), table.column("counts")):
-        if k.as_py() == kind:
-            hashes.append(np.frombuffer(h.as_py(), "<u8"))
-            counts.append(np.frombuffer(c.as_py(), "<u4").astype(np.int64) if len(c.as_py()) else np.ones(len(hashes[-1]), np.int64))
-    keys, where = np.unique(np.concatenate(hashes), return_inverse=True)
-    return keys, np.bincount(where, np.concatenate(counts), len(keys)).astype(np.int64)
-
-
 def merge_counts(partial: DataFrame) -> DataFrame:
     """One row a bucket and kind: words with their counts, pairs of MIN_PAIR or more and their
     contexts. A context's pairs share a bucket, since its hash is their first half."""
 
     def merge(table: pa.Table) -> pa.Table:
         bucket = table.column("bucket")[0].as_py()
-        words = _added(table, WORDS)
-        keys, counts = _added(table, PAIRS)
+        words = added(table, WORDS)
+        keys, counts = added(table, PAIRS)
         keys, counts = keys[counts >= MIN_PAIR], counts[counts >= MIN_PAIR]
         context, first = np.unique(keys & np.uint64(0xFFFFFFFF00000000), return_index=True)
         sums = np.add.reduceat(counts, first) if len(first) else counts
@@ -186,25 +163,26 @@ class Filter:
     """Bits in equal slices, a slice a hash bucket; levels from ``least[kind]`` up are stored."""
 
     def __init__(self, bits: np.ndarray, buckets: int, least: dict[int, int]):
-        self.bits, self.buckets, self.least = bits, np.uint64(buckets), least
+        self.bits, self.least = bits, least
+        self.shift = np.uint64(64 - (buckets.bit_length() - 1))  # buckets: a power of two, 2 at least
         self.slice = np.uint64(8 * len(bits) // buckets)
 
-    def _at(self, h: np.ndarray, level: np.ndarray | int, k: int) -> np.ndarray:
-        """Position k of an item within its slice."""
-        item = mixed(h + np.uint64(2) * GOLDEN * np.asarray(level, np.uint64))
-        step = (item >> np.uint64(32)) | np.uint64(1)
-        return (item + np.uint64(k) * step) % self.slice
+    def _steps(self, h: np.ndarray, level: int) -> tuple[np.ndarray, np.ndarray]:
+        """Start and step, 32 bits each, of the places of an item of that level."""
+        item = mixed(h + np.uint64(int(GOLDEN) * 2 * level % (1 << 64)))
+        return item >> np.uint64(32), (item & LOW) | np.uint64(1)
 
-    def bucket(self, h: np.ndarray) -> np.ndarray:
-        return h // np.uint64((1 << 64) // int(self.buckets))
+    def _at(self, start: np.ndarray, step: np.ndarray, k: int) -> np.ndarray:
+        """Place k within the slice."""
+        return (((start + np.uint64(k) * step) & LOW) * self.slice) >> np.uint64(32)
 
     def add(self, own: np.ndarray, kind: int, h: np.ndarray, count: np.ndarray) -> None:
         """own: the bits, a byte each, of the slice that all of h have."""
         h, level = self.tagged(kind, h), level_of(count)
         for j in range(self.least[kind], int(level.max(initial=0)) + 1):
-            some = h[level >= j]
+            start, step = self._steps(h[level >= j], j)
             for k in range(PROBES):
-                own[self._at(some, j, k)] = 1
+                own[self._at(start, step, k)] = 1
 
     @staticmethod
     def tagged(kind: int, h: np.ndarray) -> np.ndarray:
@@ -213,17 +191,18 @@ class Filter:
 
     def counts(self, kind: int, h: np.ndarray) -> np.ndarray:
         """Quantised counts; 0 where the first level that is stored is missing."""
-        base = self.bucket(h) * self.slice
-        h = self.tagged(kind, h)
-        level, alive, j = np.zeros(len(h), np.int64), np.arange(len(h)), self.least[kind]
-        while len(alive) and j <= LEVELS:
+        base = (h >> self.shift) * self.slice
+        h, alive, level = self.tagged(kind, h), np.arange(len(h)), np.zeros(len(h), np.int64)
+        for j in range(self.least[kind], LEVELS + 1):
+            start, step = self._steps(h, j)
             for k in range(PROBES):
-                at = base[alive] + self._at(h[alive], j, k)
-                alive = alive[(self.bits[at >> np.uint64(3)] >> (at & np.uint64(7)).astype(np.uint8)) & 1 == 1]
+                at = base + self._at(start, step, k)
+                there = np.flatnonzero((self.bits[at >> np.uint64(3)] >> (at & np.uint64(7)).astype(np.uint8)) & 1)
+                if len(there) < len(at):
+                    h, base, start, step, alive = h[there], base[there], start[there], step[there], alive[there]
                 if not len(alive):
-                    break
+                    return COUNT_OF[level]
             level[alive] = j
-            j += 1
         return COUNT_OF[level]
 
 
@@ -243,8 +222,7 @@ def plan_filter(sizes: np.ndarray, buckets: int) -> tuple[int, dict[int, int]]:
 
 def build_filter(ngrams: DataFrame, buckets: int) -> Filter:
     size, least = plan_filter(level_sizes(ngrams), buckets)
-    shape = Filter(np.zeros(size * buckets, np.uint8), buckets, least)
-    empty = Filter(np.zeros(0, np.uint8), buckets, least)
+    shape, empty = Filter(np.zeros(size * buckets, np.uint8), buckets, least), Filter(np.zeros(0, np.uint8), buckets, least)
     empty.slice = shape.slice
 
     def fill(table: pa.Table) -> pa.Table:
@@ -345,7 +323,7 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", broad
     """One row per input row: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score."""
     spark = docs.sparkSession
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), held_out(F.col(id_col)).alias("held_out"), F.col(text_col).alias("text"))
-    buckets = 1 << max(5, int(spark.conf.get("spark.sql.shuffle.partitions")) * 4 - 1).bit_length()
+    buckets = bucket_count(spark)
     ngrams = stage(merge_counts(count_ngrams(rows.where(~F.col("held_out")).select("text"), buckets)), "ngrams")
     filt = build_filter(ngrams, buckets)
     words = _vocabulary(ngrams)
