@@ -49,7 +49,7 @@ CHUNK = 1_500_000  # tokens that a task holds before it adds up
 MEMO = 300_000
 WORDS, PAIRS, CONTEXTS = 1, 2, 3
 GOLDEN = np.uint64(0x9E3779B97F4A7C15)
-LOW = np.uint64(0xFFFFFFFF)
+BLOCK = np.uint64(512)  # bits
 
 
 def held_out(doc_id: Column, parts: int = 10) -> Column:
@@ -168,13 +168,16 @@ class Filter:
         self.slice = np.uint64(8 * len(bits) // buckets)
 
     def _steps(self, h: np.ndarray, level: int) -> tuple[np.ndarray, np.ndarray]:
-        """Start and step, 32 bits each, of the places of an item of that level."""
+        """First bit of an item's block, and nine bits a probe that say where in it. The probes
+        of an item share a block, and so a line of the processor's cache."""
         item = mixed(h + np.uint64(int(GOLDEN) * 2 * level % (1 << 64)))
-        return item >> np.uint64(32), (item & LOW) | np.uint64(1)
+        block = ((item >> np.uint64(32)) * (self.slice // BLOCK)) >> np.uint64(32)
+        return block * BLOCK, item * GOLDEN
 
-    def _at(self, start: np.ndarray, step: np.ndarray, k: int) -> np.ndarray:
+    @staticmethod
+    def _at(block: np.ndarray, where: np.ndarray, k: int) -> np.ndarray:
         """Place k within the slice."""
-        return (((start + np.uint64(k) * step) & LOW) * self.slice) >> np.uint64(32)
+        return block + ((where >> np.uint64(9 * k + 1)) & (BLOCK - np.uint64(1)))
 
     def add(self, own: np.ndarray, kind: int, h: np.ndarray, count: np.ndarray) -> None:
         """own: the bits, a byte each, of the slice that all of h have."""
@@ -217,7 +220,7 @@ def plan_filter(sizes: np.ndarray, buckets: int) -> tuple[int, dict[int, int]]:
     for kind in (PAIRS, CONTEXTS, WORDS):
         while items() * BITS_AN_ITEM > MAX_BITS and least[kind] < LEVELS:
             least[kind] += 1
-    return max(64, -(-items() * BITS_AN_ITEM // 8 // buckets)), least
+    return 64 * max(1, -(-items() * BITS_AN_ITEM // 512 // buckets)), least
 
 
 def build_filter(ngrams: DataFrame, buckets: int) -> Filter:
@@ -264,7 +267,8 @@ class Scorer:
         # at least what the kept pairs and the word itself say, so that no chance exceeds 1
         kept = self.filt.counts(CONTEXTS, kinds & np.uint64(0xFFFFFFFF00000000))
         seen = np.maximum(np.maximum(single, kept), 1)
-        pair = np.minimum(self.filt.counts(PAIRS, pair_keys(tokens[:-1], tokens[1:])), kept[left])
+        pairs, which_pair = np.unique(pair_keys(tokens[:-1], tokens[1:]), return_inverse=True)
+        pair = np.minimum(self.filt.counts(PAIRS, pairs)[which_pair], kept[left])
         chance = np.concatenate((alone[:1], DISCOUNT * pair / seen[left] + (1 - DISCOUNT * kept[left] / seen[left]) * alone[1:]))
         chance[starts] = alone[starts]
         out = {"n_tokens": np.diff(np.append(starts, len(tokens))), "score": np.add.reduceat(np.log10(chance.clip(max=1)), starts)}
