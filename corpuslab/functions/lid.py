@@ -5,7 +5,6 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.types import StringType
 
 from corpuslab.functions.text import split_lines
 
@@ -173,7 +172,6 @@ def label_hashed(docs: DataFrame, profile: DataFrame, bits: int = 16, min_p: flo
     return lines.select("doc_id", "lang", "line_no", F.when(F.col("short"), "short").when((top == 0) | (p < min_p), "unknown").otherwise(best).alias("label"), p.alias("p"), "bytes")
 
 
-@F.udf(StringType())
 def rank_order_label(text: str, profiles: dict) -> str:
     """The slow earlier method: ranks of n-grams compared in Python, a row at a time."""
     counts: dict[str, int] = {}
