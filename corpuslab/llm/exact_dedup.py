@@ -67,7 +67,9 @@ def duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
 
 
 def keep_first(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of docs that stay, all their columns as they were."""
+    """The rows of docs that stay, all their columns as they were. Rows without an id stay, and so
+    do all rows of an id of which one stays: there is nothing to tell them apart by."""
     name = fresh(docs, "dropped")
-    dropped = duplicate_groups(docs, id_col, text_col).where(~F.col("kept")).select(F.col("doc_id").alias(name))
-    return docs.join(dropped, docs[id_col].eqNullSafe(F.col(name)), "left_anti")
+    by_id = duplicate_groups(docs, id_col, text_col).where(F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.max("kept").alias("kept"))
+    dropped = by_id.where(~F.col("kept")).select(F.col("doc_id").alias(name))
+    return docs.join(dropped, docs[id_col] == F.col(name), "left_anti")
