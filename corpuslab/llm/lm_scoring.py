@@ -46,7 +46,7 @@ PROBES = 7
 MAX_BITS = 1 << 29
 BROADCAST_WORDS = 6_000_000
 CHUNK = 1_500_000  # tokens that a task holds before it adds up
-MEMO = 300_000
+MEMO = 500_000
 WORDS, PAIRS, CONTEXTS = 1, 2, 3
 GOLDEN = np.uint64(0x9E3779B97F4A7C15)
 BLOCK = np.uint64(512)  # bits
@@ -239,12 +239,50 @@ def build_filter(ngrams: DataFrame, buckets: int) -> Filter:
     return shape
 
 
+class Known(dict):
+    """word -> a running number; what is known of a word is looked up once and kept by number."""
+
+    def __init__(self):
+        super().__init__()
+        self.hashes: list[int] = []
+
+    def __missing__(self, word: bytes) -> int:
+        self[word] = n = len(self.hashes)
+        self.hashes.append(xxhash.xxh64_intdigest(word, 7))
+        return n
+
+
 class Scorer:
     """Scores texts with the filter, and with exact word counts where they are given."""
 
     def __init__(self, filt: Filter, total: int, distinct: int, exact: tuple[np.ndarray, np.ndarray] | None):
         self.filt, self.total, self.distinct, self.exact = filt, total, distinct, exact
-        self.words = Words()
+        self.forget()
+
+    def forget(self) -> None:
+        self.known = Known()
+        self.hashes = np.zeros(0, np.uint64)
+        self.single, self.kept, self.seen, self.base = (np.zeros(0) for _ in range(4))
+        self.met = np.zeros(0, bool)
+
+    def numbers(self, text: bytes) -> np.ndarray:
+        words = text.lower().split()
+        words.append(END)
+        return np.fromiter(map(self.known.__getitem__, words), np.int64, len(words))
+
+    def _learn(self) -> None:
+        h = np.array(self.known.hashes[len(self.hashes) :], np.uint64)
+        if not len(h):
+            return
+        single = self.filt.counts(WORDS, h)
+        kept = self.filt.counts(CONTEXTS, h & np.uint64(0xFFFFFFFF00000000))
+        # at least what the kept pairs and the word itself say, so that no chance exceeds 1
+        columns = {"hashes": h, "single": self.smooth(single), "kept": kept, "seen": np.maximum(np.maximum(single, kept), 1)}
+        if self.exact:
+            count = self.exact_counts(h)
+            columns |= {"base": np.log10(self.smooth(count)), "met": count > 0}
+        for name, more in columns.items():
+            setattr(self, name, np.concatenate((getattr(self, name), more)))
 
     def exact_counts(self, h: np.ndarray) -> np.ndarray:
         keys, counts = self.exact
@@ -257,24 +295,20 @@ class Scorer:
         return (count + 0.1) / (self.total + 0.1 * (self.distinct + 1))
 
     def score(self, texts: list[np.ndarray]) -> dict[str, np.ndarray]:
-        """texts: word hashes of each, end included."""
-        tokens = np.concatenate(texts)
+        """texts: numbers() of each."""
+        self._learn()
+        words = np.concatenate(texts)
         starts = np.cumsum([0, *map(len, texts)])[:-1]
-        kinds, which = np.unique(tokens, return_inverse=True)
-        single = self.filt.counts(WORDS, kinds)
-        alone = self.smooth(single)[which]
-        left = which[:-1]
-        # at least what the kept pairs and the word itself say, so that no chance exceeds 1
-        kept = self.filt.counts(CONTEXTS, kinds & np.uint64(0xFFFFFFFF00000000))
-        seen = np.maximum(np.maximum(single, kept), 1)
-        pairs, which_pair = np.unique(pair_keys(tokens[:-1], tokens[1:]), return_inverse=True)
-        pair = np.minimum(self.filt.counts(PAIRS, pairs)[which_pair], kept[left])
-        chance = np.concatenate((alone[:1], DISCOUNT * pair / seen[left] + (1 - DISCOUNT * kept[left] / seen[left]) * alone[1:]))
+        alone, left = self.single[words], words[:-1]
+        tokens = self.hashes[words]
+        pairs, which = np.unique(pair_keys(tokens[:-1], tokens[1:]), return_inverse=True)
+        kept, seen = self.kept[left], self.seen[left]
+        pair = np.minimum(self.filt.counts(PAIRS, pairs)[which], kept)
+        chance = np.concatenate((alone[:1], DISCOUNT * pair / seen + (1 - DISCOUNT * kept / seen) * alone[1:]))
         chance[starts] = alone[starts]
-        out = {"n_tokens": np.diff(np.append(starts, len(tokens))), "score": np.add.reduceat(np.log10(chance.clip(max=1)), starts)}
+        out = {"n_tokens": np.diff(np.append(starts, len(words))), "score": np.add.reduceat(np.log10(chance.clip(max=1)), starts)}
         if self.exact:
-            count = self.exact_counts(kinds)
-            out |= {"n_known": np.add.reduceat((count > 0).astype(np.int64)[which], starts), "base_score": np.add.reduceat(np.log10(self.smooth(count))[which], starts)}
+            out |= {"n_known": np.add.reduceat(self.met[words].astype(np.int64), starts), "base_score": np.add.reduceat(self.base[words], starts)}
         return out
 
 
@@ -290,9 +324,9 @@ def _score(docs: DataFrame, scorer, exact: bool) -> DataFrame:
         for batch in batches:
             held, n, first = [], 0, 0
             for i, text in enumerate(_texts(batch, 2)):
-                held.append(own.words.of(text))
+                held.append(own.numbers(text))
                 n += len(held[-1])
-                if n < CHUNK // 5 and i + 1 < batch.num_rows:
+                if n < CHUNK // 3 and i + 1 < batch.num_rows:
                     continue
                 got = own.score(held)
                 columns = [*batch.slice(first, len(held)).columns[:2], pa.array(got["n_tokens"]), pa.array(got["score"])]
@@ -301,12 +335,14 @@ def _score(docs: DataFrame, scorer, exact: bool) -> DataFrame:
                     columns += [pa.array(got["n_known"]), pa.array(got["base_score"])]
                     names += ["n_known", "base_score"]
                 else:
-                    bags = [np.unique(t, return_counts=True) for t in held]
+                    bags = [np.unique(own.hashes[t], return_counts=True) for t in held]
                     columns += [pa.array([task] * len(held), pa.int64()), pa.array(range(nth, nth + len(held)), pa.int64()), pa.array([k.view(np.int64) for k, _ in bags], pa.list_(pa.int64())), pa.array([c for _, c in bags], pa.list_(pa.int64()))]
                     names += ["task", "nth", "words", "times"]
                 yield pa.RecordBatch.from_arrays(columns, names)
                 nth += len(held)
                 first, held, n = i + 1, [], 0
+                if len(own.known) > MEMO:
+                    own.forget()
 
     more = "n_known long, base_score double" if exact else "task long, nth long, words array<long>, times array<long>"
     return docs.mapInArrow(run, f"{SCORED}, {more}")
