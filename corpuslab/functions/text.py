@@ -91,6 +91,19 @@ def parsed_text(html: pd.Series) -> pd.Series:
 EXTRACTORS = {"regex": html_to_text, "naive": strip_tags, "parser": parsed_text}
 
 
+def compare_extractors(pages: DataFrame, html_col: str = "html", reference: str = "regex") -> DataFrame:
+    """(extractor, pages, characters, agreement): how much text each extractor yields, and the mean
+    share of distinct words that it has in common with the reference."""
+    wide = pages.select(*[f(F.col(html_col)).alias(k) for k, f in EXTRACTORS.items()])
+    words = lambda k: F.array_distinct(F.split(F.lower(k), r"[^\p{L}\p{N}]+"))
+    out = None
+    for k in EXTRACTORS:
+        both = F.size(F.array_intersect(words(k), words(reference))) / F.size(F.array_union(words(k), words(reference)))
+        part = wide.agg(F.lit(k).alias("extractor"), F.count(F.lit(1)).alias("pages"), F.sum(F.length(k)).alias("characters"), F.round(F.avg(both), 4).alias("agreement"))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
 def split_lines(text: Column, brk: str = "control") -> Column:
     return F.split(text, CONTROL if brk == "control" else NEWLINE)
 

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from corpuslab.functions import lid
+from corpuslab.functions import lid, text
 from corpuslab.operators import compose, ingest, select
 from corpuslab.plans.oracle_parts import by_language_sql, mix_sql
 from corpuslab.storage import read_table, stage
@@ -19,6 +19,20 @@ def w01_census(spark, sf):
     return ingest.census(ingest.with_file_id(read_table(spark, sf, "pages"), read_table(spark, sf, "documents")))
 
 
+def w01b_extractors(spark, sf):
+    return text.compare_extractors(read_table(spark, sf, "pages"))
+
+
+def w01c_extracted_text(spark, sf):
+    return read_table(spark, sf, "pages").select("page_id", text.html_to_text(F.col("html")).alias("text"))
+
+
+def w01d_one_word_lines(spark, sf):
+    """Table cells on lines of their own, as bad extraction leaves them, are flagged; prose is not."""
+    docs = read_table(spark, sf, "documents")
+    return docs.select("doc_id", text.one_word_lines(F.col("text")).alias("as_is"), text.one_word_lines(F.replace("text", F.lit(" "), F.lit("\n"))).alias("split_up"))
+
+
 def w02_line_labels(spark, sf):
     return lid.line_table(read_table(spark, sf, "documents"))
 
@@ -136,6 +150,11 @@ ORACLE_SQL = {
     "w01_census": rf"""
         WITH f AS (SELECT 'html' AS kind, {HTML_TEXT} AS text FROM pages UNION ALL SELECT 'pdf', text FROM documents)
         SELECT kind, count(*) AS files, count(*) FILTER (text IS NULL OR regexp_replace(text, '[\x00-\x20\x7F]+', '', 'g') = '') AS excluded, sum(strlen(coalesce(text, '')))::BIGINT AS bytes FROM f GROUP BY kind""",
+    "w01c_extracted_text": f"SELECT page_id, {HTML_TEXT} AS text FROM pages",
+    "w01d_one_word_lines": r"""
+        WITH l AS (SELECT doc_id, list_filter(list_transform(regexp_split_to_array(text, '[\x00-\x1F\x7F]'), lambda x: trim(x)), lambda x: x <> '') AS a,
+            list_filter(list_transform(regexp_split_to_array(replace(text, ' ', chr(10)), '[\x00-\x1F\x7F]'), lambda x: trim(x)), lambda x: x <> '') AS b FROM documents)
+        SELECT doc_id, len(a) >= 4 AND 2 * len(list_filter(a, lambda x: NOT contains(x, ' '))) >= len(a) AS as_is, len(b) >= 4 AND 2 * len(list_filter(b, lambda x: NOT contains(x, ' '))) >= len(b) AS split_up FROM l""",
     "w02_line_labels": f"WITH {mix_sql()} SELECT doc_id, line_no, label, hits_top, hits_all, bytes FROM line_labels",
     "w03_doc_dictionary": f"WITH {mix_sql()} SELECT doc_id, class, label, bytes, round(bytes::DOUBLE / total, 2) AS share FROM kept_labels JOIN classes USING (doc_id)",
     "w04_language_table": f"""
