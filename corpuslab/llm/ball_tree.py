@@ -29,6 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from corpuslab.llm.workers import tidied
 from corpuslab.storage import stage
 
 SCALE = 256
@@ -127,6 +128,7 @@ def _matrix(column: pa.Array) -> np.ndarray:
 def shards(rows: DataFrame, dims: int) -> DataFrame:
     """(vectors, ids) packed, SHARD_ROWS of them or what is left of a task."""
 
+    @tidied
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids, held, n = [], [], 0
 

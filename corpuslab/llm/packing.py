@@ -32,11 +32,12 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from corpuslab.llm.workers import tidied
 from corpuslab.storage import stage
 
 CAPACITY = 2048
 END_ID = 0
-CACHED_WORDS = 700_000
+CACHED_WORDS = 500_000
 SEARCH_STEPS = 20_000
 SEPARATOR = "\x01"
 MARKS = b".,;:!?*#$%&|"
@@ -130,6 +131,7 @@ def pieces(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", toke
     """PIECES of all rows. nth counts pieces of a length within the task that made them."""
     path = tokenizer or default_tokenizer()
 
+    @tidied
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words, seen, task = WordTokenizer(path), Counter(), TaskContext.get().partitionId()
         end = np.array([END_ID], "<u4").tobytes()
@@ -268,6 +270,7 @@ def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", tokeni
     offsets = counts.select("length", "task", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("before"))
     ranked = rows.join(offsets, ["length", "task"]).select("doc_id", "piece", "start", "length", "ids_crc32", (F.col("before") + F.col("nth")).alias("rank"))
 
+    @tidied
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             length, rank = (batch.column(k).to_numpy(zero_copy_only=False) for k in (3, 5))

@@ -29,6 +29,8 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from corpuslab.llm.workers import tidied
+
 ROWS = 1 << 14
 DIMS = 48
 HIDDEN = 32
@@ -38,7 +40,7 @@ SAMPLE_DOCS = 6000
 SAMPLE_BYTES = 48_000_000
 VALIDATION = 5  # one in so many sampled rows only sets the temperature and the stopping point
 EPOCHS = 60
-MEMO = 300_000
+MEMO = 150_000
 GATHER = 200_000
 #: Classes of bytes: A upper case, 9 digits, a other letters and all of non-ASCII text.
 CLASSES = bytes(ord("A") if 65 <= b <= 90 else ord("a") if 97 <= b <= 122 or b >= 128 else ord("9") if 48 <= b <= 57 else b for b in range(256))
@@ -164,12 +166,22 @@ class Model:
     network: Network | None
     constant: float = 0.5
 
+    def plain(self) -> tuple:
+        """Arrays and numbers only: what is broadcast must not need this package to be read."""
+        net = self.network
+        return self.tables, net and (net.mean, net.spread, net.weights, net.temperature), self.constant
+
     def scores(self, texts: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
         if self.network is None:
             return np.full(len(texts), self.constant)
         return self.network.probability(pooled(self.tables, texts))
 
 
+def rebuilt(plain: tuple) -> Model:
+    tables, net, constant = plain
+    return Model(tables, net and Network(*net), constant)
+
+
 def training_sample(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, label_col: str) -> list[tuple[bytes, int]]:
     """Whole texts with labels, in the order of a hash of the id, within both bounds. Ids are
     chosen first, from the labels alone; only chosen texts are read out."""
@@ -205,15 +217,16 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
 
 def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per input row: doc_id, held_out, score, predicted."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)  # of fixed size
+    shared = docs.sparkSession.sparkContext.broadcast(model.plain())  # of fixed size
 
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo = Units()
+        memo, own = Units(), rebuilt(shared.value)
         for batch in batches:
             for k in range(0, batch.num_rows, 256):
                 some = batch.slice(k, 256)
                 texts = [memo.of(t.as_py() or b"") for t in some.column(2).cast(pa.large_binary())]
-                p = shared.value.scores(texts)
+                p = own.scores(texts)
                 yield pa.RecordBatch.from_arrays([some.column(0), some.column(1), pa.array(p), pa.array((p >= 0.5).astype(np.int32))], ["doc_id", "held_out", "score", "predicted"])
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), held_out(F.col(id_col)).alias("held_out"), F.col(text_col).alias("text"))
@@ -222,15 +235,16 @@ def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str =
 
 def keep_good(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
     """The rows of docs that the model doesn't reject, all their columns as they were."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    shared = docs.sparkSession.sparkContext.broadcast(model.plain())
 
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo = Units()
+        memo, own = Units(), rebuilt(shared.value)
         for batch in batches:
             at = batch.schema.names.index(text_col)
             for k in range(0, batch.num_rows, 256):
                 some = batch.slice(k, 256)
                 texts = [memo.of(t.as_py() or b"") for t in some.column(at).cast(pa.large_binary())]
-                yield some.filter(pa.array(shared.value.scores(texts) >= 0.5))
+                yield some.filter(pa.array(own.scores(texts) >= 0.5))
 
     return docs.mapInArrow(run, docs.schema)

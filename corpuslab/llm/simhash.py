@@ -34,6 +34,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from corpuslab.llm.components import connected_components
+from corpuslab.llm.workers import tidied
 from corpuslab.storage import fresh, stage
 
 BITS = 64
@@ -62,6 +63,7 @@ def fingerprint(text: bytes, shingle: int) -> int:
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 3) -> DataFrame:
     """(doc_id, fp) of each row; fp is the fingerprint as a signed long."""
 
+    @tidied
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts = batch.column(1).cast(pa.large_binary())
@@ -82,6 +84,7 @@ def _fps(batch: pa.RecordBatch) -> np.ndarray:
 def _totals(classes: DataFrame, cells: Callable[[np.ndarray], np.ndarray], shape: tuple[int, int]) -> np.ndarray:
     """Sums a small table of counts over all fingerprints; a row a cell and task is shuffled."""
 
+    @tidied
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(shape, np.int64)
         for batch in batches:
@@ -202,12 +205,14 @@ def links(classes: DataFrame, radius: int = 3) -> DataFrame:
         # 32-bit values leave room for the partition; their number is in the lowest bits
         return ((value << np.uint64(8)) | np.uint64(part)).view(np.int64)
 
+    @tidied
     def index(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             values, fps = _arranged(_fps(batch), plan.order), batch.column(0)
             for i in range(plan.parts):
                 yield pa.RecordBatch.from_arrays([pa.array(packed(i, keys(values, i))), fps], ["key", "b"])
 
+    @tidied
     def probe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             fps = _fps(batch)
