@@ -11,8 +11,8 @@ run of windows that share it.
 2. Runs of windows whose hash is in the filter are cut out and dealt by hash range into shards of
    about ``SHARD_BYTES``. A range too large for one is dealt to several, by document.
 3. Of each shard a suffix array of its windows is built: ranks by 8 bytes, refined as by Larsson
-   and Sadakane: only groups not yet told apart are sorted again, by pairs of ranks, 16, 32, 64
-   and LENGTH bytes deep. Kasai's common prefixes, computed for many runs in step, say where
+   and Sadakane: only groups not yet told apart are sorted again, by the ranks further on: three
+   at a time where those fit 64 bits (24, 72, LENGTH bytes deep), else by pairs. Kasai's common prefixes, computed for many runs in step, say where
    neighbours agree on LENGTH bytes; of such neighbours all but the first in the order of
    documents are marked.
 4. Shards of one range are merged: the distinct windows of each, already sorted, are looked up
@@ -35,14 +35,17 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from corpuslab.llm.packed import COUNTS, COUNTS_ARROW, added, bucket_count, bucket_of, slices
+from corpuslab.llm.workers import tidied
 from corpuslab.storage import stage
 
 LENGTH = 100
 GRAM = 20
 SPAN = LENGTH - GRAM + 1  # substrings of a window
-CHUNK = 1 << 21  # bytes of text taken in one step
-SHARD_BYTES = 2_000_000
+CHUNK = 1 << 20  # bytes of text taken in one step
+SHARD_BYTES = 1_000_000
 RANGE_BYTES = 400_000
+SPLIT = 2  # a range is dealt to several shards beyond so many SHARD_BYTES
+HOLD_BYTES = 8_000_000  # of pieces that a task packs at a time
 FILTER_BITS = 1 << 29
 PROBES = 3
 HOT_RANGES = 4096
@@ -158,6 +161,7 @@ class Repeated:
 def repeated_hashes(rows: DataFrame, buckets: int) -> DataFrame:
     """rows: (text). COUNTS rows of the least hashes that stand at two places or more."""
 
+    @tidied
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, n = [], 0
         for _, texts in chunks(batches, 0):
@@ -181,6 +185,7 @@ def repeated_hashes(rows: DataFrame, buckets: int) -> DataFrame:
 def repeated_filter(found: DataFrame, buckets: int) -> tuple[Repeated, int]:
     """The filter of all hashes in found, and at how many places they stand."""
 
+    @tidied
     def tally(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         n, places = 0, 0
         for batch in batches:
@@ -193,6 +198,7 @@ def repeated_filter(found: DataFrame, buckets: int) -> tuple[Repeated, int]:
     n, places = total.n or 0, total.places or 0
     shape = Repeated(min(FILTER_BITS // 8 // buckets, max(64, n * 12 // 8 // buckets + 1)), buckets)
 
+    @tidied
     def fill(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for bucket, h in zip(batch.column(0), batch.column(1)):
@@ -207,12 +213,13 @@ def repeated_filter(found: DataFrame, buckets: int) -> tuple[Repeated, int]:
 def hot_ranges(found: DataFrame, ranges: int) -> dict[int, int]:
     """The largest ranges, HOT_RANGES at most: over how many shards each is dealt."""
 
+    @tidied
     def load(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for h, c in zip(batch.column(0), batch.column(1)):
                 r = bucket_of(np.frombuffer(h.as_py(), "<u8"), ranges).astype(np.int64)
                 n = np.bincount(r - r.min(), np.frombuffer(c.as_py(), "<u4"))
-                at = np.flatnonzero(n * 150 > SHARD_BYTES)  # of 150 bytes or so each
+                at = np.flatnonzero(n * 150 > SPLIT * SHARD_BYTES)  # of 150 bytes or so each
                 yield pa.RecordBatch.from_arrays([pa.array(at + r.min()), pa.array(n[at].astype(np.int64))], ["r", "n"])
 
     rows = found.select("hashes", "counts").mapInArrow(load, "r long, n long").orderBy(F.desc("n"), "r").limit(HOT_RANGES).collect()
@@ -225,27 +232,42 @@ PIECES = "r long, salt int, hot boolean, size long, docs binary, keys binary, st
 def cut_out(rows: DataFrame, shared, ranges: int, hot: dict[int, int]) -> DataFrame:
     """rows: (doc, key, text). PIECES: runs of wanted windows with their text, packed by range."""
 
+    def packed(held: list[tuple[np.ndarray, ...]], data: list[bytes]) -> pa.RecordBatch:
+        r, salt, spread_, doc, key, start, n, no = (np.concatenate(x) for x in zip(*held))
+        order = np.lexsort((salt, r))
+        group = np.flatnonzero(np.append(1, np.diff(r[order]) | np.diff(salt[order])))
+        out = []
+        for rows in np.split(order, group[1:]):
+            text = b"".join([data[k] for k in no[rows].tolist()])
+            out.append({"r": int(r[rows[0]]), "salt": int(salt[rows[0]]), "hot": bool(spread_[rows[0]] > 0), "size": len(text), "docs": doc[rows].tobytes(), "keys": key[rows].tobytes(), "starts": start[rows].tobytes(), "lengths": n[rows].tobytes(), "bytes": text})
+        return pa.RecordBatch.from_pylist(out, PIECES_ARROW)
+
+    @tidied
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, data, size = [], [], 0
+        wanted = Repeated(*shared.value).found
         for batch, texts in chunks(batches, 2):
             chunk = Chunk(texts)
             if not len(chunk.least):
                 continue
-            first, count, h = chunk.runs(shared.value.found)
+            first, count, h = chunk.runs(wanted)
             if not len(first):
                 continue
             r = bucket_of(h, ranges).astype(np.int64)
             text_no = np.searchsorted(chunk.ends, first, side="right")
             doc, key = (batch.column(k).to_numpy(zero_copy_only=False)[text_no] for k in (0, 1))
-            spread = np.array([hot.get(int(x), 0) for x in r]) if hot else np.zeros(len(r), np.int64)
-            salt = np.where(spread > 0, key.view(np.uint64).astype(np.uint64) % np.maximum(spread, 1).astype(np.uint64), 0).astype(np.int64)
-            order = np.lexsort((salt, r))
-            group = np.flatnonzero(np.diff(r[order], prepend=-1) | np.diff(salt[order], prepend=-1))
-            out = []
-            for rows in np.split(order, group[1:]):
-                at, n = first[rows], count[rows] + LENGTH - 1
-                data = b"".join(chunk.data[a : a + m].tobytes() for a, m in zip(at.tolist(), n.tolist()))
-                out.append({"r": int(r[rows[0]]), "salt": int(salt[rows[0]]), "hot": bool(spread[rows[0]] > 0), "size": len(data), "docs": doc[rows].tobytes(), "keys": key[rows].tobytes(), "starts": (at - chunk.starts[text_no[rows]]).tobytes(), "lengths": n.astype(np.int64).tobytes(), "bytes": data})
-            yield pa.RecordBatch.from_pylist(out, PIECES_ARROW)
+            shards = np.array([hot.get(int(x), 0) for x in r]) if hot else np.zeros(len(r), np.int64)
+            salt = np.where(shards > 0, key.view(np.uint64) % np.maximum(shards, 1).astype(np.uint64), 0).astype(np.int64)
+            n = count + LENGTH - 1
+            held.append((r, salt, shards, doc, key, first - chunk.starts[text_no], n, np.arange(len(data), len(data) + len(n))))
+            text = chunk.data.tobytes()
+            data += [text[a : a + m] for a, m in zip(first.tolist(), n.tolist())]
+            size += int(n.sum())
+            if size >= HOLD_BYTES:
+                yield packed(held, data)
+                held, data, size = [], [], 0
+        if held:
+            yield packed(held, data)
 
     return rows.mapInArrow(cut, PIECES)
 
@@ -253,6 +275,11 @@ def cut_out(rows: DataFrame, shared, ranges: int, hot: dict[int, int]) -> DataFr
 PIECES_ARROW = pa.schema([("r", pa.int64()), ("salt", pa.int32()), ("hot", pa.bool_()), ("size", pa.int64()), *((c, pa.binary()) for c in ("docs", "keys", "starts", "lengths", "bytes"))])
 
 
+#: How deep ranks go after a round, and how far on the ranks stand that it adds; the last overlap.
+BY_THREES = ((24, (8, 16)), (72, (24, 48)), (LENGTH, (LENGTH - 72,)))
+BY_TWOS = ((16, (8,)), (32, (16,)), (64, (32,)), (LENGTH, (LENGTH - 64,)))
+
+
 class SuffixArray:
     """Windows of pieces of text, in the order of their LENGTH bytes, equal ones as they stand.
 
@@ -265,9 +292,10 @@ class SuffixArray:
         self.words = np.ndarray((n + LENGTH,), "<u8", padded, strides=(1,)).copy()
         ends = np.cumsum(lengths)
         room = np.repeat(ends, lengths) - np.arange(n)  # bytes left in the piece
+        bits = n.bit_length()
         rank, told = self._by_words(np.flatnonzero(room >= 8), n)
-        for depth, step in ((16, 8), (32, 16), (64, 32), (LENGTH, LENGTH - 64)):
-            self._refine(rank, told, np.flatnonzero(room >= depth), step)
+        for depth, steps in BY_THREES if 3 * bits <= 64 else BY_TWOS:
+            self._refine(rank, told, np.flatnonzero(room >= depth), steps, bits)
         self.windows = np.flatnonzero(room >= LENGTH)
         self.order = self.windows[np.argsort(rank[self.windows], kind="stable")]
         self.place = np.full(n + 1, -1, np.int64)
@@ -277,29 +305,34 @@ class SuffixArray:
     def _by_words(self, at: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
         keys = self.words[at].byteswap()
         order = np.argsort(keys)
-        keys = keys[order]
-        new = np.append(True, keys[1:] != keys[:-1])
-        firsts = np.flatnonzero(new)
-        rank, told = np.zeros(n + LENGTH, np.int64), np.ones(n + LENGTH, bool)
-        rank[at[order]] = firsts[np.cumsum(new) - 1]
-        told[at[order]] = (np.diff(np.append(firsts, len(at))) == 1)[np.cumsum(new) - 1]
+        rank, told = np.zeros(n + LENGTH, np.uint32), np.ones(n + LENGTH, bool)
+        self._settle(rank, told, at[order], keys[order], None)
         return rank, told
 
-    def _refine(self, rank: np.ndarray, told: np.ndarray, at: np.ndarray, step: int) -> None:
-        """Orders places of one rank by the rank step bytes on; those told apart stay."""
+    @staticmethod
+    def _settle(rank: np.ndarray, told: np.ndarray, at: np.ndarray, keys: np.ndarray, old: np.ndarray | None) -> None:
+        """Gives sorted places the rank of the first of their key, counted from their old rank."""
+        new = np.append(True, keys[1:] != keys[:-1])
+        firsts = np.flatnonzero(new).astype(np.uint32)
+        sizes = np.diff(np.append(firsts, len(at)))
+        if old is not None:
+            begins = np.append(True, old[1:] != old[:-1])
+            group = np.maximum.accumulate(np.where(begins, np.arange(len(at), dtype=np.uint32), np.uint32(0)))
+            firsts = firsts - group[firsts] + old[firsts].astype(np.uint32)
+        rank[at] = np.repeat(firsts, sizes)
+        told[at] = np.repeat(sizes == 1, sizes)
+
+    def _refine(self, rank: np.ndarray, told: np.ndarray, at: np.ndarray, steps: tuple[int, ...], bits: int) -> None:
+        """Orders places of one rank by the ranks some steps on; those told apart stay."""
         at = at[~told[at]]
         if not len(at):
             return
-        keys = (rank[at].astype(np.uint64) << np.uint64(32)) | rank[at + step].astype(np.uint64)
+        keys = rank[at].astype(np.uint64)
+        for step in steps:
+            keys = (keys << np.uint64(bits)) | rank[at + step]
         order = np.argsort(keys)
-        at, keys = at[order], keys[order]
-        new = np.append(True, keys[1:] != keys[:-1])
-        old = keys >> np.uint64(32)
-        group = np.maximum.accumulate(np.where(np.append(True, old[1:] != old[:-1]), np.arange(len(at)), 0))
-        firsts = np.flatnonzero(new)
-        which = np.cumsum(new) - 1
-        rank[at] = old.astype(np.int64) + firsts[which] - group
-        told[at] = (np.diff(np.append(firsts, len(at))) == 1)[which]
+        keys = keys[order]
+        self._settle(rank, told, at[order], keys, keys >> np.uint64(bits * len(steps)))
 
     def common(self) -> np.ndarray:
         """Bytes, LENGTH at most, that each window in order shares with the one before.
@@ -377,6 +410,16 @@ class Shard:
         order = np.lexsort((start, key, doc))
         same = [np.diff(x[order], prepend=x[order[0]] + 1) == 0 for x in (doc, key, start)]
         order = order[~(same[0] & same[1] & same[2])]  # rows that repeat are one document
+        seen: set[bytes] = set()
+        first = np.zeros(len(order), bool)
+        for i, (a, n) in enumerate(zip(offset[order].tolist(), length[order].tolist())):
+            if (piece := data[a : a + n]) not in seen:
+                seen.add(piece)
+                first[i] = True
+        # a piece that is all the same as an earlier one goes as a whole and needs no sorting
+        whole = order[~first]
+        yield _marks(doc[whole], key[whole], start[whole], start[whole] + length[whole])
+        order = order[first]
         data = b"".join(data[a : a + n] for a, n in zip(offset[order].tolist(), length[order].tolist()))
         doc, key, start, length = doc[order], key[order], start[order], length[order]
         array = SuffixArray(data, length)
@@ -397,6 +440,7 @@ class Shard:
 def shard_marks(pieces: DataFrame, partitions: int) -> DataFrame:
     """MARKS of each shard. A range that takes several shards adds what step 4 merges."""
 
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         whole, own, at, split = Shard(), Shard(), None, False
         for batch in batches:
@@ -414,7 +458,7 @@ def shard_marks(pieces: DataFrame, partitions: int) -> DataFrame:
                 at = row["r"], row["salt"]
                 own.add(row)
                 split = split or row["hot"]
-                if own.size >= SHARD_BYTES:
+                if own.size >= (1 if split else SPLIT) * SHARD_BYTES:
                     yield from own.marks(at[0])
                     own, split = Shard(), True
         if split and own.rows:
@@ -431,6 +475,7 @@ def shard_marks(pieces: DataFrame, partitions: int) -> DataFrame:
 def merge_shards(marks: DataFrame) -> DataFrame:
     """marks: rows of distinct windows. Marks of those that another shard of the range has earlier."""
 
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         at, known, where = None, None, None
         for batch in batches:
@@ -487,7 +532,7 @@ def repeated_spans(rows: DataFrame) -> DataFrame:
     found = stage(repeated_hashes(rows.select("text"), buckets), "repeated")
     filt, places = repeated_filter(found, buckets)
     ranges = max(buckets, 1 << max(0, places * 150 // RANGE_BYTES).bit_length())
-    shared = spark.sparkContext.broadcast(filt)  # within FILTER_BITS
+    shared = spark.sparkContext.broadcast((filt.size, filt.buckets, filt.bits))  # within FILTER_BITS
     pieces = cut_out(rows, shared, ranges, hot_ranges(found, ranges))
     partitions = max(int(spark.conf.get("spark.sql.shuffle.partitions")), places * 150 // (8 * SHARD_BYTES))
     marks = stage(shard_marks(pieces, partitions), "marks")
@@ -503,6 +548,7 @@ def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     spans = repeated_spans(rows.select("doc", "key", "text")).groupBy("doc", "key").agg(F.sort_array(F.collect_list(F.struct("start", "stop"))).alias("spans"))
     joined = rows.join(spans, ["doc", "key"], "left").select("doc", "no_id", "text", "spans")
 
+    @tidied
     def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for k in range(0, batch.num_rows, 500):

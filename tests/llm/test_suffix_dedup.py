@@ -45,6 +45,16 @@ def odd_rows():
     return rows
 
 
+def test_both_ways_of_refining_agree(monkeypatch):
+    rng = np.random.default_rng(3)
+    pieces = [bytes(rng.integers(97, 99, int(rng.integers(100, 260)), np.uint8)) for _ in range(30)]
+    pieces += [p[7:] + p[:50] for p in pieces if len(p) > 110]
+    data, lengths = b"".join(pieces), np.array([len(p) for p in pieces])
+    threes = sd.SuffixArray(data, lengths).order
+    monkeypatch.setattr(sd, "BY_THREES", sd.BY_TWOS)
+    assert (threes == sd.SuffixArray(data, lengths).order).all()
+
+
 @pytest.mark.parametrize("shard, chunk", [(2_000_000, 1 << 21), (3000, 500)])
 def test_odd_texts_in_one_and_in_many_shards(spark, monkeypatch, shard, chunk):
     monkeypatch.setattr(sd, "SHARD_BYTES", shard)
