@@ -56,3 +56,14 @@ def test_the_last_stage_packs_all_it_is_given(stages):
 
 def test_run_is_the_stages(spark, stages):
     assert pipeline.run(spark, SF).count() == stages[5].count()
+
+
+@pytest.mark.parametrize("rows", [[], [(None, None, None, None, None), (1, None, "en", None, 3), (1, "Plain words stand here.", "en", "a", 3), (2, "Plain words  stand here.", None, None, None), (3, "x " * 70000, "en", "a", 1), (None, "Other words are here.", "en", "b", 1)]])
+def test_stages_take_empty_tables_and_nulls(spark, rows):
+    docs = spark.createDataFrame([(*r, "k", 0.5) for r in rows], "doc_id long, text string, lang string, source string, n_chars long, plan string, kept double")
+    for name, step in pipeline.STAGES:
+        out = step(spark, docs, SF)
+        if name != pipeline.STAGES[-1][0]:
+            assert out.columns == docs.columns
+            docs = out
+        out.collect()
