@@ -34,6 +34,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from corpuslab.llm.packed import COUNTS, COUNTS_ARROW, added, bucket_count, slices
+from corpuslab.llm.workers import tidied
 from corpuslab.storage import stage
 
 END = b"\n"  # no word holds white space
@@ -46,7 +47,7 @@ PROBES = 7
 MAX_BITS = 1 << 29
 BROADCAST_WORDS = 6_000_000
 CHUNK = 1_500_000  # tokens that a task holds before it adds up
-MEMO = 500_000
+MEMO = 200_000
 WORDS, PAIRS, CONTEXTS = 1, 2, 3
 GOLDEN = np.uint64(0x9E3779B97F4A7C15)
 BLOCK = np.uint64(512)  # bits
@@ -100,6 +101,7 @@ def _texts(batch: pa.RecordBatch, column: int) -> Iterator[bytes]:
 def count_ngrams(texts: DataFrame, buckets: int) -> DataFrame:
     """texts: (text). COUNTS of words and pairs, a few rows a task, kind and bucket."""
 
+    @tidied
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words, held, n = Words(), [], 0
 
@@ -145,6 +147,7 @@ def merge_counts(partial: DataFrame) -> DataFrame:
 def level_sizes(ngrams: DataFrame) -> np.ndarray:
     """[kind, level]: how many n-grams have that level."""
 
+    @tidied
     def tally(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros((4, LEVELS + 1), np.int64)
         for batch in batches:
@@ -234,7 +237,7 @@ def build_filter(ngrams: DataFrame, buckets: int) -> Filter:
             empty.add(own, kind, np.frombuffer(h.as_py(), "<u8"), np.frombuffer(c.as_py(), "<u4"))
         return pa.table({"bucket": pa.array([table.column("bucket")[0].as_py()], pa.int32()), "bits": [np.packbits(own, bitorder="little").tobytes()]})
 
-    for r in ngrams.groupBy("bucket").applyInArrow(fill, "bucket int, bits binary").collect():
+    for r in stage(ngrams.groupBy("bucket").applyInArrow(fill, "bucket int, bits binary"), "bits").toLocalIterator():
         shape.bits[r.bucket * size : (r.bucket + 1) * size] = np.frombuffer(r.bits, np.uint8)
     return shape
 
@@ -315,18 +318,20 @@ class Scorer:
 SCORED = "doc_id long, held_out boolean, n_tokens long, score double"
 
 
-def _score(docs: DataFrame, scorer, exact: bool) -> DataFrame:
+def _score(docs: DataFrame, shared, exact: bool) -> DataFrame:
     """docs: (doc_id, held_out, text). With exact counts n_known and base_score too, else the
     words of each row and how often it has them."""
 
+    @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own, nth, task = scorer.value, 0, TaskContext.get().partitionId()
+        bits, buckets, least, total, distinct, counts = shared.value
+        own, nth, task = Scorer(Filter(bits, buckets, least), total, distinct, counts), 0, TaskContext.get().partitionId()
         for batch in batches:
             held, n, first = [], 0, 0
             for i, text in enumerate(_texts(batch, 2)):
                 held.append(own.numbers(text))
                 n += len(held[-1])
-                if n < CHUNK // 3 and i + 1 < batch.num_rows:
+                if n < CHUNK // 4 and i + 1 < batch.num_rows:
                     continue
                 got = own.score(held)
                 columns = [*batch.slice(first, len(held)).columns[:2], pa.array(got["n_tokens"]), pa.array(got["score"])]
@@ -348,9 +353,26 @@ def _score(docs: DataFrame, scorer, exact: bool) -> DataFrame:
     return docs.mapInArrow(run, f"{SCORED}, {more}")
 
 
+def _exact(ngrams: DataFrame, distinct: int) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted hashes of all words and their counts, filled in part by part: the driver never holds
+    them twice."""
+    parts = ngrams.where(F.col("kind") == WORDS)
+    sizes = {r.bucket: r.n for r in parts.select("bucket", (F.octet_length("counts") / 4).cast("long").alias("n")).collect()}
+    start, at = {}, 0
+    for bucket in sorted(sizes):
+        start[bucket], at = at, at + sizes[bucket]
+    keys, counts = np.empty(distinct, np.uint64), np.empty(distinct, np.uint32)
+    for r in parts.select("bucket", "hashes", "counts").toLocalIterator():
+        a = start[r.bucket]
+        keys[a : a + sizes[r.bucket]] = np.frombuffer(r.hashes, "<u8")
+        counts[a : a + sizes[r.bucket]] = np.frombuffer(r.counts, "<u4")
+    return keys, counts
+
+
 def _vocabulary(ngrams: DataFrame) -> DataFrame:
     """(word, count) rows of the exact word counts."""
 
+    @tidied
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for h, c in zip(batch.column(0), batch.column(1)):
@@ -371,12 +393,11 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", broad
     few = n.v <= broadcast_words
     exact = None
     if few:
-        parts = sorted(ngrams.where(F.col("kind") == WORDS).select("bucket", "hashes", "counts").collect(), key=lambda r: r.bucket)
-        exact = np.frombuffer(b"".join(r.hashes for r in parts), "<u8"), np.frombuffer(b"".join(r.counts for r in parts), "<u4")
-    shared = spark.sparkContext.broadcast(Scorer(filt, n.n, n.v, exact))
-    scored = _score(rows, shared, few)
+        exact = _exact(ngrams, n.v)
+    shared = spark.sparkContext.broadcast((filt.bits, buckets, filt.least, n.n, n.v, exact))
+    scored = stage(_score(rows, shared, few), "scored")
+    shared.destroy()  # the largest thing that executors hold; what it was for is staged
     if not few:
-        scored = stage(scored, "scored")
         tokens = scored.select("task", "nth", F.explode(F.arrays_zip("words", "times")).alias("t")).select("task", "nth", F.col("t.words").alias("word"), F.col("t.times").alias("times"))
         count = F.coalesce(F.col("count"), F.lit(0))
         log = F.log10((count + 0.1) / (n.n + 0.1 * (n.v + 1)))
