@@ -8,8 +8,8 @@ ascending order until the budget is met; the draw is a hash of the id and a seed
 agree.
 
 No source is ever sorted as a whole. ``1 - exp(-key)`` lies in [0, 1), and is cut into
-``CELLS`` cells; words are summed by (source, cell), the prefix sums of these name the cell
-in which the budget ends, and only that cell is sorted. A hot source costs as many cells as a
+``CELLS`` cells; words are summed by (source, cell), prefix sums over blocks of cells and then
+over the cells of one block name the cell in which the budget ends, and only that cell is sorted. A hot source costs as many cells as a
 small one. One row a source says where the draw ends; rows then decide by themselves.
 
 Defined cases: null text has size 0 and is never taken; null sources are one source; null ids
@@ -27,6 +27,7 @@ from corpuslab.storage import fresh, stage
 WORD = r"[^\x20\x09-\x0D]+"
 WEIGHTS = (5, 2, 1)
 CELLS = 65536
+BLOCK = 256  # cells whose sums are summed first, so that no window holds more rows a source
 BROADCAST_SOURCES = 50_000
 
 
@@ -72,6 +73,15 @@ def targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, share_pct: int
     )
 
 
+def _where_it_ends(sums: DataFrame, budgets: DataFrame) -> DataFrame:
+    """sums: (source, at, words); budgets: (_s, budget, base). (_s, _at, before, budget) of the place at
+    which base and the words before it stay below the budget, and its own reach it."""
+    before = Window.partitionBy("source").orderBy("at").rowsBetween(Window.unboundedPreceding, -1)
+    so_far = sums.withColumn("own", F.coalesce(F.sum("words").over(before), F.lit(0)))
+    found = so_far.join(budgets, F.col("source").eqNullSafe(F.col("_s"))).withColumn("before", F.col("own") + F.col("base"))
+    return found.where((F.col("before") < F.col("budget")) & (F.col("before") + F.col("words") >= F.col("budget"))).select("_s", F.col("at").alias("_at"), "before", "budget")
+
+
 def plan_mix(rows: DataFrame, **shares) -> DataFrame:
     """rows: (doc_id, source, size, key). One row a source: source_size, target, epochs, and
     where the fractional draw ends: cut_key, cut_id, cut_part (words of that document)."""
@@ -80,10 +90,11 @@ def plan_mix(rows: DataFrame, **shares) -> DataFrame:
     plan = targets(cells.groupBy("source").agg(F.sum("words").alias("source_size")), **shares)
     plan = plan.withColumn("epochs", F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size"))).otherwise(0).cast("long"))
     plan = stage(plan.withColumn("budget", F.floor(F.col("target")).cast("long") - F.col("epochs") * F.col("source_size")), "targets")
-    before = Window.partitionBy("source").orderBy("cell").rowsBetween(Window.unboundedPreceding, -1)
-    ends = cells.withColumn("before", F.coalesce(F.sum("words").over(before), F.lit(0)))
-    ends = ends.join(plan.select(F.col("source").alias("_s"), "budget"), F.col("source").eqNullSafe(F.col("_s"))).where((F.col("before") < F.col("budget")) & (F.col("before") + F.col("words") >= F.col("budget")))
-    ends = ends.select(F.col("source").alias("_s"), F.col("cell").alias("_c"), "before", "budget")
+    budgets = plan.select(F.col("source").alias("_s"), "budget").withColumn("base", F.lit(0).cast("long"))
+    blocks = cells.groupBy("source", F.floor(F.col("cell") / BLOCK).alias("at")).agg(F.sum("words").alias("words"))
+    block = _where_it_ends(blocks, budgets).withColumnRenamed("_at", "_block")
+    inside = cells.withColumnRenamed("cell", "at").join(block.select(F.col("_s").alias("_z"), "_block"), F.col("source").eqNullSafe(F.col("_z")) & (F.floor(F.col("at") / BLOCK) == F.col("_block"))).select("source", "at", "words")
+    ends = _where_it_ends(inside, block.select("_s", "budget", F.col("before").alias("base"))).withColumnRenamed("_at", "_c")
     there = rows.withColumn("cell", cell).join(F.broadcast(ends) if _few(plan) else ends, F.col("source").eqNullSafe(F.col("_s")) & (F.col("cell") == F.col("_c")))
     order = Window.partitionBy("source").orderBy("key", "doc_id")
     so_far = F.col("before") + F.sum("size").over(order.rowsBetween(Window.unboundedPreceding, 0))
