@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from corpuslab.llm import ball_tree, exact_dedup, lm_scoring, mixing, packing, quality, simhash, suffix_dedup, warc
+from corpuslab.llm import ball_tree, exact_dedup, lm_scoring, mixing, packing, pseudonyms, quality, simhash, suffix_dedup, warc
 from corpuslab.storage import read_table
 
 
@@ -23,6 +23,10 @@ def op3_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return index.captures().select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
+def op4_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pseudonyms.pseudonymise(read_table(spark, sf_dir, "documents"))
+
+
 def op5_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(read_table(spark, sf_dir, "documents"))
 
@@ -52,6 +56,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_ball_tree": op1_ball_tree,
     "op2_best_fit_packing": op2_best_fit_packing,
     "op3_warc": op3_warc,
+    "op4_pseudonyms": op4_pseudonyms,
     "op5_simhash": op5_simhash,
     "op6_quality": op6_quality,
     "op7_suffix_dedup": op7_suffix_dedup,
