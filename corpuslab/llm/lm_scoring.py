@@ -6,10 +6,10 @@ task. A count c has the level 1 + floor(log(c) / log(BASE)); the filter holds th
 for each level up to its own, and probing level after level until one is missing gives the
 count back, quantised, with errors on one side. It holds words, pairs seen ``MIN_PAIR`` times or
 more, and for each context the sum of those pairs. Each bucket owns a slice of the bits and is
-built by one task; the driver strings the slices together and broadcasts them.
-
-The filter's size has a proven bound, ``MAX_BITS``: if pairs would need more, the least levels
-of pairs are left out until they fit. Gathering is not bounded: all counts are shuffled.
+built by one task; while they need ``MAX_BITS`` at most together, the driver strings the slices
+together and broadcasts them. Beyond that the filter stays in slices of about ``SLICE_BITS``: the
+n-grams that a chunk of texts has are sent to their slices, and the levels found there back to
+the chunk (``_by_slices``). No n-gram is left out at any size.
 
 p(w | v) = DISCOUNT c(v w) / c(v) + (1 - DISCOUNT c(v kept) / c(v)) p(w), with p(w) additively
 smoothed; the first word of a text has p(w). The base score is exact: counts of all words are
@@ -45,6 +45,7 @@ DISCOUNT = 0.75
 BITS_AN_ITEM = 10
 PROBES = 7
 MAX_BITS = 1 << 29
+SLICE_BITS = 1 << 26
 BROADCAST_WORDS = 6_000_000
 CHUNK = 1_500_000  # tokens that a task holds before it adds up
 MEMO = 200_000
@@ -197,7 +198,10 @@ class Filter:
 
     def counts(self, kind: int, h: np.ndarray) -> np.ndarray:
         """Quantised counts; 0 where the first level that is stored is missing."""
-        base = (h >> self.shift) * self.slice
+        return COUNT_OF[self.levels(kind, h, (h >> self.shift) * self.slice)]
+
+    def levels(self, kind: int, h: np.ndarray, base: np.ndarray) -> np.ndarray:
+        """base: where the slice of each begins."""
         h, alive, level = self.tagged(kind, h), np.arange(len(h)), np.zeros(len(h), np.int64)
         for j in range(self.least[kind], LEVELS + 1):
             start, step = self._steps(h, j)
@@ -207,27 +211,36 @@ class Filter:
                 if len(there) < len(at):
                     h, base, start, step, alive = h[there], base[there], start[there], step[there], alive[there]
                 if not len(alive):
-                    return COUNT_OF[level]
+                    return level
             level[alive] = j
-        return COUNT_OF[level]
+        return level
 
 
-def plan_filter(sizes: np.ndarray, buckets: int) -> tuple[int, dict[int, int]]:
-    """Bytes of a slice, and the least level stored of each kind, within MAX_BITS."""
-    least = {WORDS: 1, PAIRS: int(level_of(np.array([MIN_PAIR]))[0]), CONTEXTS: 1}
+LEAST = {WORDS: 1, PAIRS: int(level_of(np.array([MIN_PAIR]))[0]), CONTEXTS: 1}
+
+
+def bits_of(sizes: np.ndarray, least: dict[int, int]) -> int:
+    """What all n-grams from those levels up need."""
     levels = np.arange(LEVELS + 1)
+    return BITS_AN_ITEM * int(sum((sizes[k] * (levels - least[k] + 1).clip(0)).sum() for k in least))
+
 
-    def items() -> int:
-        return int(sum((sizes[k] * (levels - least[k] + 1).clip(0)).sum() for k in least))
+def slice_bytes(bits: int, slices: int) -> int:
+    return 64 * max(1, -(-bits // 512 // slices))
 
+
+def plan_filter(sizes: np.ndarray, buckets: int) -> tuple[int, dict[int, int]]:
+    """Bytes of a slice, and the least level stored of each kind, within MAX_BITS. score() comes
+    here only if all levels fit, and so the least ones stay as they are."""
+    least = dict(LEAST)
     for kind in (PAIRS, CONTEXTS, WORDS):
-        while items() * BITS_AN_ITEM > MAX_BITS and least[kind] < LEVELS:
+        while bits_of(sizes, least) > MAX_BITS and least[kind] < LEVELS:
             least[kind] += 1
-    return 64 * max(1, -(-items() * BITS_AN_ITEM // 512 // buckets)), least
+    return slice_bytes(bits_of(sizes, least), buckets), least
 
 
-def build_filter(ngrams: DataFrame, buckets: int) -> Filter:
-    size, least = plan_filter(level_sizes(ngrams), buckets)
+def build_filter(ngrams: DataFrame, sizes: np.ndarray, buckets: int) -> Filter:
+    size, least = plan_filter(sizes, buckets)
     shape, empty = Filter(np.zeros(size * buckets, np.uint8), buckets, least), Filter(np.zeros(0, np.uint8), buckets, least)
     empty.slice = shape.slice
 
@@ -242,6 +255,20 @@ def build_filter(ngrams: DataFrame, buckets: int) -> Filter:
     return shape
 
 
+def smoothed(count: np.ndarray, total: int, distinct: int) -> np.ndarray:
+    return (count + 0.1) / (total + 0.1 * (distinct + 1))
+
+
+def log_chances(words: np.ndarray, starts: np.ndarray, single: np.ndarray, kept: np.ndarray, seen: np.ndarray, pair: np.ndarray) -> np.ndarray:
+    """Of each token of texts that begin at starts. words: numbers that single, kept and seen go by;
+    pair: counts of each token with the next."""
+    alone, left = single[words], words[:-1]
+    kept, seen = kept[left], seen[left]
+    chance = np.concatenate((alone[:1], DISCOUNT * np.minimum(pair, kept) / seen + (1 - DISCOUNT * kept / seen) * alone[1:]))
+    chance[starts] = alone[starts]
+    return np.log10(chance.clip(max=1))
+
+
 class Known(dict):
     """word -> a running number; what is known of a word is looked up once and kept by number."""
 
@@ -295,21 +322,17 @@ class Scorer:
         return np.where(keys[at] == h, counts[at], 0)
 
     def smooth(self, count: np.ndarray) -> np.ndarray:
-        return (count + 0.1) / (self.total + 0.1 * (self.distinct + 1))
+        return smoothed(count, self.total, self.distinct)
 
     def score(self, texts: list[np.ndarray]) -> dict[str, np.ndarray]:
         """texts: numbers() of each."""
         self._learn()
         words = np.concatenate(texts)
         starts = np.cumsum([0, *map(len, texts)])[:-1]
-        alone, left = self.single[words], words[:-1]
         tokens = self.hashes[words]
         pairs, which = np.unique(pair_keys(tokens[:-1], tokens[1:]), return_inverse=True)
-        kept, seen = self.kept[left], self.seen[left]
-        pair = np.minimum(self.filt.counts(PAIRS, pairs)[which], kept)
-        chance = np.concatenate((alone[:1], DISCOUNT * pair / seen + (1 - DISCOUNT * kept / seen) * alone[1:]))
-        chance[starts] = alone[starts]
-        out = {"n_tokens": np.diff(np.append(starts, len(words))), "score": np.add.reduceat(np.log10(chance.clip(max=1)), starts)}
+        log = log_chances(words, starts, self.single, self.kept, self.seen, self.filt.counts(PAIRS, pairs)[which])
+        out = {"n_tokens": np.diff(np.append(starts, len(words))), "score": np.add.reduceat(log, starts)}
         if self.exact:
             out |= {"n_known": np.add.reduceat(self.met[words].astype(np.int64), starts), "base_score": np.add.reduceat(self.base[words], starts)}
         return out
@@ -381,15 +404,125 @@ def _vocabulary(ngrams: DataFrame) -> DataFrame:
     return ngrams.where(F.col("kind") == WORDS).select("hashes", "counts").mapInArrow(spread, "word long, count long")
 
 
+# -- a filter beyond MAX_BITS ------------------------------------------------------------------------
+
+ASKS = "part int, rank int, task long, nth long, kind int, a binary, b binary, c binary, d binary, ids array<long>, held array<boolean>, sizes array<long>"
+ASKS_ARROW = pa.schema([("part", pa.int32()), ("rank", pa.int32()), ("task", pa.int64()), ("nth", pa.int64()), ("kind", pa.int32()), *((c, pa.binary()) for c in "abcd"), ("ids", pa.list_(pa.int64())), ("held", pa.list_(pa.bool_())), ("sizes", pa.list_(pa.int64()))])
+NGRAM, ASK, PLAN = 0, 1, 2  # ranks: a slice is whole before it is asked
+
+
+def _asks(docs: DataFrame, parts: int) -> DataFrame:
+    """docs: (doc_id, held_out, text). For each chunk of texts an ASK row a slice, a = hashes of its
+    words and b = its pairs, sorted, each once; and one PLAN row, a = hashes of all its words,
+    b = their numbers in the order of the texts, low halves first."""
+    edges = np.arange(1, parts, dtype=np.uint64) * np.uint64((1 << 64) // parts)
+
+    @tidied
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        words, held, n, nth, task = Words(), [], 0, 0, TaskContext.get().partitionId()
+
+        def chunk() -> pa.RecordBatch:
+            tokens = np.concatenate([t for *_, t in held])
+            own, at = np.unique(tokens, return_inverse=True)
+            pairs = np.unique(pair_keys(tokens[:-1], tokens[1:]))
+            cut = zip(np.split(own, np.searchsorted(own, edges)), np.split(pairs, np.searchsorted(pairs, edges)))
+            rows = [{"part": i, "rank": ASK, "task": task, "nth": nth, "a": w.tobytes(), "b": p.tobytes()} for i, (w, p) in enumerate(cut) if len(w) or len(p)]
+            halves = at.astype("<u4").view("<u2").reshape(-1, 2).T.tobytes()
+            rows.append({"part": (task * 31 + nth) % parts, "rank": PLAN, "task": task, "nth": nth, "a": own.tobytes(), "b": halves, "ids": [i for i, *_ in held], "held": [h for _, h, _ in held], "sizes": [len(t) for *_, t in held]})
+            return pa.RecordBatch.from_pylist(rows, ASKS_ARROW)
+
+        for batch in batches:
+            for i, h, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), _texts(batch, 2)):
+                held.append((i, h, words.of(text)))
+                n += len(held[-1][2])
+                if n >= CHUNK // 4:
+                    yield chunk()
+                    held, n, nth = [], 0, nth + 1
+        if held:
+            yield chunk()
+
+    return docs.mapInArrow(run, ASKS)
+
+
+def _answers(rows: DataFrame, size: int) -> DataFrame:
+    """rows: ASKS, sorted by part and rank. Each ASK row answered: a, b = levels of its words and their
+    contexts, c = exact counts of its words, d = levels of its pairs. PLAN rows are passed on."""
+
+    @tidied
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        part, own, exact, filt, keys, counts = -1, None, [], None, None, None
+        for batch in batches:
+            out = []
+            for r in (row for i in range(batch.num_rows) for row in batch.slice(i, 1).to_pylist()):
+                if r["rank"] == PLAN:
+                    out.append(r)
+                    continue
+                if r["part"] != part:
+                    part, own, exact, filt = r["part"], np.zeros(size * 8, np.uint8), [], None
+                    shape = Filter(np.zeros(0, np.uint8), 2, LEAST)
+                    shape.slice = np.uint64(size * 8)
+                h = np.frombuffer(r["a"], "<u8")
+                if r["rank"] == NGRAM:
+                    c = np.frombuffer(r["b"], "<u4")
+                    shape.add(own, r["kind"], h, c)
+                    if r["kind"] == WORDS:
+                        exact.append((h, c))
+                    continue
+                if filt is None:
+                    filt, shape.bits, own = shape, np.packbits(own, bitorder="little"), None
+                    keys, counts = (np.concatenate(x) for x in zip(*exact)) if exact else (np.zeros(0, np.uint64), np.zeros(0, np.uint32))
+                    order, exact = np.argsort(keys), []
+                    keys, counts = keys[order], counts[order]
+                pairs = np.frombuffer(r["b"], "<u8")
+                level = {kind: filt.levels(kind, x, np.zeros(len(x), np.uint64)).astype(np.uint8).tobytes() for kind, x in ((WORDS, h), (CONTEXTS, h & np.uint64(0xFFFFFFFF00000000)), (PAIRS, pairs))}
+                at = np.searchsorted(keys, h).clip(max=max(len(keys) - 1, 0))
+                known = np.where(keys[at] == h, counts[at], 0) if len(keys) else np.zeros(len(h))
+                out.append({"part": part, "rank": ASK, "task": r["task"], "nth": r["nth"], "a": level[WORDS], "b": level[CONTEXTS], "c": known.astype("<u4").tobytes(), "d": level[PAIRS]})
+            if out:
+                yield pa.RecordBatch.from_pylist(out, ASKS_ARROW)
+
+    return rows.mapInArrow(run, ASKS)
+
+
+def _by_slices(docs: DataFrame, ngrams: DataFrame, buckets: int, bits: int, total: int, distinct: int) -> DataFrame:
+    """docs: (doc_id, held_out, text). SCORED with n_known and base_score."""
+    parts = buckets
+    while parts > 32 and bits // (parts // 2) <= SLICE_BITS:
+        parts //= 2
+    stored = ngrams.select((F.col("bucket") / F.lit(buckets // parts)).cast("int").alias("part"), F.lit(NGRAM).alias("rank"), "kind", F.col("hashes").alias("a"), F.col("counts").alias("b"))
+    asked = _asks(docs, parts).unionByName(stored, allowMissingColumns=True).repartition(parts, "part").sortWithinPartitions("part", "rank")
+
+    def finish(table: pa.Table) -> pa.Table:
+        table = table.sort_by([("rank", "ascending"), ("part", "ascending")])
+        plan, replies = table.slice(table.num_rows - 1).to_pylist()[0], table.slice(0, table.num_rows - 1)
+        single, context, count, pair = (np.frombuffer(b"".join(replies.column(c).to_pylist()), kind) for c, kind in zip("abcd", ("u1", "u1", "<u4", "u1")))
+        hashes, halves = np.frombuffer(plan["a"], "<u8"), np.frombuffer(plan["b"], "<u2")
+        words = halves.reshape(2, -1).T.astype(np.int64) @ np.array([1, 1 << 16])
+        starts = np.cumsum([0, *plan["sizes"]])[:-1]
+        single, kept = COUNT_OF[single], COUNT_OF[context]
+        tokens = hashes[words]
+        which = np.unique(pair_keys(tokens[:-1], tokens[1:]), return_inverse=True)[1]
+        log = log_chances(words, starts, smoothed(single, total, distinct), kept, np.maximum(np.maximum(single, kept), 1), COUNT_OF[pair][which])
+        base = np.log10(smoothed(count, total, distinct))[words]
+        columns = [pa.array(plan["ids"], pa.int64()), pa.array(plan["held"]), pa.array(plan["sizes"], pa.int64()), np.add.reduceat(log, starts), np.add.reduceat((count > 0)[words].astype(np.int64), starts), np.add.reduceat(base, starts)]
+        return pa.table(columns, ["doc_id", "held_out", "n_tokens", "score", "n_known", "base_score"])
+
+    return _answers(asked, slice_bytes(bits, parts)).groupBy("task", "nth").applyInArrow(finish, f"{SCORED}, n_known long, base_score double")
+
+
 def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", broadcast_words: int = BROADCAST_WORDS) -> DataFrame:
     """One row per input row: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score."""
     spark = docs.sparkSession
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), held_out(F.col(id_col)).alias("held_out"), F.col(text_col).alias("text"))
     buckets = bucket_count(spark)
     ngrams = stage(merge_counts(count_ngrams(rows.where(~F.col("held_out")).select("text"), buckets)), "ngrams")
-    filt = build_filter(ngrams, buckets)
+    sizes = level_sizes(ngrams)
     words = _vocabulary(ngrams)
     n = words.agg(F.count(F.lit(1)).alias("v"), F.coalesce(F.sum("count"), F.lit(0)).alias("n")).first()
+    if (bits := bits_of(sizes, LEAST)) > MAX_BITS:
+        scored = _by_slices(rows, ngrams, buckets, bits, n.n, n.v)
+        return scored.select("doc_id", "held_out", "n_tokens", "n_known", F.lit(n.n).cast("long").alias("train_tokens"), "base_score", "score")
+    filt = build_filter(ngrams, sizes, buckets)
     few = n.v <= broadcast_words
     exact = None
     if few:

@@ -78,3 +78,18 @@ def test_levels_and_edges(spark):
     only = docs.where("doc_id = 4").selectExpr("10L AS doc_id", "text")
     alone = next(i for i in range(100) if zlib.crc32(str(i).encode()) % 10 == 0)
     assert [r.train_tokens for r in lm.score(only.selectExpr(f"{alone}L AS doc_id", "text")).collect()] == [0]
+
+
+def test_beyond_the_bound_nothing_is_left_out(spark, monkeypatch):
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    docs = docs.select("doc_id", "text").unionByName(spark.createDataFrame([(None, "b"), (3, None), (7, "x " * 50000)], "doc_id long, text string"))
+    by_score = lambda df: sorted(((r.doc_id, r.n_tokens, round(r.score, 6)) for r in df.collect()), key=str)
+    whole = lm.score(docs)
+    monkeypatch.setattr(lm, "MAX_BITS", 1 << 10)
+    monkeypatch.setattr(lm, "SLICE_BITS", 1)  # a slice a bucket, as in the whole filter
+    sliced = lm.score(docs)
+    assert by_score(sliced) == by_score(whole) and rounded(sliced) == rounded(whole)
+    monkeypatch.setattr(lm, "SLICE_BITS", 1 << 26)
+    got, want = ({(i, n): s for i, n, s in by_score(df)} for df in (lm.score(docs), whole))
+    assert got.keys() == want.keys() and abs(sum(got.values()) / sum(want.values()) - 1) < 0.01
+    assert lm.score(docs.limit(0)).count() == 0
