@@ -3,11 +3,15 @@
 Numbers and dates that are valid in their format are permuted within it by a keyed Feistel
 network, so equal values stay equal across documents and different ones different:
 
-* payment cards (13 to 19 digits, plain or in fours, right by Luhn): all digits but the last are
-  permuted, the last is computed; separators stay;
-* telephone numbers +N (NNN) NNN-NNNN: the ten digits;
+* payment cards (13 to 19 digits, plain, in fours or 4-6-5 and 4-6-4, right by Luhn): all digits but
+  the last are permuted, the last is computed; separators stay;
+* telephone numbers with + and a country code (8 to 15 digits), of ten digits in three groups or with
+  an area code in brackets, or in groups from a trunk 0 on: all digits but the country code or trunk
+  prefix (0 and the digit after it; 1); separators stay;
 * IPv4 addresses: the 32 bits;
-* dates YYYY-MM-DD and DD/MM/YYYY from 1900 to 2099: the day number, so that they stay dates.
+* dates YYYY-MM-DD, and of two, two and four digits with / . or - between, from 1900 to 2099: the day
+  number, so that they stay dates. DD MM YYYY is read first; what is a date as MM DD YYYY only
+  stays such a one, so that it can be told apart.
 
 A network cuts a value in two parts and adds a keyed hash of one to the other, modulo the size of
 that part, in ROUNDS alternating rounds; whoever has the key can undo it. E-mail addresses and
@@ -28,13 +32,22 @@ KEY = "corpuslab"  # production passes a secret
 EMAIL = r"[\p{L}\p{N}._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,}"
 ISO_DATE = r"(?<![\p{N}-])(?:19|20)\d{2}-\d{2}-\d{2}(?![\p{N}-])"
 DAY_DATE = r"(?<![\p{N}/])\d{2}/\d{2}/(?:19|20)\d{2}(?![\p{N}/])"
+OTHER_DATE = r"(?<![\p{N}.])\d{2}\.\d{2}\.(?:19|20)\d{2}(?!\.?\p{N})|(?<![\p{N}-])\d{2}-\d{2}-(?:19|20)\d{2}(?![\p{N}-])"
 IPV4 = r"(?<![\p{N}.])(?:\d{1,3}\.){3}\d{1,3}(?!\.?\p{N})"
 PHONE = r"\+\d \(\d{3}\) \d{3}-\d{4}(?!\p{N})"
+COUNTRY_PHONE = r"(?<![\p{L}\p{N}+])\+[1-9](?:[ .()/-]{0,2}\d){7,14}(?!\p{N})"
+NATIONAL_PHONE = r"(?<![\p{L}\p{N}.+/(-])(?:1[ .-])?(?:\(\d{3}\) ?|\d{3}[ .-])\d{3}[ .-]\d{4}(?!\p{L}|[.-]?\p{N})"
+BRACKET_PHONE = r"(?<![\p{N}+])\(\d{2,5}\)[ .-]?\d{3,4}[ .-]?\d{3,4}(?!\p{L}|[.-]?\p{N})"
+TRUNK_PHONE = r"(?<![\p{L}\p{N}.+/(-])(?=\d(?:[ .-]?\d){8,11}(?![ .-]?\p{N}))0[1-9]\d{0,3}(?:[ .-]\d{2,8}){1,4}(?!\p{L}|[.-]?\p{N})"
+COUNTRY_CODE = r"^\+(?:1|7|2[07]|3[0-469]|4[013-9]|5[1-8]|6[0-6]|8[1246]|9[0-58]|\d{3}|\d{1,2})"
 SECRET = r"(?<![\p{L}\p{N}])[0-9A-Fa-f]{32,}(?![\p{L}\p{N}])"
-CARD = r"(?<![\p{L}\p{N}])(?:\d{4}[ -]\d{4}[ -]\d{4}[ -]\d{4}|\d{13,19})(?![\p{L}\p{N}])"
-ANY = "|".join((EMAIL, ISO_DATE, DAY_DATE, IPV4, PHONE, CARD, SECRET))
+CARD = r"(?<![\p{L}\p{N}])(?:\d{4}[ -]\d{4}[ -]\d{4}[ -]\d{4}|\d{4}[ -]\d{6}[ -]\d{4,5}|\d{13,19})(?![\p{L}\p{N}])"
+NUMBERS = "|".join((ISO_DATE, DAY_DATE, OTHER_DATE, IPV4, PHONE, COUNTRY_PHONE, CARD, NATIONAL_PHONE, BRACKET_PHONE, TRUNK_PHONE))
+ANY = f"{EMAIL}|(?=[+(\\d])(?:{NUMBERS})|{SECRET}"  # most places are left at their first character
 FIRST_DAY = "1900-01-01"
 DATE_PARTS = (319, 229)  # their product is the number of days from 1900 to 2099
+#: Months and days of any year that are dates with the month first only: 221 a year.
+MONTH_FIRST = [(m, d) for m, n in enumerate((31, 28, 31, 30, 31, 30, 31, 31, 30, 31, 30, 31), 1) for d in range(13, n + 1)]
 
 
 def _mask(value: Column, key: str, tweak: str, turn: int) -> Column:
@@ -102,9 +115,20 @@ def _card(m: Column, key: str, undo: bool) -> Column:
     return F.when(luhn_sum(digits) % 10 == 0, _held(whole, lambda w: _laid_over(w, m))).otherwise(m)
 
 
-def _phone(m: Column, key: str, undo: bool) -> Column:
-    tail = F.substr(m, F.lit(3), F.length(m) - 2)
-    return F.concat(F.substr(m, F.lit(1), F.lit(2)), _held(permuted_digits(_digits(tail), key, "phone", undo), lambda d: _laid_over(d, tail)))
+def _phone(m: Column, kept: Column, key: str, undo: bool) -> Column:
+    """kept: how many characters at the front stay."""
+    tail = F.substr(m, kept + 1, F.length(m) - kept)
+    return F.concat(F.substr(m, F.lit(1), kept), _held(permuted_digits(_digits(tail), key, "phone", undo), lambda d: _laid_over(d, tail)))
+
+
+def _kept_of_phone(m: Column) -> Column:
+    return (
+        F.when(m.rlike(f"^{PHONE}$"), 2)
+        .when(m.startswith("+"), F.length(F.regexp_extract(m, COUNTRY_CODE, 0)))
+        .when(m.rlike(r"^1[ .-][(\d]"), 1)
+        .when(m.rlike(r"^(?:\(|\d{3}[ .-]\d{3}[ .-]\d{4}$)"), 0)
+        .otherwise(2)
+    )
 
 
 def _ipv4(m: Column, key: str, undo: bool) -> Column:
@@ -124,6 +148,25 @@ def _date(m: Column, form: str, key: str, undo: bool) -> Column:
     return F.when(day.isNotNull(), text).otherwise(m)
 
 
+def _day_or_month_first(m: Column, key: str, undo: bool) -> Column:
+    """Two, two and four digits, a separator between them."""
+    dot = F.substr(m, F.lit(3), F.lit(1))
+    slash = F.translate(m, ".-", "//")
+    year = F.substr(m, F.lit(7), F.lit(4)).cast("long")
+    slots = F.split(F.lit(" ".join(f"{a:02d}/{b:02d}" for a, b in MONTH_FIRST)), " ")
+    at = F.array_position(slots, F.substr(slash, F.lit(1), F.lit(5))) - 1
+    common = _rounds(F.struct((year - 1900).alias("l"), at.cast("long").alias("r")), (F.lit(200), F.lit(len(MONTH_FIRST))), key, "month-first", undo)
+    leap = F.floor((year - 1904) / 4).cast("long")  # of 49
+    leaps = _rounds(F.struct(F.floor(leap / 7).cast("long").alias("l"), F.pmod(leap, F.lit(7)).alias("r")), (F.lit(7), F.lit(7)), key, "leap-day", undo)
+    new = (
+        F.when(F.try_to_timestamp(slash, F.lit("dd/MM/yyyy")).isNotNull(), _date(slash, "dd/MM/yyyy", key, undo))
+        .when(at >= 0, _held(common, lambda x: F.concat_ws("/", F.get(slots, x["r"].cast("int")), x["l"] + 1900)))
+        .when(slash.startswith("02/29/") & (year % 4 == 0) & (year > 1900), _held(leaps, lambda x: F.concat(F.lit("02/29/"), 1904 + 4 * (7 * x["l"] + x["r"]))))
+        .otherwise(slash)
+    )
+    return _held(new, lambda t: F.replace(t, F.lit("/"), dot))
+
+
 def _keyed(text: Column, key: str, tweak: str) -> Column:
     return F.sha2(F.concat(F.lit(f"{key}|{tweak}|"), text), 256)
 
@@ -137,10 +180,10 @@ def pseudonym(m: Column, key: str = KEY, undo: bool = False) -> Column:
     return (
         F.when(F.contains(m, F.lit("@")), hashed(email))
         .when(m.rlike(r"^\d{4}-\d{2}-\d{2}$"), _date(m, "yyyy-MM-dd", key, undo))
-        .when(m.rlike(r"^\d{2}/\d{2}/\d{4}$"), _date(m, "dd/MM/yyyy", key, undo))
+        .when(m.rlike(r"^\d{2}([/.-])\d{2}\1\d{4}$"), _day_or_month_first(m, key, undo))
         .when(m.rlike(r"^\d{1,3}(?:\.\d{1,3}){3}$"), _ipv4(m, key, undo))
-        .when(m.startswith("+"), _phone(m, key, undo))
-        .when(m.rlike(r"^[\d -]{13,19}$"), _card(m, key, undo))
+        .when(m.rlike(f"^(?:{CARD})$"), _card(m, key, undo))
+        .when(m.rlike(r"^[+(]|^\d+[ .-]"), _held(_kept_of_phone(m), lambda n: _phone(m, n, key, undo)))
         .otherwise(hashed(secret))
     )
 

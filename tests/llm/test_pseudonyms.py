@@ -108,3 +108,26 @@ def test_formats_links_and_return(spark):
 def test_networks_permute(spark, width):
     rows = spark.range(10**width).selectExpr(f"lpad(string(id), {width}, '0') AS d").select(ps.permuted_digits(ps.F.col("d"), "k", "t").alias("d"))
     assert rows.distinct().count() == 10**width
+
+
+OTHER_FORMS = [
+    ("+14155550123", r"\+1\d{10}"), ("415-555-0123", r"\d{3}-\d{3}-\d{4}"), ("(415) 555-0123", r"\(\d{3}\) \d{3}-\d{4}"), ("+44 20 7946 0958", r"\+44 \d\d \d{4} \d{4}"),
+    ("415.555.0123", r"\d{3}\.\d{3}\.\d{4}"), ("1-415-555-0123", r"1-\d{3}-\d{3}-\d{4}"), ("1 (415) 555-0123", r"1 \(\d{3}\) \d{3}-\d{4}"), ("+353-1-679-6600", r"\+353-\d-\d{3}-\d{4}"),
+    ("+33 1 23 45 67 89", r"\+33 \d \d\d \d\d \d\d \d\d"), ("01 23 45 67 89", r"01 \d\d \d\d \d\d \d\d"), ("020 7946 0958", r"02\d \d{4} \d{4}"), ("(020) 7946 0958", r"\(\d{3}\) \d{4} \d{4}"),
+    ("3782-822463-10005", r"\d{4}-\d{6}-\d{5}"), ("3782 822463 10005", r"\d{4} \d{6} \d{5}"), ("12/25/2021", r"(0\d|1[0-2])/(1[3-9]|[23]\d)/(19|20)\d\d"), ("02/29/2020", r"02/29/\d{4}"),
+    ("25.12.2021", r"[0-3]\d\.[01]\d\.\d{4}"), ("12.25.2021", r"(0\d|1[0-2])\.(1[3-9]|[23]\d)\.\d{4}"), ("25-12-2021", r"[0-3]\d-[01]\d-\d{4}"),
+]
+LEFT = ["02/30/2021", "02/29/2021", "25.25.2021", "3782-822463-10004", "1.2.3", "2021-2022", "call 12345", "version 10.12.2021.3", "415-555-01234", "x415-555-0123"]
+
+
+def test_forms_that_the_tables_do_not_hold(spark):
+    texts = [f"see {m}, then {m}." for m, _ in OTHER_FORMS] + LEFT
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    done = ps.pseudonymise(docs)
+    by = {r.doc_id: r for r in done.collect()}
+    for i, (m, form) in enumerate(OTHER_FORMS):
+        first, second = re.fullmatch(r"see (.*), then (.*)\.", by[i].text).groups()
+        assert first == second != m and re.fullmatch(form, first) and by[i].n_replaced == 2, (m, by[i])
+    assert [by[i].text for i in range(len(OTHER_FORMS), len(texts))] == LEFT
+    assert [luhn(re.sub(r"\D", "", by[i].text.split(",")[0])) for i, (m, _) in enumerate(OTHER_FORMS) if m.startswith("3782")] == [0, 0]
+    assert [r.text for r in ps.pseudonymise(done, undo=True).orderBy("doc_id").collect()] == texts
