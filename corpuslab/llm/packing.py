@@ -12,8 +12,8 @@ Workers tokenise once: they write pieces with a CRC, the task that wrote them an
 number per length in that task. Prefix sums over (length, task) make it a rank per length, and
 ranks are cut by the patterns into slots. No group of pieces meets in one task.
 
-Words are tokenised through a cache of bounded size: the tokenizer drops white space, so no
-token spans two words. Texts holding markers of special tokens go to the tokenizer whole.
+Workers encode distinct parts of words, and keep common ones; see ``WordTokenizer``. Texts holding
+markers of special tokens go to the tokenizer whole.
 
 Defined cases: null text is empty and makes one piece, the end id alone. Rows that repeat an
 id are packed each. An empty table gives no sequence. Other columns are ignored.
@@ -25,9 +25,11 @@ import zlib
 from bisect import bisect_right
 from collections import Counter
 from collections.abc import Iterator
+from unicodedata import normalize
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -37,10 +39,14 @@ from corpuslab.storage import stage
 
 CAPACITY = 2048
 END_ID = 0
-CACHED_WORDS = 500_000
+CACHED_PARTS = 500_000
+GROUP_BYTES = 8_000_000  # of text, tokenised in one step
 SEARCH_STEPS = 20_000
 SEPARATOR = "\x01"
-MARKS = b".,;:!?*#$%&|"
+#: Borders between units: on both sides of a digit, and where letters and marks meet. An apostrophe may
+#: open an ending, so it is no mark here; other letters than lower-case ones may, normalized, end in a mark.
+BORDERS = (("([0-9])", r" \1 "), (r"(\p{Ll})([!-&(-/:-@\[-`{-~])", r"\1 \2"), (r"([!-&(-/:-@\[-`{-~])(\p{Ll})", r"\1 \2"))
+DOTTED = "\u0130"  # lower-cased to two characters
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long, task long, nth long"
 
 
@@ -51,80 +57,140 @@ def default_tokenizer() -> str:
 
 
 class WordTokenizer:
-    """ids of whole texts as little-endian unsigned 32-bit bytes."""
+    """ids of whole texts.
+
+    The tokenizer drops white space and cuts a text into units (letters, single digits, other
+    characters, some English endings) that it encodes one by one. So the distinct words of some texts
+    are cut at borders that are always between units; distinct parts are encoded once, and
+    words and texts are strung together from them by number, in arrays. Parts met again and again
+    are kept, CACHED_PARTS at most.
+    """
 
     def __init__(self, path: str):
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, pre_tokenizers
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.known: dict[bytes, bytes] = {}
-        self.letters: set[bytes] = set()
+        # for letters that the normalizer leaves as they are
+        self.bare = Tokenizer(self.tokenizer.model)
+        self.bare.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
         (self.mark,) = self._ids(SEPARATOR)
         vocabulary = self.tokenizer.get_vocab()
         self.ends_word = np.zeros(max(vocabulary.values()) + 1, bool)
         self.ends_word[[k for token, k in vocabulary.items() if token.endswith("</w>")]] = True
+        self.known, self.met = pa.array([], pa.string()), np.zeros(0, np.int64)
+        self.ids, self.counts = np.zeros(0, "<u4"), np.zeros(0, np.int64)
 
     def _ids(self, text: str) -> np.ndarray:
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4")
 
-    def _learn(self, words: list[bytes]) -> None:
-        """A word of letters is one unit of the tokenizer and ends with a token of its own
-        kind, so many are run together; marks at its end are a unit beside it. Other words are
-        parted by a mark that none of them holds."""
-        cores = {w: w.rstrip(MARKS) for w in words}
-        wanted = {c for w, c in cores.items() if c != w} | {w[len(c) :] for w, c in cores.items() if c != w} | {w for w, c in cores.items() if c == w}
-        wanted = [w for w in wanted if w not in self.known]
-        letters = [w for w in wanted if w.decode().isalpha()]
-        for k in range(0, len(letters), 4096):
-            some = letters[k : k + 4096]
-            ids = self._ids(b" ".join(some).decode())
-            ends = np.flatnonzero(self.ends_word[ids]) + 1
-            if len(ends) == len(some):
-                self._keep(some, ids, np.append(0, ends[:-1]), ends)
-                self.letters.update(some)
-        self._learn_apart([w for w in wanted if w not in self.known and (w in cores or w.strip(MARKS) == b"")])
-        for w, c in cores.items():
-            if c != w and c in self.letters:
-                self.known[w] = self.known[c] + self.known[w[len(c) :]]
-        self._learn_apart([w for w in words if w not in self.known])
-
-    def _learn_apart(self, rest: list[bytes]) -> None:
-        odd = [w for w in rest if SEPARATOR.encode() in w]
-        for w in odd:
-            self.known[w] = self._ids(w.decode()).tobytes()
-        plain = [w for w in rest if SEPARATOR.encode() not in w]
-        for k in range(0, len(plain), 4096):
-            ids = self._ids(f" {SEPARATOR} ".join(w.decode() for w in plain[k : k + 4096]))
-            marks = np.flatnonzero(ids == self.mark)
-            self._keep(plain[k : k + 4096], ids, np.append(0, marks + 1), np.append(marks, len(ids)))
-
-    def _keep(self, words: list[bytes], ids: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> None:
-        data = ids.tobytes()
-        self.known.update(zip(words, [data[a:b] for a, b in zip((4 * starts).tolist(), (4 * ends).tolist(), strict=True)], strict=True))
-
-    def encode_all(self, texts: list[bytes]) -> Iterator[bytes]:
-        for group in _groups(texts):
-            split = [None if b"<|" in t else t.lower().split() for t in group]
-            new = {w for words in split if words for w in words if w not in self.known}
-            if len(self.known) + len(new) > CACHED_WORDS:
-                self.known.clear()
-                self.letters.clear()
-                new = {w for words in split if words for w in words}
-            self._learn(list(new))
-            for text, words in zip(group, split):
-                yield self._ids(text.decode()).tobytes() if words is None else b"".join(map(self.known.__getitem__, words))
-
-
-def _groups(texts: list[bytes], size: int = 1 << 19) -> Iterator[list[bytes]]:
-    held, n = [], 0
-    for text in texts:
-        held.append(text)
-        n += len(text)
-        if n >= size:
-            yield held
-            held, n = [], 0
-    if held:
-        yield held
+    def _letters(self, parts: pa.Array) -> np.ndarray:
+        """Which parts, composed as they are, are letters only and in lower case."""
+        out = pc.match_substring_regex(parts, "^[a-z]+$").to_numpy(zero_copy_only=False)
+        other = np.flatnonzero(~out)
+        some = parts.take(pa.array(other))
+        out[other] = pc.and_(pc.equal(pc.utf8_lower(some), some), pc.match_substring_regex(some, r"^\p{L}+$")).to_numpy(zero_copy_only=False)
+        return out
+
+    def _learn(self, parts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(order, ids, counts): ids of all parts on end, in that order, and how many each has."""
+        letters = self._letters(parts)
+        order, ids, counts = [], [], []
+        for kind, own in ((self._run_together, np.flatnonzero(letters)), (self._apart, np.flatnonzero(~letters))):
+            for at in np.split(own, range(4096, len(own), 4096)):
+                if len(at):
+                    found = kind(parts.take(pa.array(at)).to_pylist())
+                    order.append(at)
+                    ids.append(found[0])
+                    counts.append(found[1])
+        empty = np.zeros(0, np.int64)
+        return np.concatenate([empty, *order]), np.concatenate([empty.astype("<u4"), *ids]), np.concatenate([empty, *counts])
+
+    def _run_together(self, parts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Letters are one unit each, which ends with a token of a kind of its own."""
+        (found,) = self.bare.encode_batch_fast([" ".join(parts)], add_special_tokens=False)
+        ids = np.array(found.ids, "<u4")
+        ends = np.flatnonzero(self.ends_word[ids]) + 1
+        return (ids, np.diff(ends, prepend=0)) if len(ends) == len(parts) else self._apart(parts)
+
+    def _apart(self, parts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Parts of any kind, with a unit between them that none of them holds."""
+        if any(SEPARATOR in x for x in parts):
+            found = [self._ids(x) for x in parts]
+            return np.concatenate(found), np.array([len(x) for x in found])
+        ids = self._ids(f" {SEPARATOR} ".join([*parts, ""]))
+        marks = ids == self.mark
+        return ids[~marks], np.diff(np.flatnonzero(marks), prepend=-1) - 1
+
+    def _numbers(self, parts: pa.Array) -> np.ndarray:
+        """Of distinct parts; those not known yet are learnt."""
+        at = pc.index_in(parts, value_set=self.known).fill_null(-1).to_numpy(zero_copy_only=False).astype(np.int64)
+        new = np.flatnonzero(at < 0)
+        order, ids, counts = self._learn(parts.take(pa.array(new)))
+        at[new[order]] = len(self.known) + np.arange(len(new))
+        self.known = pa.concat_arrays([self.known, parts.take(pa.array(new[order]))])
+        self.ids, self.counts = np.append(self.ids, ids), np.append(self.counts, counts)
+        self.met = np.append(self.met, np.zeros(len(new), np.int64))
+        self.met[at] += 1
+        return at
+
+    def _forget(self) -> None:
+        """Only parts met by several groups of texts stay, half of CACHED_PARTS at most."""
+        most = np.argsort(-self.met, kind="stable")[: CACHED_PARTS // 2]
+        most = most[self.met[most] > 1]
+        self.ids, self.counts = _gathered(self.ids, self.counts, most)
+        self.known, self.met = self.known.take(pa.array(most)), self.met[most]
+
+    def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Of texts without nulls the ids, END_ID behind those of each, and where each ends."""
+        if len(self.known) > CACHED_PARTS:
+            self._forget()
+        marked = np.flatnonzero(pc.match_substring(texts, "<|").to_numpy(zero_copy_only=False))  # special tokens, perhaps
+        split = pc.ascii_split_whitespace(pc.ascii_lower(texts))
+        found = split.flatten().dictionary_encode()
+        words = found.dictionary
+        other = np.flatnonzero(pc.match_substring_regex(words, r"[^\x00-\x7F]").to_numpy(zero_copy_only=False))
+        if len(other):
+            where = np.zeros(len(words), bool)
+            where[other] = True
+            words = pc.replace_with_mask(words, pa.array(where), pa.array([normalize("NFC", w) for w in words.take(pa.array(other)).to_pylist()], pa.string()))
+        words = pc.if_else(pc.match_substring(words, DOTTED), words, pc.utf8_lower(words))
+        for border, apart in BORDERS:
+            words = pc.replace_substring_regex(words, border, apart)
+        cut = pc.ascii_split_whitespace(words)
+        parts = cut.flatten().dictionary_encode()
+        # a table of the words of these texts, and the end of a text as one more
+        numbers = self._numbers(parts.dictionary)[parts.indices.to_numpy(zero_copy_only=False)]
+        ids, counts = _gathered(self.ids, self.counts, numbers)
+        stops = pc.list_value_length(cut).to_numpy(zero_copy_only=False).cumsum()
+        counts = np.diff(np.append(0, counts.cumsum())[stops], prepend=0)
+        stops = pc.list_value_length(split).to_numpy(zero_copy_only=False).cumsum()
+        ids, counts = _gathered(np.append(ids, np.uint32(END_ID)), np.append(counts, 1), np.insert(found.indices.to_numpy(zero_copy_only=False), stops, len(counts)))
+        ends = counts.cumsum()[stops + np.arange(len(stops))]
+        if len(marked):
+            parts = np.split(ids, ends[:-1])
+            for k in marked:
+                parts[k] = np.append(self._ids(texts[int(k)].as_py()), np.uint32(END_ID))
+            ids, ends = np.concatenate(parts).astype("<u4"), np.cumsum([len(x) for x in parts])
+        return ids, ends
+
+
+def _gathered(ids: np.ndarray, counts: np.ndarray, numbers: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """ids: of some things on end, counts[i] of thing i. Those of numbers on end, and how many each has."""
+    own = counts[numbers]
+    at = np.repeat((counts.cumsum() - counts)[numbers] - own.cumsum() + own, own)
+    at += np.arange(len(at))
+    return ids[at], own
+
+
+def _groups(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+    """Rows whose texts are GROUP_BYTES or so together; a longer text is one by itself."""
+    total = pc.binary_length(batch.column(1)).fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64).cumsum()
+    first = 0
+    while first < batch.num_rows:
+        before = total[first - 1] if first else 0
+        stop = max(first + 1, int(np.searchsorted(total, before + GROUP_BYTES, side="right")))
+        yield batch.slice(first, stop - first)
+        first = stop
 
 
 def pieces(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", tokenizer: str | None = None, capacity: int = CAPACITY) -> DataFrame:
@@ -133,20 +199,23 @@ def pieces(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", toke
 
     @tidied
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        words, seen, task = WordTokenizer(path), Counter(), TaskContext.get().partitionId()
-        end = np.array([END_ID], "<u4").tobytes()
-        for batch in batches:
-            texts = batch.column(1).cast(pa.large_binary())
-            out = []
-            for doc, ids in zip(batch.column(0).to_pylist(), words.encode_all([t.as_py() or b"" for t in texts])):
-                ids += end
-                for piece, at in enumerate(range(0, len(ids), 4 * capacity)):
-                    part = ids[at : at + 4 * capacity]
-                    length = len(part) // 4
-                    out.append((doc, piece, at // 4, length, zlib.crc32(part), task, seen[length]))
-                    seen[length] += 1
-            kinds = [pa.int64(), pa.int32(), *[pa.int64()] * 5]
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out) if out else [()] * 7, kinds)], ["doc_id", "piece", "start", "length", "ids_crc32", "task", "nth"])
+        words, seen, task = WordTokenizer(path), np.zeros(capacity + 1, np.int64), TaskContext.get().partitionId()
+        for batch in (some for whole in batches for some in _groups(whole)):
+            ids, ends = words.encode(batch.column(1).fill_null(""))
+            sizes = np.diff(ends, prepend=0)
+            parts = -(-sizes // capacity)
+            doc = np.repeat(np.arange(len(parts)), parts)
+            piece = np.arange(len(doc)) - np.repeat(np.cumsum(parts) - parts, parts)
+            length = np.minimum(capacity, sizes[doc] - piece * capacity)
+            stops = np.cumsum(length)
+            crc = [zlib.crc32(ids[a:b]) for a, b in zip((stops - length).tolist(), stops.tolist())]
+            order = np.argsort(length, kind="stable")
+            firsts = np.flatnonzero(np.diff(length[order], prepend=-1))
+            nth = np.empty(len(doc), np.int64)
+            nth[order] = seen[length[order]] + np.arange(len(doc)) - np.repeat(firsts, np.diff(np.append(firsts, len(doc))))
+            seen += np.bincount(length, minlength=capacity + 1)
+            columns = [batch.column(0).take(pa.array(doc)), pa.array(piece.astype(np.int32)), *map(pa.array, (piece * capacity, length)), pa.array(crc, pa.int64()), pa.array(np.full(len(doc), task, np.int64)), pa.array(nth)]
+            yield pa.RecordBatch.from_arrays(columns, ["doc_id", "piece", "start", "length", "ids_crc32", "task", "nth"])
 
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(cut, PIECES)
 
@@ -213,14 +282,18 @@ def _exchanges(a: Pattern, b: Pattern) -> Iterator[tuple[int, Pattern, Pattern]]
 
 
 def local_search(made: Counter[Pattern], capacity: int = CAPACITY, steps: int = SEARCH_STEPS) -> Counter[Pattern]:
-    """Exchanges between underfull patterns while the sum of squared fills grows."""
+    """Exchanges between underfull patterns while the sum of squared fills grows. It ends when no
+    exchange helps, when no packing could have fewer bins, or after so many pairs of patterns;
+    those are as many as lengths allow, at any number of pieces."""
     made = Counter(made)
+    least = -(-sum(sum(p) * n for p, n in made.items()) // capacity)
+    bins = sum(made.values())
     tried: set[tuple[Pattern, Pattern]] = set()
     for source in iter(lambda: min((p for p in made if sum(p) < capacity and (p, ()) not in tried), key=sum, default=None), None):
         tried.add((source, ()))
         targets = sorted((p for p in made if sum(p) < capacity and (p != source or made[p] > 1)), key=sum)
         for target in targets:
-            if steps <= 0:
+            if steps <= 0 or bins <= least:
                 return made
             steps -= 1
             gap = capacity - sum(target)
@@ -240,6 +313,8 @@ def local_search(made: Counter[Pattern], capacity: int = CAPACITY, steps: int =
                 if new := tuple(sorted(rest.elements(), reverse=True)):
                     made[new] += times
                     tried.discard((new, ()))
+                else:
+                    bins -= times
             if source not in made:
                 break
     return made
@@ -260,12 +335,12 @@ def slots(made: Counter[Pattern]) -> dict[int, tuple[np.ndarray, ...]]:
     return {k: tuple(np.array(c, np.int64) for c in zip(*v)) for k, v in runs.items()}
 
 
-def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", tokenizer: str | None = None, capacity: int = CAPACITY) -> DataFrame:
+def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", tokenizer: str | None = None, capacity: int = CAPACITY, search_steps: int = SEARCH_STEPS) -> DataFrame:
     """One row per piece: doc_id, piece, start, length, ids_crc32, sequence_id, offset."""
     rows = stage(pieces(docs, id_col, text_col, tokenizer, capacity), "pieces")
     counts = stage(rows.groupBy("length", "task").agg(F.count(F.lit(1)).alias("n")), "lengths")
     found = {r["length"]: r["n"] for r in counts.groupBy("length").agg(F.sum("n").alias("n")).collect()}  # at most capacity rows
-    where = slots(local_search(best_fit(found, capacity), capacity))
+    where = slots(local_search(best_fit(found, capacity), capacity, search_steps))
     before = Window.partitionBy("length").orderBy("task").rowsBetween(Window.unboundedPreceding, -1)
     offsets = counts.select("length", "task", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("before"))
     ranked = rows.join(offsets, ["length", "task"]).select("doc_id", "piece", "start", "length", "ids_crc32", (F.col("before") + F.col("nth")).alias("rank"))
