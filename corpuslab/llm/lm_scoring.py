@@ -33,7 +33,7 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from corpuslab.llm.packed import COUNTS, COUNTS_ARROW, added, bucket_count, slices
+from corpuslab.llm.packed import COUNTS_ARROW, PART, SUM, added, bucket_count, slices, summed
 from corpuslab.llm.workers import tidied
 from corpuslab.storage import stage
 
@@ -51,6 +51,12 @@ CHUNK = 1_500_000  # tokens that a task holds before it adds up
 MEMO = 200_000
 WORDS, PAIRS, CONTEXTS = 1, 2, 3
 GOLDEN = np.uint64(0x9E3779B97F4A7C15)
+DEALT = 20  # bits of a hash that buckets may go by
+CONTEXT_HIGH = np.uint64(((1 << DEALT) - 1) << (64 - DEALT))
+CONTEXT = np.uint64(((1 << DEALT + 32) - 1) << (32 - DEALT))
+#: Counts of n-grams; of pairs also the 32 bits of the context that follow those in the hash.
+NGRAMS = "kind int, bucket int, hashes binary, counts binary, contexts binary"
+NGRAMS_ARROW = COUNTS_ARROW.append(pa.field("contexts", pa.binary()))
 BLOCK = np.uint64(512)  # bits
 
 
@@ -75,8 +81,14 @@ def mixed(h: np.ndarray) -> np.ndarray:
 
 
 def pair_keys(left: np.ndarray, right: np.ndarray) -> np.ndarray:
-    """32 bits of each word, the context first, so that sorting brings contexts together."""
-    return (left & np.uint64(0xFFFFFFFF00000000)) | (right >> np.uint64(32))
+    """64 bits, the highest DEALT of which are the context's: all pairs of a context share a bucket."""
+    both = mixed((left * GOLDEN) ^ (right + (left >> np.uint64(7))))
+    return (left & CONTEXT_HIGH) | (both >> np.uint64(DEALT))
+
+
+def context_of(word: np.ndarray) -> np.ndarray:
+    """What a word is counted by as a context: its highest DEALT + 32 bits."""
+    return word & CONTEXT
 
 
 class Words(dict):
@@ -99,8 +111,19 @@ def _texts(batch: pa.RecordBatch, column: int) -> Iterator[bytes]:
         yield t.as_py() or b""
 
 
+def _pair_slices(left: np.ndarray, right: np.ndarray, buckets: int) -> Iterator[dict]:
+    """Rows of NGRAMS of pairs of words; those met once have no counts."""
+    keys, first, counts = summed(pair_keys(left, right), np.ones(len(left), np.int64))
+    contexts = ((left[first] >> np.uint64(32 - DEALT)) & np.uint64(0xFFFFFFFF)).astype("<u4")
+    edges = np.searchsorted(keys, np.arange(1, buckets, dtype=np.uint64) * np.uint64((1 << 64) // buckets))
+    for bucket, (h, x, c) in enumerate(zip(*(np.split(v, edges) for v in (keys, contexts, counts)))):
+        for some, several in ((c == 1, False), (c > 1, True)):
+            if some.any():
+                yield {"kind": PAIRS, "bucket": bucket, "hashes": h[some].tobytes(), "contexts": x[some].tobytes(), "counts": c[some].astype(PART).tobytes() if several else b""}
+
+
 def count_ngrams(texts: DataFrame, buckets: int) -> DataFrame:
-    """texts: (text). COUNTS of words and pairs, a few rows a task, kind and bucket."""
+    """texts: (text). NGRAMS of words and pairs, a few rows a task, kind and bucket."""
 
     @tidied
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -108,12 +131,11 @@ def count_ngrams(texts: DataFrame, buckets: int) -> DataFrame:
 
         def added() -> Iterator[pa.RecordBatch]:
             tokens = np.concatenate(held)
-            starts = np.cumsum([0, *map(len, held)])[1:-1]
-            pairs = pair_keys(tokens[:-1], tokens[1:])
-            for kind, keys in ((WORDS, tokens), (PAIRS, np.delete(pairs, starts - 1))):
-                rows = list(slices(kind, keys, buckets))
+            within = np.ones(len(tokens) - 1, bool)
+            within[np.cumsum([len(t) for t in held])[:-1] - 1] = False
+            for rows in (list(slices(WORDS, tokens, buckets)), list(_pair_slices(tokens[:-1][within], tokens[1:][within], buckets))):
                 if rows:
-                    yield pa.RecordBatch.from_pylist(rows, COUNTS_ARROW)
+                    yield pa.RecordBatch.from_pylist(rows, NGRAMS_ARROW)
 
         for batch in batches:
             for text in _texts(batch, 0):
@@ -125,24 +147,36 @@ def count_ngrams(texts: DataFrame, buckets: int) -> DataFrame:
         if held:
             yield from added()
 
-    return texts.mapInArrow(count, COUNTS)
+    return texts.mapInArrow(count, NGRAMS)
+
+
+def _added_pairs(table: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Sorted pairs, their contexts and the sums of their counts."""
+    hashes, contexts, counts = [np.zeros(0, np.uint64)], [np.zeros(0, np.uint32)], [np.zeros(0, np.int64)]
+    for k, h, x, c in zip(*(table.column(name) for name in ("kind", "hashes", "contexts", "counts"))):
+        if k.as_py() == PAIRS:
+            hashes.append(np.frombuffer(h.as_py(), "<u8"))
+            contexts.append(np.frombuffer(x.as_py(), "<u4"))
+            counts.append(np.frombuffer(c.as_py(), PART).astype(np.int64) if len(c.as_py()) else np.ones(len(hashes[-1]), np.int64))
+    keys, first, sums = summed(np.concatenate(hashes), np.concatenate(counts))
+    low = np.concatenate(contexts)[first].astype(np.uint64)
+    return keys, (keys & CONTEXT_HIGH) | (low << np.uint64(32 - DEALT)), sums
 
 
 def merge_counts(partial: DataFrame) -> DataFrame:
     """One row a bucket and kind: words with their counts, pairs of MIN_PAIR or more and their
-    contexts. A context's pairs share a bucket, since its hash is their first half."""
+    contexts. The pairs of a context share a bucket."""
 
     def merge(table: pa.Table) -> pa.Table:
         bucket = table.column("bucket")[0].as_py()
         words = added(table, WORDS)
-        keys, counts = added(table, PAIRS)
-        keys, counts = keys[counts >= MIN_PAIR], counts[counts >= MIN_PAIR]
-        context, first = np.unique(keys & np.uint64(0xFFFFFFFF00000000), return_index=True)
-        sums = np.add.reduceat(counts, first) if len(first) else counts
-        rows = [{"kind": k, "bucket": bucket, "hashes": h.tobytes(), "counts": c.astype("<u4").tobytes()} for k, h, c in ((WORDS, *words), (PAIRS, keys, counts), (CONTEXTS, context, sums)) if len(h)]
-        return pa.Table.from_pylist(rows, COUNTS_ARROW)
+        keys, contexts, counts = _added_pairs(table)
+        often = counts >= MIN_PAIR
+        context, _, sums = summed(contexts[often], counts[often])
+        rows = [{"kind": k, "bucket": bucket, "hashes": h.tobytes(), "counts": c.astype(SUM).tobytes()} for k, h, c in ((WORDS, *words), (PAIRS, keys[often], counts[often]), (CONTEXTS, context, sums)) if len(h)]
+        return pa.Table.from_pylist(rows, NGRAMS_ARROW)
 
-    return partial.groupBy("bucket").applyInArrow(merge, COUNTS)
+    return partial.groupBy("bucket").applyInArrow(merge, NGRAMS).drop("contexts")
 
 
 def level_sizes(ngrams: DataFrame) -> np.ndarray:
@@ -153,7 +187,7 @@ def level_sizes(ngrams: DataFrame) -> np.ndarray:
         total = np.zeros((4, LEVELS + 1), np.int64)
         for batch in batches:
             for kind, counts in zip(batch.column(0).to_pylist(), batch.column(1)):
-                total[kind] += np.bincount(level_of(np.frombuffer(counts.as_py(), "<u4")), minlength=LEVELS + 1)
+                total[kind] += np.bincount(level_of(np.frombuffer(counts.as_py(), SUM)), minlength=LEVELS + 1)
         kind, level = np.nonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(kind), pa.array(level), pa.array(total[kind, level])], ["kind", "level", "n"])
 
@@ -229,25 +263,16 @@ def slice_bytes(bits: int, slices: int) -> int:
     return 64 * max(1, -(-bits // 512 // slices))
 
 
-def plan_filter(sizes: np.ndarray, buckets: int) -> tuple[int, dict[int, int]]:
-    """Bytes of a slice, and the least level stored of each kind, within MAX_BITS. score() comes
-    here only if all levels fit, and so the least ones stay as they are."""
-    least = dict(LEAST)
-    for kind in (PAIRS, CONTEXTS, WORDS):
-        while bits_of(sizes, least) > MAX_BITS and least[kind] < LEVELS:
-            least[kind] += 1
-    return slice_bytes(bits_of(sizes, least), buckets), least
-
-
 def build_filter(ngrams: DataFrame, sizes: np.ndarray, buckets: int) -> Filter:
-    size, least = plan_filter(sizes, buckets)
-    shape, empty = Filter(np.zeros(size * buckets, np.uint8), buckets, least), Filter(np.zeros(0, np.uint8), buckets, least)
+    """All n-grams, whose bits fit MAX_BITS."""
+    size = slice_bytes(bits_of(sizes, LEAST), buckets)
+    shape, empty = Filter(np.zeros(size * buckets, np.uint8), buckets, LEAST), Filter(np.zeros(0, np.uint8), buckets, LEAST)
     empty.slice = shape.slice
 
     def fill(table: pa.Table) -> pa.Table:
         own = np.zeros(size * 8, np.uint8)
         for kind, h, c in zip(table.column("kind").to_pylist(), table.column("hashes"), table.column("counts")):
-            empty.add(own, kind, np.frombuffer(h.as_py(), "<u8"), np.frombuffer(c.as_py(), "<u4"))
+            empty.add(own, kind, np.frombuffer(h.as_py(), "<u8"), np.frombuffer(c.as_py(), SUM))
         return pa.table({"bucket": pa.array([table.column("bucket")[0].as_py()], pa.int32()), "bits": [np.packbits(own, bitorder="little").tobytes()]})
 
     for r in stage(ngrams.groupBy("bucket").applyInArrow(fill, "bucket int, bits binary"), "bits").toLocalIterator():
@@ -305,7 +330,7 @@ class Scorer:
         if not len(h):
             return
         single = self.filt.counts(WORDS, h)
-        kept = self.filt.counts(CONTEXTS, h & np.uint64(0xFFFFFFFF00000000))
+        kept = self.filt.counts(CONTEXTS, context_of(h))
         # at least what the kept pairs and the word itself say, so that no chance exceeds 1
         columns = {"hashes": h, "single": self.smooth(single), "kept": kept, "seen": np.maximum(np.maximum(single, kept), 1)}
         if self.exact:
@@ -376,19 +401,19 @@ def _score(docs: DataFrame, shared, exact: bool) -> DataFrame:
     return docs.mapInArrow(run, f"{SCORED}, {more}")
 
 
-def _exact(ngrams: DataFrame, distinct: int) -> tuple[np.ndarray, np.ndarray]:
+def _exact(ngrams: DataFrame, distinct: int, total: int) -> tuple[np.ndarray, np.ndarray]:
     """Sorted hashes of all words and their counts, filled in part by part: the driver never holds
     them twice."""
     parts = ngrams.where(F.col("kind") == WORDS)
-    sizes = {r.bucket: r.n for r in parts.select("bucket", (F.octet_length("counts") / 4).cast("long").alias("n")).collect()}
+    sizes = {r.bucket: r.n for r in parts.select("bucket", (F.octet_length("counts") / 8).cast("long").alias("n")).collect()}
     start, at = {}, 0
     for bucket in sorted(sizes):
         start[bucket], at = at, at + sizes[bucket]
-    keys, counts = np.empty(distinct, np.uint64), np.empty(distinct, np.uint32)
+    keys, counts = np.empty(distinct, np.uint64), np.empty(distinct, np.uint32 if total < 1 << 32 else np.uint64)
     for r in parts.select("bucket", "hashes", "counts").toLocalIterator():
         a = start[r.bucket]
         keys[a : a + sizes[r.bucket]] = np.frombuffer(r.hashes, "<u8")
-        counts[a : a + sizes[r.bucket]] = np.frombuffer(r.counts, "<u4")
+        counts[a : a + sizes[r.bucket]] = np.frombuffer(r.counts, SUM)
     return keys, counts
 
 
@@ -399,7 +424,7 @@ def _vocabulary(ngrams: DataFrame) -> DataFrame:
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for h, c in zip(batch.column(0), batch.column(1)):
-                yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(h.as_py(), "<i8")), pa.array(np.frombuffer(c.as_py(), "<u4").astype(np.int64))], ["word", "count"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(h.as_py(), "<i8")), pa.array(np.frombuffer(c.as_py(), SUM).astype(np.int64))], ["word", "count"])
 
     return ngrams.where(F.col("kind") == WORDS).select("hashes", "counts").mapInArrow(spread, "word long, count long")
 
@@ -463,21 +488,21 @@ def _answers(rows: DataFrame, size: int) -> DataFrame:
                     shape.slice = np.uint64(size * 8)
                 h = np.frombuffer(r["a"], "<u8")
                 if r["rank"] == NGRAM:
-                    c = np.frombuffer(r["b"], "<u4")
+                    c = np.frombuffer(r["b"], SUM)
                     shape.add(own, r["kind"], h, c)
                     if r["kind"] == WORDS:
                         exact.append((h, c))
                     continue
                 if filt is None:
                     filt, shape.bits, own = shape, np.packbits(own, bitorder="little"), None
-                    keys, counts = (np.concatenate(x) for x in zip(*exact)) if exact else (np.zeros(0, np.uint64), np.zeros(0, np.uint32))
+                    keys, counts = (np.concatenate(x) for x in zip(*exact)) if exact else (np.zeros(0, np.uint64), np.zeros(0, np.uint64))
                     order, exact = np.argsort(keys), []
                     keys, counts = keys[order], counts[order]
                 pairs = np.frombuffer(r["b"], "<u8")
-                level = {kind: filt.levels(kind, x, np.zeros(len(x), np.uint64)).astype(np.uint8).tobytes() for kind, x in ((WORDS, h), (CONTEXTS, h & np.uint64(0xFFFFFFFF00000000)), (PAIRS, pairs))}
+                level = {kind: filt.levels(kind, x, np.zeros(len(x), np.uint64)).astype(np.uint8).tobytes() for kind, x in ((WORDS, h), (CONTEXTS, context_of(h)), (PAIRS, pairs))}
                 at = np.searchsorted(keys, h).clip(max=max(len(keys) - 1, 0))
                 known = np.where(keys[at] == h, counts[at], 0) if len(keys) else np.zeros(len(h))
-                out.append({"part": part, "rank": ASK, "task": r["task"], "nth": r["nth"], "a": level[WORDS], "b": level[CONTEXTS], "c": known.astype("<u4").tobytes(), "d": level[PAIRS]})
+                out.append({"part": part, "rank": ASK, "task": r["task"], "nth": r["nth"], "a": level[WORDS], "b": level[CONTEXTS], "c": known.astype(SUM).tobytes(), "d": level[PAIRS]})
             if out:
                 yield pa.RecordBatch.from_pylist(out, ASKS_ARROW)
 
@@ -495,7 +520,7 @@ def _by_slices(docs: DataFrame, ngrams: DataFrame, buckets: int, bits: int, tota
     def finish(table: pa.Table) -> pa.Table:
         table = table.sort_by([("rank", "ascending"), ("part", "ascending")])
         plan, replies = table.slice(table.num_rows - 1).to_pylist()[0], table.slice(0, table.num_rows - 1)
-        single, context, count, pair = (np.frombuffer(b"".join(replies.column(c).to_pylist()), kind) for c, kind in zip("abcd", ("u1", "u1", "<u4", "u1")))
+        single, context, count, pair = (np.frombuffer(b"".join(replies.column(c).to_pylist()), kind) for c, kind in zip("abcd", ("u1", "u1", SUM, "u1")))
         hashes, halves = np.frombuffer(plan["a"], "<u8"), np.frombuffer(plan["b"], "<u2")
         words = halves.reshape(2, -1).T.astype(np.int64) @ np.array([1, 1 << 16])
         starts = np.cumsum([0, *plan["sizes"]])[:-1]
@@ -526,7 +551,7 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", broad
     few = n.v <= broadcast_words
     exact = None
     if few:
-        exact = _exact(ngrams, n.v)
+        exact = _exact(ngrams, n.v, n.n)
     shared = spark.sparkContext.broadcast((filt.bits, buckets, filt.least, n.n, n.v, exact))
     scored = stage(_score(rows, shared, few), "scored")
     shared.destroy()  # the largest thing that executors hold; what it was for is staged

@@ -1,4 +1,7 @@
-"""Counts of 64-bit hashes, packed into a few binary rows a task so that shuffles stay small."""
+"""Counts of 64-bit hashes, packed into a few binary rows a task so that shuffles stay small.
+
+What one task counts at a time is bounded and takes 32 bits (``PART``); sums over tasks take 64 (``SUM``).
+Defined cases: no hashes give no rows; hashes met once are kept without counts; kinds don't mix."""
 
 from __future__ import annotations
 
@@ -8,6 +11,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import SparkSession
 
+PART, SUM = "<u4", "<u8"
 COUNTS = "kind int, bucket int, hashes binary, counts binary"
 COUNTS_ARROW = pa.schema([("kind", pa.int32()), ("bucket", pa.int32()), ("hashes", pa.binary()), ("counts", pa.binary())])
 
@@ -29,7 +33,7 @@ def slices(kind: int, keys: np.ndarray, buckets: int) -> Iterator[dict]:
     for bucket, (h, c) in enumerate(zip(np.split(hashes, edges), np.split(counts, edges))):
         for some, several in ((c == 1, False), (c > 1, True)):
             if some.any():
-                yield {"kind": kind, "bucket": bucket, "hashes": h[some].tobytes(), "counts": c[some].astype("<u4").tobytes() if several else b""}
+                yield {"kind": kind, "bucket": bucket, "hashes": h[some].tobytes(), "counts": c[some].astype(PART).tobytes() if several else b""}
 
 
 def added(table: pa.Table, kind: int) -> tuple[np.ndarray, np.ndarray]:
@@ -38,6 +42,14 @@ def added(table: pa.Table, kind: int) -> tuple[np.ndarray, np.ndarray]:
     for k, h, c in zip(table.column("kind"), table.column("hashes"), table.column("counts")):
         if k.as_py() == kind:
             hashes.append(np.frombuffer(h.as_py(), "<u8"))
-            counts.append(np.frombuffer(c.as_py(), "<u4").astype(np.int64) if len(c.as_py()) else np.ones(len(hashes[-1]), np.int64))
-    keys, where = np.unique(np.concatenate(hashes), return_inverse=True)
-    return keys, np.bincount(where, np.concatenate(counts), len(keys)).astype(np.int64)
+            counts.append(np.frombuffer(c.as_py(), PART).astype(np.int64) if len(c.as_py()) else np.ones(len(hashes[-1]), np.int64))
+    keys, _, sums = summed(np.concatenate(hashes), np.concatenate(counts))
+    return keys, sums
+
+
+def summed(keys: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Sorted distinct keys, a place of each in keys, and the sums of their counts."""
+    order = np.argsort(keys)
+    keys, counts = keys[order], counts[order]
+    first = np.flatnonzero(np.append(True, keys[1:] != keys[:-1])[: len(keys)])
+    return keys[first], order[first], np.add.reduceat(counts, first) if len(first) else counts

@@ -34,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from corpuslab.llm.packed import COUNTS, COUNTS_ARROW, added, bucket_count, bucket_of, slices
+from corpuslab.llm.packed import COUNTS, COUNTS_ARROW, SUM, added, bucket_count, bucket_of, slices
 from corpuslab.llm.workers import tidied
 from corpuslab.storage import stage
 
@@ -176,7 +176,7 @@ def repeated_hashes(rows: DataFrame, buckets: int) -> DataFrame:
     def keep(table: pa.Table) -> pa.Table:
         h, c = added(table, 1)
         h, c = h[c > 1], c[c > 1]
-        rows = [{"kind": 1, "bucket": table.column("bucket")[0].as_py(), "hashes": h.tobytes(), "counts": c.astype("<u4").tobytes()}] if len(h) else []
+        rows = [{"kind": 1, "bucket": table.column("bucket")[0].as_py(), "hashes": h.tobytes(), "counts": c.astype(SUM).tobytes()}] if len(h) else []
         return pa.Table.from_pylist(rows, COUNTS_ARROW)
 
     return rows.mapInArrow(count, COUNTS).groupBy("bucket").applyInArrow(keep, COUNTS)
@@ -190,7 +190,7 @@ def repeated_filter(found: DataFrame, buckets: int) -> tuple[Repeated, int]:
         n, places = 0, 0
         for batch in batches:
             for c in batch.column(0):
-                counts = np.frombuffer(c.as_py(), "<u4")
+                counts = np.frombuffer(c.as_py(), SUM)
                 n, places = n + len(counts), places + int(counts.sum())
         yield pa.RecordBatch.from_pydict({"n": [n], "places": [places]})
 
@@ -218,7 +218,7 @@ def hot_ranges(found: DataFrame, ranges: int) -> dict[int, int]:
         for batch in batches:
             for h, c in zip(batch.column(0), batch.column(1)):
                 r = bucket_of(np.frombuffer(h.as_py(), "<u8"), ranges).astype(np.int64)
-                n = np.bincount(r - r.min(), np.frombuffer(c.as_py(), "<u4"))
+                n = np.bincount(r - r.min(), np.frombuffer(c.as_py(), SUM))
                 at = np.flatnonzero(n * 150 > SPLIT * SHARD_BYTES)  # of 150 bytes or so each
                 yield pa.RecordBatch.from_arrays([pa.array(at + r.min()), pa.array(n[at].astype(np.int64))], ["r", "n"])
 

@@ -51,8 +51,8 @@ def test_filter_gives_counts_back_with_errors_on_one_side():
     h, c = rng.integers(0, 2**63, 4000, np.uint64), (rng.pareto(1, 4000) * 3 + 2).astype(np.int64)
     sizes = np.zeros((4, lm.LEVELS + 1), np.int64)
     sizes[lm.PAIRS] = 2 * np.bincount(lm.level_of(c), minlength=lm.LEVELS + 1)
-    size, least = lm.plan_filter(sizes, 2)
-    filt = lm.Filter(np.zeros(2 * size, np.uint8), 2, least)
+    size = lm.slice_bytes(lm.bits_of(sizes, lm.LEAST), 2)
+    filt = lm.Filter(np.zeros(2 * size, np.uint8), 2, lm.LEAST)
     own = np.zeros(size * 8, np.uint8)
     filt.add(own, lm.PAIRS, h, c)
     filt.bits[:size] = np.packbits(own, bitorder="little")
@@ -62,11 +62,24 @@ def test_filter_gives_counts_back_with_errors_on_one_side():
     assert (filt.counts(lm.PAIRS, rng.integers(0, 2**63, 20000, np.uint64)) > 0).mean() < 0.03
 
 
-def test_the_filter_has_a_bound(monkeypatch):
-    monkeypatch.setattr(lm, "MAX_BITS", 1 << 16)
-    sizes = np.full((4, lm.LEVELS + 1), 40)
-    size, least = lm.plan_filter(sizes, 4)
-    assert size * 8 * 4 <= (1 << 16) + 8 * 4 * 64 and least[lm.PAIRS] > 3
+def test_pairs_keep_their_contexts_apart():
+    rng = np.random.default_rng(5)
+    words = rng.integers(0, 2**64, 300_000, np.uint64)
+    left, right = words[rng.integers(0, len(words), 400_000)], words[rng.integers(0, len(words), 400_000)]
+    keys, which = np.unique(lm.pair_keys(left, right), return_inverse=True)
+    assert len(keys) == len(np.unique(np.stack((left, right), 1), axis=0))
+    assert len(np.unique(lm.context_of(words))) == len(np.unique(words))
+    assert (keys[which] >> np.uint64(44) == left >> np.uint64(44)).all()
+
+
+def test_counts_beyond_32_bits_do_not_wrap(spark):
+    h, x = np.array([1 << 63], np.uint64), np.array([7], np.uint32)
+    part = {"kind": lm.PAIRS, "bucket": 1, "hashes": h.tobytes(), "contexts": x.tobytes(), "counts": np.array([(1 << 32) - 1], lm.PART).tobytes()}
+    word = {**part, "kind": lm.WORDS, "contexts": b""}
+    rows = spark.createDataFrame([tuple(r[c] for c in ("kind", "bucket", "hashes", "counts", "contexts")) for r in [part, word] * 3], lm.NGRAMS)
+    got = {r.kind: np.frombuffer(r.counts, lm.SUM).tolist() for r in lm.merge_counts(rows).collect()}
+    assert got == {k: [3 * ((1 << 32) - 1)] for k in (lm.WORDS, lm.PAIRS, lm.CONTEXTS)}
+    assert lm._vocabulary(lm.merge_counts(rows)).first()["count"] == 3 * ((1 << 32) - 1)
 
 
 def test_levels_and_edges(spark):
