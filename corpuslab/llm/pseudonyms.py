@@ -18,8 +18,14 @@ that part, in ROUNDS alternating rounds; whoever has the key can undo it. E-mail
 secrets of 32 hexadecimal digits or more have no numeric format; their local part and digits are
 replaced by a keyed hash of the same kind. Numbers that fail their check stay as they are.
 
-Each text is searched once; texts without a match are passed on as they are. Defined cases: null
+Each text is searched once, and matches are marked in place by control characters that the text is
+made free of before; texts without a match are passed on as they are. Repeats of groups have a bound (a
+domain has 127 labels at most) and repeats of characters are possessive and begin where a run does, so
+that no text, however long its words, makes the search recurse deeply or start over. Defined cases: null
 stays null; an empty text stays empty; rows that repeat are treated alike; a null id is kept.
+
+The key is given by the caller. It is part of the query's plan: plans and event logs of a production
+run are as secret as the key.
 """
 
 from __future__ import annotations
@@ -28,8 +34,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 ROUNDS = 8
-KEY = "corpuslab"  # production passes a secret
-EMAIL = r"[\p{L}\p{N}._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,}"
+_LOCAL = r"[\p{L}\p{N}._%+-]"
+EMAIL = rf"(?:(?<!{_LOCAL})|\G){_LOCAL}++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++){{0,126}}\.[A-Za-z]{{2,}}"
 ISO_DATE = r"(?<![\p{N}-])(?:19|20)\d{2}-\d{2}-\d{2}(?![\p{N}-])"
 DAY_DATE = r"(?<![\p{N}/])\d{2}/\d{2}/(?:19|20)\d{2}(?![\p{N}/])"
 OTHER_DATE = r"(?<![\p{N}.])\d{2}\.\d{2}\.(?:19|20)\d{2}(?!\.?\p{N})|(?<![\p{N}-])\d{2}-\d{2}-(?:19|20)\d{2}(?![\p{N}-])"
@@ -40,7 +46,7 @@ NATIONAL_PHONE = r"(?<![\p{L}\p{N}.+/(-])(?:1[ .-])?(?:\(\d{3}\) ?|\d{3}[ .-])\d
 BRACKET_PHONE = r"(?<![\p{N}+])\(\d{2,5}\)[ .-]?\d{3,4}[ .-]?\d{3,4}(?!\p{L}|[.-]?\p{N})"
 TRUNK_PHONE = r"(?<![\p{L}\p{N}.+/(-])(?=\d(?:[ .-]?\d){8,11}(?![ .-]?\p{N}))0[1-9]\d{0,3}(?:[ .-]\d{2,8}){1,4}(?!\p{L}|[.-]?\p{N})"
 COUNTRY_CODE = r"^\+(?:1|7|2[07]|3[0-469]|4[013-9]|5[1-8]|6[0-6]|8[1246]|9[0-58]|\d{3}|\d{1,2})"
-SECRET = r"(?<![\p{L}\p{N}])[0-9A-Fa-f]{32,}(?![\p{L}\p{N}])"
+SECRET = r"(?<![\p{L}\p{N}])[0-9A-Fa-f]{32,}+(?![\p{L}\p{N}])"
 CARD = r"(?<![\p{L}\p{N}])(?:\d{4}[ -]\d{4}[ -]\d{4}[ -]\d{4}|\d{4}[ -]\d{6}[ -]\d{4,5}|\d{13,19})(?![\p{L}\p{N}])"
 NUMBERS = "|".join((ISO_DATE, DAY_DATE, OTHER_DATE, IPV4, PHONE, COUNTRY_PHONE, CARD, NATIONAL_PHONE, BRACKET_PHONE, TRUNK_PHONE))
 ANY = f"{EMAIL}|(?=[+(\\d])(?:{NUMBERS})|{SECRET}"  # most places are left at their first character
@@ -171,12 +177,12 @@ def _keyed(text: Column, key: str, tweak: str) -> Column:
     return F.sha2(F.concat(F.lit(f"{key}|{tweak}|"), text), 256)
 
 
-def pseudonym(m: Column, key: str = KEY, undo: bool = False) -> Column:
+def pseudonym(m: Column, key: str, undo: bool = False) -> Column:
     """The pseudonym of one match of ANY; the match itself where it isn't valid. undo gives numbers
     and dates back."""
     hashed = lambda c: m if undo else c
     email = F.concat(F.lit("user-"), F.substring(_keyed(F.lower(m), key, "email"), 1, 12), F.lit("@"), F.substring_index(m, "@", -1))
-    secret = F.substr(F.repeat(_keyed(F.lower(m), key, "secret"), 64), F.lit(1), F.length(m))
+    secret = F.substr(F.repeat(_keyed(F.lower(m), key, "secret"), F.ceil(F.length(m) / 64).cast("int")), F.lit(1), F.length(m))
     return (
         F.when(F.contains(m, F.lit("@")), hashed(email))
         .when(m.rlike(r"^\d{4}-\d{2}-\d{2}$"), _date(m, "yyyy-MM-dd", key, undo))
@@ -188,16 +194,24 @@ def pseudonym(m: Column, key: str = KEY, undo: bool = False) -> Column:
     )
 
 
-def pseudonymised_text(text: Column, key: str = KEY, undo: bool = False) -> Column:
+ESCAPE, ESCAPED, EDGE = "\x01", "\x01\x02", "\x01\x03"  # no match holds a control character
+
+
+def pseudonymised_text(text: Column, key: str, undo: bool = False) -> Column:
     """struct(text, n): the text with pseudonyms, and how many values changed."""
-    found = F.regexp_extract_all(text, F.lit(ANY), 0)
-    gaps = F.split(text, ANY, -1)
-    changed = F.transform(found, lambda m: pseudonym(m, key, undo))
-    rebuilt = _held(changed, lambda c: F.array_join(F.transform(gaps, lambda g, i: F.concat(g, F.coalesce(F.get(c, i), F.lit("")))), ""))
-    count = _held(F.struct(found.alias("a"), changed.alias("b")), lambda x: F.size(F.filter(F.arrays_zip(x["a"], x["b"]), lambda p: p["a"] != p["b"])))
-    return F.when(text.rlike(ANY), F.struct(rebuilt.alias("text"), count.cast("long").alias("n"))).otherwise(F.struct(text.alias("text"), F.lit(0).cast("long").alias("n")))
+    plain = F.when(F.contains(text, F.lit(ESCAPE)), F.replace(text, F.lit(ESCAPE), F.lit(ESCAPED))).otherwise(text)
+    parts = F.split(F.regexp_replace(plain, ANY, f"{EDGE}$0{EDGE}"), EDGE, -1)  # every second one is a match
+    changed = lambda p: F.transform(p, lambda x, i: F.when(i % 2 == 1, pseudonym(x, key, undo)).otherwise(x))
+    both = lambda p: _held(F.struct(p.alias("old"), changed(p).alias("new")), done)
+
+    def done(x: Column) -> Column:
+        whole = F.array_join(x["new"], "")
+        n = F.size(F.filter(F.arrays_zip(x["old"], x["new"]), lambda p: p["old"] != p["new"]))
+        return F.struct(F.replace(whole, F.lit(ESCAPED), F.lit(ESCAPE)).alias("text"), n.cast("long").alias("n"))
+
+    return _held(parts, lambda p: F.when(F.size(p) > 1, both(p)).otherwise(F.struct(text.alias("text"), F.lit(0).cast("long").alias("n"))))
 
 
-def pseudonymise(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", key: str = KEY, undo: bool = False) -> DataFrame:
+def pseudonymise(docs: DataFrame, key: str, id_col: str = "doc_id", text_col: str = "text", undo: bool = False) -> DataFrame:
     """One row per input row: doc_id, text, n_replaced."""
     return docs.select(F.col(id_col).alias("doc_id"), pseudonymised_text(F.col(text_col), key, undo).alias("p")).select("doc_id", F.col("p.text").alias("text"), F.col("p.n").alias("n_replaced"))

@@ -10,6 +10,9 @@ from corpuslab.llm import ball_tree, exact_dedup, lm_scoring, mixing, packing, p
 from corpuslab.storage import read_table
 
 
+DEMO_KEY = "demonstration"  # no secret: set corpuslab.pseudonym.key to one
+
+
 def op1_ball_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ball_tree.top_k(read_table(spark, sf_dir, "embeddings"), "vec_id % 50 = 0")
 
@@ -19,12 +22,12 @@ def op2_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
-    index = warc.archive_and_index(read_table(spark, sf_dir, "pages"))
-    return index.captures().select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+    pages = read_table(spark, sf_dir, "pages")
+    return warc.archive_and_index(pages).fetch(warc.keys_of(pages)).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
 def op4_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return pseudonyms.pseudonymise(read_table(spark, sf_dir, "documents"))
+    return pseudonyms.pseudonymise(read_table(spark, sf_dir, "documents"), spark.conf.get("corpuslab.pseudonym.key", DEMO_KEY))
 
 
 def op5_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:

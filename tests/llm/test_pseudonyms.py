@@ -7,9 +7,10 @@ import pytest
 from corpuslab.llm import pseudonyms as ps
 
 SF = "/root/testdata/sf0.001"
+KEY = "a key"
 
 
-def mask(value, tweak, turn, key=ps.KEY):
+def mask(value, tweak, turn, key=KEY):
     return int(hashlib.sha256(f"{key}|{tweak}|{turn}|{value}".encode()).hexdigest()[:13], 16)
 
 
@@ -38,7 +39,7 @@ def over(new, old):
 
 def brute(m):
     if "@" in m:
-        return f"user-{hashlib.sha256(f'{ps.KEY}|email|{m.lower()}'.encode()).hexdigest()[:12]}@{m.split('@')[-1]}"
+        return f"user-{hashlib.sha256(f'{KEY}|email|{m.lower()}'.encode()).hexdigest()[:12]}@{m.split('@')[-1]}"
     for form in ("%Y-%m-%d", "%d/%m/%Y"):
         if re.fullmatch(r"\d{4}-\d\d-\d\d" if form[1] == "Y" else r"\d\d/\d\d/\d{4}", m):
             try:
@@ -61,7 +62,7 @@ def brute(m):
             return m
         body = digits(d[:-1], "card")
         return over(body + str(-luhn(body + "0") % 10), m)
-    return (hashlib.sha256(f"{ps.KEY}|secret|{m.lower()}".encode()).hexdigest() * 64)[: len(m)]
+    return (hashlib.sha256(f"{KEY}|secret|{m.lower()}".encode()).hexdigest() * -(-len(m) // 64))[: len(m)]
 
 
 def python_pattern():
@@ -83,7 +84,7 @@ def expected(text):
 
 def test_whole_table_against_brute_force(spark):
     docs = spark.read.parquet(f"{SF}/documents.parquet")
-    got = {r.doc_id: (r.text, r.n_replaced) for r in ps.pseudonymise(docs).collect()}
+    got = {r.doc_id: (r.text, r.n_replaced) for r in ps.pseudonymise(docs, KEY).collect()}
     assert got == {r.doc_id: expected(r.text) for r in docs.collect()} and sum(n for _, n in got.values()) > 20
 
 
@@ -92,16 +93,16 @@ ODD = [None, "", "no data", "card 4539578763621486, 4539 5787 6362 1486 and 4539
 
 def test_formats_links_and_return(spark):
     docs = spark.createDataFrame([(i, t, 1, "t") for i, t in enumerate(ODD)] + [(None, ODD[3], 1, "t")], "doc_id long, text string, n int, p string")
-    rows = ps.pseudonymise(docs).collect()
+    rows = ps.pseudonymise(docs, KEY).collect()
     assert {(r.doc_id, r.text, r.n_replaced) for r in rows} == {(i, *expected(t)) for i, t in enumerate(ODD)} | {(None, *expected(ODD[3]))}
     by = {r.doc_id: r.text for r in rows}
     first, second, third, bad = re.findall(r"\d{4}[ -]?\d{4}[ -]?\d{4}[ -]?\d{4}", by[3])
     assert re.sub(r"\D", "", second) == re.sub(r"\D", "", third) == first and luhn(first) == 0 and bad == "4539578763621487"
-    back = ps.pseudonymise(ps.pseudonymise(docs.where("doc_id < 7")), undo=True)
+    back = ps.pseudonymise(ps.pseudonymise(docs.where("doc_id < 7"), KEY), KEY, undo=True)
     assert {r.doc_id: r.text for r in back.collect()} == {i: ODD[i] for i in range(7)}
-    other = ps.pseudonymise(docs.where("doc_id = 4"), key="another").first().text
+    other = ps.pseudonymise(docs.where("doc_id = 4"), "another").first().text
     assert other != by[4] and re.fullmatch(r"\+1 \(\d{3}\) \d{3}-\d{4}!", other)
-    assert ps.pseudonymise(docs.limit(0)).count() == 0
+    assert ps.pseudonymise(docs.limit(0), KEY).count() == 0
 
 
 @pytest.mark.parametrize("width", [2, 3])
@@ -123,11 +124,24 @@ LEFT = ["02/30/2021", "02/29/2021", "25.25.2021", "3782-822463-10004", "1.2.3",
 def test_forms_that_the_tables_do_not_hold(spark):
     texts = [f"see {m}, then {m}." for m, _ in OTHER_FORMS] + LEFT
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
-    done = ps.pseudonymise(docs)
+    done = ps.pseudonymise(docs, KEY)
     by = {r.doc_id: r for r in done.collect()}
     for i, (m, form) in enumerate(OTHER_FORMS):
         first, second = re.fullmatch(r"see (.*), then (.*)\.", by[i].text).groups()
         assert first == second != m and re.fullmatch(form, first) and by[i].n_replaced == 2, (m, by[i])
     assert [by[i].text for i in range(len(OTHER_FORMS), len(texts))] == LEFT
     assert [luhn(re.sub(r"\D", "", by[i].text.split(",")[0])) for i, (m, _) in enumerate(OTHER_FORMS) if m.startswith("3782")] == [0, 0]
-    assert [r.text for r in ps.pseudonymise(done, undo=True).orderBy("doc_id").collect()] == texts
+    assert [r.text for r in ps.pseudonymise(done, KEY, undo=True).orderBy("doc_id").collect()] == texts
+
+
+def test_long_words_and_chains(spark):
+    """Neither recursion nor a search that starts over at each character; control characters stay."""
+    n = 1_000_000
+    texts = ["x" * n, "a." * n, "a@" + "b." * 100_000 + "com", "1," * 100_000 + "1", "f" * n + "g", "f" * n, "9" * n, "1-" * 100_000, "+1" * 100_000, "a@" * 100_000, "(1" * 100_000]
+    marks = "\x01\x02 a.b@c.org \x01\x03\x01 2001-05-06 \x01"
+    docs = spark.createDataFrame(list(enumerate([*texts, marks, "x" * n + "@c.org"])), "doc_id long, text string").repartition(8)
+    got = {r.doc_id: r for r in ps.pseudonymise(docs, KEY).collect()}
+    for i, t in enumerate(texts):
+        assert got[i].n_replaced == (i in (5, 6)) and (i in (5, 6) or got[i].text == t)
+    assert len(got[5].text) == n and (got[len(texts)].text, got[len(texts)].n_replaced) == expected(marks) and got[len(texts)].n_replaced == 2
+    assert got[len(texts) + 1].n_replaced == 1
