@@ -1,6 +1,7 @@
 import math
 
 import numpy as np
+import pytest
 
 from corpuslab.llm import ball_tree
 
@@ -52,3 +53,15 @@ def test_bounds_prune():
     scored = tree.search(vectors[5], vectors[5].astype(np.int64), 5, best, 5, None)
     truth = sorted(((int(s), -i) for i, s in enumerate((vectors @ vectors[5]).astype(np.int64)) if i != 5), reverse=True)[:5]
     assert sorted(best, reverse=True) == truth and scored < 2500
+
+
+def test_large_components_take_part(spark):
+    rows = [(0, [1.0, 2.0]), (1, [3000.0, 1.0]), (2, [1.0, 1.0]), (50, [-3e9, 1.0]), (3, [-4e3, 7.5]), (4, [2e3, -1e3])]
+    table = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    assert got(ball_tree.top_k(table, "vec_id % 50 = 0")) == brute(rows, 5)
+    with pytest.raises(Exception):  # noqa: B017
+        ball_tree.top_k(spark.createDataFrame([(0, [1e300]), (1, [1.0])], "vec_id long, embedding array<double>"), "vec_id = 0").collect()
+    rng = np.random.default_rng(6)
+    rows = [(i, [float(x) for x in rng.normal(0, 10 ** rng.integers(0, 7), 3)]) for i in range(400)]
+    table = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    assert got(ball_tree.top_k(table, "vec_id % 50 = 0")) == brute(rows, 5)
