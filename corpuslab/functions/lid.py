@@ -124,9 +124,9 @@ def line_grams(docs: DataFrame, sizes=(1, 2, 3)) -> DataFrame:
 
 
 def fit_profile(docs: DataFrame, k: int = 4000, smoothing: float = 0.5, sizes=(1, 2, 3)) -> DataFrame:
-    """(gram, lang, weight): the k commonest n-grams of all languages, integer log-weights in thousandths.
-    Even ids teach; k x languages rows at most."""
-    grams = line_grams(docs.where("doc_id % 2 = 0"), sizes).where("NOT short").select("lang", F.explode("grams").alias("gram"))
+    """(gram, lang, weight): the k commonest n-grams of all languages, integer log-weights in thousandths,
+    of all of docs; k x languages rows at most."""
+    grams = line_grams(docs, sizes).where("NOT short").select("lang", F.explode("grams").alias("gram"))
     counts = grams.groupBy("gram", "lang").agg(F.count(F.lit(1)).alias("n"))
     top = counts.groupBy("gram").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "gram").limit(k).select("gram")
     full = F.broadcast(top).crossJoin(F.broadcast(docs.sparkSession.createDataFrame([(x,) for x in LANGUAGES], "lang string")))

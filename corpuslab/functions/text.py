@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import unicodedata
+from collections.abc import Callable, Iterator
 from html.parser import HTMLParser
 
 import pandas as pd
@@ -27,13 +28,17 @@ def tidy(text: Column) -> Column:
     return F.regexp_replace(F.regexp_replace(F.regexp_replace(text, r"\r\n?", "\n"), " ", " "), INVISIBLE, "")
 
 
+#: Characters that may change under NFC: marks, and blocks that hold letters with another composed form.
+MAY_COMPOSE = r"[\p{M}\u0374\u037E\u0387\u1100-\u11FF\u1F00-\u1FFF\u2000\u2001\u2126\u212A\u212B\u2329\u232A\u2ADC\u0900-\u0FFF\uA960-\uA97F\uD7B0-\uD7FF\uF900-\uFAFF\uFB1D-\uFB4F\x{11000}-\x{11FFF}\x{16100}-\x{16FFF}\x{1D100}-\x{1D1FF}\x{2F800}-\x{2FA1F}]"
+
+
 def normalise(df: DataFrame, text_col: str = "text", form: str = "NFC") -> DataFrame:
-    """tidy() and NFC. ASCII rows, found by their byte length, never leave the JVM: a guard
+    """tidy() and NFC. Rows without characters that NFC may change never leave the JVM: a guard
     inside one expression would not keep a Python function from running on them."""
     df = df.withColumn(text_col, tidy(F.col(text_col)))
     if form != "NFC":
         return df
-    plain = F.coalesce(F.length(text_col) == F.octet_length(text_col), F.lit(True))
+    plain = F.coalesce((F.length(text_col) == F.octet_length(text_col)) | ~F.col(text_col).rlike(MAY_COMPOSE), F.lit(True))
     return df.where(plain).unionByName(df.where(~plain).withColumn(text_col, _nfc(F.col(text_col))))
 
 
@@ -87,8 +92,32 @@ def parsed_text(html: pd.Series) -> pd.Series:
     return html.map(read)
 
 
+def block_text(html: Column) -> Column:
+    """The extractor that keeps what stands in paragraphs, list items, cells and headings only."""
+    blocks = F.regexp_extract_all(html, F.lit(r"(?is)<(?:p|li|td|th|h[1-6])\b[^>]*+>(.*?)</(?:p|li|td|th|h[1-6])>"), 1)
+    return F.when(html.isNotNull(), F.array_join(F.transform(blocks, strip_tags), "\n"))
+
+
+def from_text_layer(files: DataFrame, extract: Callable[[bytes], str | None], path_col: str = "path", content_col: str = "content") -> DataFrame:
+    """(path, text, error): text layers of binary files (``spark.read.format("binaryFile")``) by an extractor of
+    the caller's, a file at a time; a file that it can't read gives its error instead."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        def one(data: bytes) -> tuple[str | None, str | None]:
+            try:
+                return extract(bytes(data)), None
+            except Exception as e:  # what any extractor may raise is part of the result
+                return None, f"{type(e).__name__}: {e}"
+
+        for batch in batches:
+            found = [one(data) for data in batch["content"]]
+            yield pd.DataFrame({"path": batch["path"], "text": [t for t, _ in found], "error": [e for _, e in found]})
+
+    return files.select(F.col(path_col).alias("path"), F.col(content_col).alias("content")).mapInPandas(run, "path string, text string, error string")
+
+
 #: Extractors to compare; each takes a column of HTML.
-EXTRACTORS = {"regex": html_to_text, "naive": strip_tags, "parser": parsed_text}
+EXTRACTORS = {"regex": html_to_text, "naive": strip_tags, "blocks": block_text, "parser": parsed_text}
 
 
 def compare_extractors(pages: DataFrame, html_col: str = "html", reference: str = "regex") -> DataFrame:

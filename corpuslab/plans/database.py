@@ -6,13 +6,13 @@ from pyspark.sql import functions as F
 
 from corpuslab.functions import lid, text
 from corpuslab.operators import compose, ingest, select
-from corpuslab.plans.oracle_parts import by_language_sql, mix_sql
+from corpuslab.plans.oracle_parts import NORMAL, by_language_sql, lines_sql, mix_sql
 from corpuslab.storage import read_table, stage
 
 
 def _mix(spark, sf, **options):
-    """Staged: everything behind it reads this small table, never the text again."""
-    return stage(lid.doc_mix(read_table(spark, sf, "documents"), **options), "docmix")
+    """Normalised first. Staged: everything behind it reads this small table, never the text again."""
+    return stage(lid.doc_mix(text.normalise(read_table(spark, sf, "documents")), **options), "docmix")
 
 
 def w01_census(spark, sf):
@@ -33,8 +33,12 @@ def w01d_one_word_lines(spark, sf):
     return docs.select("doc_id", text.one_word_lines(F.col("text")).alias("as_is"), text.one_word_lines(F.replace("text", F.lit(" "), F.lit("\n"))).alias("split_up"))
 
 
+def w01e_normalised(spark, sf):
+    return text.normalise(read_table(spark, sf, "documents").select("doc_id", "text"))
+
+
 def w02_line_labels(spark, sf):
-    return lid.line_table(read_table(spark, sf, "documents"))
+    return lid.line_table(text.normalise(read_table(spark, sf, "documents")))
 
 
 def w03_doc_dictionary(spark, sf):
@@ -42,6 +46,11 @@ def w03_doc_dictionary(spark, sf):
     return mix.select("doc_id", "class", F.explode("kept").alias("label", "bytes"), "shares").select("doc_id", "class", "label", "bytes", F.col("shares")[F.col("label")].cast("double").alias("share"))
 
 
+def w03b_renormalised(spark, sf):
+    """Shares of what is kept instead of all bytes."""
+    return _mix(spark, sf, renorm=True).select("doc_id", F.explode("shares").alias("label", "share")).select("doc_id", "label", F.col("share").cast("double").alias("share"))
+
+
 def w04_language_table(spark, sf):
     return compose.language_table(_mix(spark, sf))
 
@@ -107,13 +116,13 @@ def w12c_borderline(spark, sf):
 
 def w42_lid_hashed(spark, sf):
     docs = read_table(spark, sf, "documents")
-    labels = lid.label_hashed(docs.where("doc_id % 2 = 1"), lid.fit_profile(docs))
+    labels = lid.label_hashed(docs, lid.fit_profile(docs))
     return labels.groupBy("lang", "label").agg(F.count(F.lit(1)).alias("lines"), F.sum("bytes").alias("bytes"))
 
 
 def w42b_lid_profile_join(spark, sf):
     docs = read_table(spark, sf, "documents")
-    labels = lid.label_by_join(docs.where("doc_id % 2 = 1"), lid.fit_profile(docs))
+    labels = lid.label_by_join(docs, lid.fit_profile(docs))
     return labels.groupBy("label").agg(F.count(F.lit(1)).alias("lines"), F.sum("bytes").alias("bytes"))
 
 
@@ -125,10 +134,13 @@ def w43b_whole_document(spark, sf):
     return lid.whole_document_label(read_table(spark, sf, "documents")).groupBy("lang", "label").agg(F.count(F.lit(1)).alias("docs"))
 
 
+ABLATIONS = {"cleaning off": {"mode": "off"}, "deleting": {"mode": "delete"}, "no short rule": {"max_short": -1}, "no unknown rule": {"min_p": (0, 1)}, "floor": {"policy": "floor"}, "to a fixpoint": {"rounds": "fixpoint"}, "newlines": {"brk": "newline"}}
+
+
 def w43c_ablations(spark, sf):
     """Classes with cleaning, the short rule, the unknown rule or the adaptive floor changed."""
-    docs, out = read_table(spark, sf, "documents"), None
-    for name, rules in {"cleaning off": {"mode": "off"}, "deleting": {"mode": "delete"}, "no short rule": {"max_short": -1}, "no unknown rule": {"min_p": (0, 1)}, "floor": {"policy": "floor"}, "to a fixpoint": {"rounds": "fixpoint"}, "newlines": {"brk": "newline"}}.items():
+    docs, out = text.normalise(read_table(spark, sf, "documents")), None
+    for name, rules in ABLATIONS.items():
         part = lid.doc_mix(docs, **rules).groupBy("class_kind").agg(F.count(F.lit(1)).alias("docs")).withColumn("variant", F.lit(name))
         out = part if out is None else out.unionByName(part)
     return out
@@ -146,6 +158,28 @@ _LOSS = """SELECT lang, '{0}' AS base, count(*) AS base_files, count(*) FILTER (
     round(100 - 100 * (count(*) FILTER (ok))::DOUBLE / count(*), 4) AS files_lost, round(100 - 100 * coalesce(sum(total_bytes) FILTER (ok), 0)::DOUBLE / sum(total_bytes), 4) AS bytes_lost
     FROM (SELECT *, 100 * part >= 80 * total_bytes AS ok FROM by_language WHERE {1}) GROUP BY lang"""
 
+
+
+def _profile_sql(k: int = 4000, sizes: tuple[int, ...] = (1, 2, 3)) -> str:
+    grams = " UNION ALL ".join(f"SELECT doc_id, lang, line_no, unnest(list_transform(range(1, length(w) - {n} + 2), lambda i: substr(w, i, {n}))) AS gram FROM words WHERE length(w) >= {n}" for n in sizes)
+    langs = ", ".join(f"('{x}')" for x in lid.LANGUAGES)
+    sums = ", ".join(f"sum(weight) FILTER (lang = '{x}') AS s_{x}" for x in lid.LANGUAGES)
+    top = f"greatest({', '.join(f's_{x}' for x in lid.LANGUAGES)})"
+    best = " ".join(f"WHEN s_{x} = {top} THEN '{x}'" for x in lid.LANGUAGES)
+    return rf"""WITH {lines_sql(text="text")},
+        lines AS (SELECT c.doc_id, d.lang, c.line_no, c.bytes, lower(c.clean) AS clean, length(c.clean) <= 10 AS short FROM clean_lines c JOIN (SELECT doc_id, lang FROM documents) d USING (doc_id)),
+        words AS (SELECT doc_id, lang, line_no, '_' || unnest(string_split(clean, ' ')) || '_' AS w FROM lines WHERE NOT short),
+        grams AS ({grams}),
+        counts AS (SELECT gram, lang, count(*) AS n FROM grams GROUP BY ALL),
+        top AS (SELECT gram FROM counts GROUP BY gram ORDER BY sum(n) DESC, gram LIMIT {k}),
+        counted AS (SELECT gram, x.lang, coalesce(n, 0) AS n FROM top CROSS JOIN (VALUES {langs}) x(lang) LEFT JOIN counts USING (gram, lang)),
+        totals AS (SELECT lang, sum(n) + 0.5::DOUBLE * {k} AS total FROM counted GROUP BY lang),
+        profile AS (SELECT gram, lang, round(1000 * ln((n + 0.5::DOUBLE) / total))::BIGINT AS weight FROM counted JOIN totals USING (lang)),
+        scored AS (SELECT doc_id, line_no, {sums} FROM (SELECT doc_id, line_no, gram FROM grams) JOIN profile USING (gram) GROUP BY ALL),
+        labelled AS (SELECT CASE WHEN short THEN 'short' WHEN s_{lid.LANGUAGES[0]} IS NULL THEN 'unknown' {best} END AS label, bytes FROM lines LEFT JOIN scored USING (doc_id, line_no))
+        SELECT label, count(*) AS lines, sum(bytes)::BIGINT AS bytes FROM labelled GROUP BY label"""
+
+
 ORACLE_SQL = {
     "w01_census": rf"""
         WITH f AS (SELECT 'html' AS kind, {HTML_TEXT} AS text FROM pages UNION ALL SELECT 'pdf', text FROM documents)
@@ -155,6 +189,8 @@ ORACLE_SQL = {
         WITH l AS (SELECT doc_id, list_filter(list_transform(regexp_split_to_array(text, '[\x00-\x1F\x7F]'), lambda x: trim(x)), lambda x: x <> '') AS a,
             list_filter(list_transform(regexp_split_to_array(replace(text, ' ', chr(10)), '[\x00-\x1F\x7F]'), lambda x: trim(x)), lambda x: x <> '') AS b FROM documents)
         SELECT doc_id, len(a) >= 4 AND 2 * len(list_filter(a, lambda x: NOT contains(x, ' '))) >= len(a) AS as_is, len(b) >= 4 AND 2 * len(list_filter(b, lambda x: NOT contains(x, ' '))) >= len(b) AS split_up FROM l""",
+    "w01e_normalised": f"SELECT doc_id, {NORMAL} AS text FROM documents",
+    "w03b_renormalised": f"WITH {mix_sql()} SELECT doc_id, label, round(bytes::DOUBLE / sum(bytes) OVER (PARTITION BY doc_id), 2) AS share FROM kept_labels",
     "w02_line_labels": f"WITH {mix_sql()} SELECT doc_id, line_no, label, hits_top, hits_all, bytes FROM line_labels",
     "w03_doc_dictionary": f"WITH {mix_sql()} SELECT doc_id, class, label, bytes, round(bytes::DOUBLE / total, 2) AS share FROM kept_labels JOIN classes USING (doc_id)",
     "w04_language_table": f"""
@@ -188,5 +224,9 @@ ORACLE_SQL = {
         WITH {mix_sql()} {by_language_sql()}
         SELECT doc_id, lang, part, total_bytes, round((100 * part - 80 * total_bytes)::DOUBLE / total_bytes, 6) AS over FROM by_language
         WHERE 100 * part - 80 * total_bytes BETWEEN 0 AND 5 * total_bytes ORDER BY over, doc_id LIMIT 20""",
+    "w42b_lid_profile_join": _profile_sql(),
+    "w43b_whole_document": rf"""WITH flat_docs AS (SELECT doc_id, lang, regexp_replace(text, '[\x00-\x1F\x7F]', ' ', 'g') AS text FROM documents), {lines_sql("flat_docs", text="text")}
+        SELECT lang, label, count(*) AS docs FROM line_labels JOIN (SELECT doc_id, lang FROM documents) USING (doc_id) GROUP BY lang, label""",
+    "w43c_ablations": " UNION ALL ".join(f"(WITH {mix_sql(**(rules if rules.get('rounds') != 'fixpoint' else {'rounds': 5}))} SELECT class_kind, count(*) AS docs, '{name}' AS variant FROM mix GROUP BY class_kind)" for name, rules in ABLATIONS.items()),
     "w43_lid_confusion": f"WITH {mix_sql()} SELECT lang, class, count(*) AS docs FROM mix JOIN (SELECT doc_id, lang FROM documents) USING (doc_id) GROUP BY lang, class",
 }

@@ -112,3 +112,18 @@ def test_printed_tables(spark):
     out = {r.lang: r for r in corpus.sizes(spark.createDataFrame(files, "lang string, kind string, tokens long, word_tokens long")).collect()}
     assert out["Total"].tokens == 2360 * 10000 and out["Total"].word_tokens == 1922 * 10000
     assert abs(out["Total"].pdf_share - 76.77) < 0.01 and abs(out["Total"].weighted_pdf_share - 77.83) < 0.01
+
+
+def test_text_layers_of_binary_files(spark, tmp_path):
+    (tmp_path / "a.bin").write_bytes(b"plain words")
+    (tmp_path / "b.bin").write_bytes(b"\xff\xfe")
+    files = spark.read.format("binaryFile").load(str(tmp_path))
+    rows = {r.path.rsplit("/", 1)[1]: (r.text, r.error and r.error.split(":")[0]) for r in text.from_text_layer(files, lambda data: data.decode()).collect()}
+    assert rows == {"a.bin": ("plain words", None), "b.bin": (None, "UnicodeDecodeError")}
+
+
+def test_rows_that_nfc_may_change_are_found(spark):
+
+    odd = [chr(c) for c in range(0x110000) if not 0xD800 <= c < 0xE000 and unicodedata.normalize("NFC", chr(c)) != chr(c)]
+    rows = spark.createDataFrame([(i, f"a{c}b") for i, c in enumerate([*odd, "e\u0301", "\u1100\u1161", "é", "plain"])], "doc_id long, text string")
+    assert rows.where(~rows.text.rlike(text.MAY_COMPOSE)).orderBy("doc_id").select("text").collect() == [("aéb",), ("aplainb",)]
