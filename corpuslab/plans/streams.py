@@ -28,7 +28,7 @@ def s04_dedup_watermark(spark, sf):
 
 
 def s05_late_rows(spark, sf):
-    return refresh.drained(refresh.late_rows(refresh.feed(spark, sf)))
+    return refresh.drained(refresh.late_rows(refresh.shuffled_arrival(refresh.feed(spark, sf))))
 
 
 def s06_latest_revision_state(spark, sf):
@@ -87,10 +87,10 @@ ORACLE_SQL = {
         s AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g), c AS (SELECT user_id, min(ts) AS start, max(ts) AS stop, count(*) AS n FROM s GROUP BY user_id, k)
         SELECT user_id, {_START}, n FROM c WHERE stop + INTERVAL 6 HOUR <= {_CLOSED}""",
     "s04_dedup_watermark": "SELECT DISTINCT user_id, event_type FROM events",
-    "s05_late_rows": "WITH m AS (SELECT user_id, event_id, epoch(ts)::BIGINT AS s, max(floor(epoch(ts))::BIGINT) OVER (PARTITION BY user_id ORDER BY event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS newest, floor(epoch(ts))::BIGINT AS f FROM events) SELECT user_id, event_id FROM m WHERE newest - f > 86400",
-    "s06_latest_revision_state": "WITH r AS (SELECT event_id % 200 AS doc_id, event_id, event_type AS kind, row_number() OVER (PARTITION BY event_id % 200 ORDER BY ts DESC, event_id DESC) AS k FROM events WHERE event_type IN ('signup', 'purchase', 'error')) SELECT doc_id, event_id, kind FROM r WHERE k = 1",
-    "s07_stream_static_enrich": "SELECT event_id, doc_id, lang, event_type FROM (SELECT event_id, event_id % 200 AS doc_id, event_type FROM events) JOIN (SELECT doc_id, lang FROM documents) USING (doc_id)",
+    "s05_late_rows": "WITH m AS (SELECT user_id, event_id, epoch(ts)::BIGINT AS s, max(floor(epoch(ts))::BIGINT) OVER (PARTITION BY user_id ORDER BY event_id * 7919 % 1000003, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS newest, floor(epoch(ts))::BIGINT AS f FROM events) SELECT user_id, event_id FROM m WHERE newest - f > 86400",
+    "s06_latest_revision_state": "WITH r AS (SELECT event_id % (SELECT count(*) FROM documents) AS doc_id, event_id, event_type AS kind, row_number() OVER (PARTITION BY event_id % (SELECT count(*) FROM documents) ORDER BY ts DESC, event_id DESC) AS k FROM events WHERE event_type IN ('signup', 'purchase', 'error')) SELECT doc_id, event_id, kind FROM r WHERE k = 1",
+    "s07_stream_static_enrich": "SELECT event_id, doc_id, lang, event_type FROM (SELECT event_id, event_id % (SELECT count(*) FROM documents) AS doc_id, event_type FROM events) JOIN (SELECT doc_id, lang FROM documents) USING (doc_id)",
     "s08_interval_join": "SELECT a.user_id, a.event_id AS new_id, b.event_id AS rev_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'signup' AND b.event_type = 'purchase' AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 48 HOUR",
     "s09_incremental_table1": DATABASE_SQL["w04_language_table"],
-    "w39_refresh": DATABASE_SQL["w04_language_table"].split("c AS (SELECT class")[0].rstrip().rstrip(",") + " SELECT class AS label, count(*) AS files, sum(total_bytes)::BIGINT AS bytes FROM mix WHERE doc_id IN (SELECT event_id % 200 FROM events WHERE event_type IN ('signup', 'purchase')) GROUP BY class",
+    "w39_refresh": DATABASE_SQL["w04_language_table"].split("c AS (SELECT class")[0].rstrip().rstrip(",") + " SELECT class AS label, count(*) AS files, sum(total_bytes)::BIGINT AS bytes FROM mix WHERE doc_id IN (SELECT event_id % (SELECT count(*) FROM documents) FROM events WHERE event_type IN ('signup', 'purchase')) GROUP BY class",
 }

@@ -13,11 +13,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from corpuslab.storage import new_path
+from corpuslab.storage import new_path, stage
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
-REPORTS = 200  # ids that events are dealt to
+BUCKETS = 64  # of a published table that is kept up to date
 STAMP = "yyyy-MM-dd HH:mm:ss"
 
 
@@ -27,9 +27,16 @@ def file_stream(spark: SparkSession, sf_dir: str, table: str, schema: str) -> Da
 
 
 def feed(spark: SparkSession, sf_dir: str, delay: str = "1 hour") -> DataFrame:
-    """Events with a real timestamp, a watermark and the report they are about."""
+    """Events with a real timestamp, a watermark and the report they are about: they are dealt over the
+    ids of all documents, which count from 0."""
+    reports = max(1, spark.read.parquet(f"{sf_dir}/documents.parquet").count())  # out of the files' footers
     rows = file_stream(spark, sf_dir, "events", EVENTS).withColumn("ts", F.col("ts").cast("timestamp"))
-    return rows.withColumn("doc_id", F.col("event_id") % REPORTS).withWatermark("ts", delay)
+    return rows.withColumn("doc_id", F.col("event_id") % reports).withWatermark("ts", delay)
+
+
+def shuffled_arrival(rows: DataFrame) -> DataFrame:
+    """Adds arrival, an order in which events come that isn't that of their times."""
+    return rows.withColumn("arrival", F.col("event_id") * 7919 % 1_000_003)
 
 
 def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
@@ -76,12 +83,12 @@ def first_of_kind(rows: DataFrame) -> DataFrame:
 
 
 def late_rows(rows: DataFrame, delay_s: int = 86400) -> DataFrame:
-    """Rows that come, in the order of event ids, more than delay_s behind the newest before them of
+    """Rows that come, in the order of arrival, more than delay_s behind the newest before them of
     their user: the side table of refreshing. Keyed state holds that newest time."""
 
     def check(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         newest = state.get[0] if state.exists else -1
-        part = pd.concat(list(frames)).sort_values("event_id")
+        part = pd.concat(list(frames)).sort_values(["arrival", "event_id"])
         late = []
         for event, ts in zip(part["event_id"], part["s"]):
             if newest - ts > delay_s:
@@ -90,7 +97,7 @@ def late_rows(rows: DataFrame, delay_s: int = 86400) -> DataFrame:
         state.update((newest,))
         yield pd.DataFrame({"user_id": [key[0]] * len(late), "event_id": late})
 
-    seconds = rows.select("user_id", "event_id", F.unix_timestamp("ts").alias("s"))
+    seconds = rows.select("user_id", "event_id", "arrival", F.unix_timestamp("ts").alias("s"))
     return seconds.groupBy("user_id").applyInPandasWithState(check, "user_id long, event_id long", "newest long", "append", GroupStateTimeout.NoTimeout)
 
 
@@ -127,23 +134,32 @@ def as_of(facts: DataFrame, revisions: DataFrame, key: str = "doc_id") -> DataFr
 
 class Counts:
     """A published table of counts (by, files, bytes) that batches of changed documents update: what
-    a document gave before is taken away, what it gives now is added. Everything is kept as
-    Parquet versions; a batch that is run again overwrites its own version."""
+    a document gave before is taken away, what it gives now is added. What documents give is kept as
+    Parquet in BUCKETS of their ids; a batch writes new versions of the buckets that it touches and no
+    others. A batch that is run again writes the same once more."""
 
     def __init__(self, spark: SparkSession, measure: Callable[[DataFrame], DataFrame]):
         self.spark, self.measure, self.root = spark, measure, new_path(spark, "counts")
-        self.version = -1
+        self.versions: dict[int, int] = {}
+        self.schema = None
 
-    def state(self) -> DataFrame | None:
-        return self.spark.read.parquet(f"{self.root}/{self.version}") if self.version >= 0 else None
+    def state(self, buckets: set[int] | None = None) -> DataFrame | None:
+        paths = [f"{self.root}/{v}/bucket={b}" for b, v in sorted(self.versions.items()) if buckets is None or b in buckets]
+        return self.spark.read.schema(self.schema).parquet(*paths) if paths else None
 
     def apply(self, changed: DataFrame, batch: int) -> None:
         """changed: documents of a batch, each id once."""
-        now = self.measure(changed)
-        old = self.state()
-        merged = now if old is None else old.join(now, "doc_id", "left_anti").unionByName(now)
-        merged.write.mode("overwrite").parquet(f"{self.root}/{batch}")
-        self.version = batch
+        now = stage(self.measure(changed), "changes")
+        self.schema = now.schema
+        own = F.pmod(F.xxhash64("doc_id"), F.lit(BUCKETS)).cast("int")
+        touched = {r.b for r in now.select(own.alias("b")).distinct().collect()}
+        if not touched:
+            return
+        old = self.state(touched)
+        # staged, so that a batch that is run again may write where it reads
+        merged = now if old is None else stage(old.join(now, "doc_id", "left_anti").unionByName(now), "merged")
+        merged.withColumn("bucket", own).repartition("bucket").write.mode("overwrite").partitionBy("bucket").parquet(f"{self.root}/{batch}")
+        self.versions |= dict.fromkeys(touched, batch)
 
     def table(self) -> DataFrame:
         return self.state().groupBy("label").agg(F.count(F.lit(1)).alias("files"), F.sum("bytes").alias("bytes"))

@@ -11,8 +11,11 @@ def test_revisions_replace_what_they_revise(spark):
     counts = refresh.Counts(spark, lambda d: d.select("doc_id", F.col("lang").alias("label"), F.octet_length("text").cast("long").alias("bytes")))
     batch = lambda *rows: spark.createDataFrame(rows, "doc_id long, lang string, text string")
     counts.apply(batch((1, "en", "aaaa"), (2, "en", "bb")), 0)
+    first = dict(counts.versions)
     counts.apply(batch((1, "fr", "ccc")), 1)
     counts.apply(batch((1, "fr", "ccc")), 1)
+    assert sorted(counts.versions.values()) == [0, 1] and first.keys() == counts.versions.keys()  # the other bucket stays
+    counts.apply(spark.createDataFrame([], "doc_id long, lang string, text string"), 2)
     assert {r.label: (r.files, r.bytes) for r in counts.table().collect()} == {"en": (1, 2), "fr": (1, 3)}
 
 
