@@ -69,13 +69,13 @@ def robust_trend(yearly: DataFrame) -> DataFrame:
     def slopes(rows: pd.DataFrame) -> pd.DataFrame:
         points = sorted(zip(rows["year"], rows["fpm"]))
         pairs = [(b[1] - a[1]) / (b[0] - a[0]) for a, b in itertools.combinations(points, 2) if b[0] != a[0]]
-        return pd.DataFrame({"concept": [rows["concept"].iloc[0]], "slope": [float(pd.Series(pairs).median()) if pairs else None]})
+        return pd.DataFrame({"concept": [rows["concept"].iloc[0]], "slope": [round(float(pd.Series(pairs).median()), 6) if pairs else None]})
 
     return yearly.groupBy("concept").applyInPandas(slopes, "concept string, slope double")
 
 
 def by_type(rows: DataFrame, kind: str = "org_type", item: str = "candidate") -> DataFrame:
-    """(lang, role, item, kind, n), and totals over kinds and items: one pass over grouping sets."""
+    """(lang, role, item, kind, n)."""
     return rows.groupBy("lang", "role", item, kind).agg(F.count(F.lit(1)).alias("n"))
 
 

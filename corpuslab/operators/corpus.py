@@ -10,10 +10,11 @@ from corpuslab.operators.annotate import IS_WORD, words_of
 CHUNK_DOCS = 4096
 
 
-def build(tokens: DataFrame, path: str) -> DataFrame:
-    """Writes a token table by corpus, language and kind, documents in order."""
-    tokens.repartition("corpus", "lang", "kind", F.pmod(F.xxhash64("doc_id"), F.lit(64))).sortWithinPartitions("corpus", "lang", "kind", "doc_id", "pos").write.partitionBy("corpus", "lang", "kind").parquet(path)
-    return open_corpus(tokens.sparkSession, path)
+def build(rows: DataFrame, path: str, by: tuple[str, ...] = ("corpus", "lang")) -> DataFrame:
+    """Writes annotated sentences, a folder a corpus and language, documents in order within each file.
+    No shuffle: files follow the input's."""
+    rows.sortWithinPartitions(*by, "doc_id", "sent_id").write.partitionBy(*by).parquet(path)
+    return open_corpus(rows.sparkSession, path)
 
 
 def open_corpus(spark: SparkSession, path: str) -> DataFrame:
@@ -57,13 +58,15 @@ def merged_types(sketches: DataFrame) -> DataFrame:
     return sketches.groupBy("lang").agg(F.hll_sketch_estimate(F.hll_union_agg("sketch")).alias("types"))
 
 
-def lexicon(tokens: DataFrame, attr: str = "lemma") -> DataFrame:
-    """(lang, value, freq, docs)."""
-    per_doc = tokens.groupBy("lang", F.col(attr).alias("value"), "doc_id").agg(F.count(F.lit(1)).alias("n"))
-    return per_doc.groupBy("lang", "value").agg(F.sum("n").alias("freq"), F.count(F.lit(1)).alias("docs"))
+def lexicon(rows: DataFrame, attr: str = "lemma") -> DataFrame:
+    """(attr, lang, value, freq, docs) of annotated sentences."""
+    per_doc = rows.select("lang", "doc_id", F.explode(f"{attr}s").alias("value")).groupBy("lang", "value", "doc_id").agg(F.count(F.lit(1)).alias("n"))
+    return per_doc.groupBy(F.lit(attr).alias("attr"), "lang", "value").agg(F.sum("n").alias("freq"), F.count(F.lit(1)).alias("docs"))
 
 
-def index(tokens: DataFrame, attr: str = "lemma", chunk: int = CHUNK_DOCS) -> DataFrame:
-    """Postings (value, chunk, hits): a value's places within a range of document ids, so that the
-    row of a frequent word has a bound."""
-    return tokens.groupBy(F.col(attr).alias("value"), F.floor(F.col("doc_id") / chunk).alias("chunk")).agg(F.array_sort(F.collect_list(F.struct("doc_id", "pos"))).alias("hits"))
+def index(rows: DataFrame, attr: str = "lemma", chunk: int = CHUNK_DOCS) -> DataFrame:
+    """Postings (attr, value, chunk, hits) of annotated sentences: a value's places within a range of
+    document ids, so that the row of a frequent word has a bound."""
+    places = rows.select("doc_id", "sent_id", "first_pos", F.posexplode(f"{attr}s").alias("nth", "value"))
+    hit = F.struct("doc_id", "sent_id", (F.col("first_pos") + F.col("nth")).alias("pos"))
+    return places.groupBy(F.lit(attr).alias("attr"), "value", F.floor(F.col("doc_id") / chunk).alias("chunk")).agg(F.array_sort(F.collect_list(hit)).alias("hits"))

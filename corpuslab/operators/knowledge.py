@@ -2,6 +2,8 @@
 
 Patterns are rows: a pack names regular expressions over a sentence in which {T} stands for the
 variants of a concept and X for what it is related to. One scan evaluates all patterns of a pack.
+Words are matched possessively and lists have LIST_MEMBERS members at most, so that long chains don't
+make an expression recurse.
 """
 
 from __future__ import annotations
@@ -15,7 +17,8 @@ from pyspark.sql import functions as F
 from corpuslab.operators.annotate import LEXICON, sentences
 from corpuslab.storage import stage
 
-W = r"[\p{L}\p{M}]+(?:[-'’][\p{L}\p{M}]+)*"
+W = r"[\p{L}\p{M}]++(?:[-'’][\p{L}\p{M}]++)*+"
+LIST_MEMBERS = 50
 
 
 @dataclass(frozen=True)
@@ -32,7 +35,7 @@ def _np(words: int = 5) -> str:
     return rf"({W}(?: {W}){{0,{words - 1}}})"
 
 
-_LIST = rf"({W}(?: {W}){{0,4}}(?:, (?:and |or |y |o |u |e |et |ou )?{W}(?: {W}){{0,4}})*(?:,? (?:and|or|y|o|u|e|et|ou) {W}(?: {W}){{0,4}})?)"
+_LIST = rf"({W}(?: {W}){{0,4}}(?:, (?:and |or |y |o |u |e |et |ou )?{W}(?: {W}){{0,4}}){{0,{LIST_MEMBERS}}}(?:,? (?:and|or|y|o|u|e|et|ou) {W}(?: {W}){{0,4}})?)"
 #: Generic-specific patterns; the paper prints none, these are ours.
 KRC = (
     Pattern("en-such-as", "en", "hyponym", rf"(?i){{T}},? (?:such as|including|like|especially|particularly) {_LIST}"),
@@ -68,6 +71,25 @@ SURROGATE = (
     Pattern("s-fr-est", "fr", "hypernym", rf"({{T}}) est (?:un |une |la )({W})"),
     Pattern("s-fr-et", "fr", "hyponym", rf"({{T}}) et (?:la |le )({W})"),
 )
+#: Packs in the shapes of the above, of words that the given tables do hold, for one set of concepts.
+SURROGATE_KRC = (
+    Pattern("s-en-is-a", "en", "hypernym", rf"(?iu){{T}} (?:is|are) (?:an?|the) {_np(2)}"),
+    Pattern("s-en-and-the", "en", "hyponym", rf"(?iu){{T}},? and (?:the|an?) {_LIST}"),
+    Pattern("s-en-as-the", "en", "hyponym", rf"(?iu){{T}},? as (?:the|an?) {_LIST}"),
+    Pattern("s-en-of-this", "en", "hyponym", rf"(?iu){_LIST},? (?:of|in) (?:the|this) {{T}}"),
+    Pattern("s-es-es-un", "es", "hypernym", rf"(?iu){{T}} es (?:un|una|el|la) {_np(2)}"),
+    Pattern("s-es-y-la", "es", "hyponym", rf"(?iu){{T}},? y (?:el|la|los|las|un|una) {_LIST}"),
+    Pattern("s-es-en-la", "es", "hyponym", rf"(?iu){_LIST},? (?:de|en) (?:el|la|los|las) {{T}}"),
+    Pattern("s-fr-est-un", "fr", "hypernym", rf"(?iu){{T}} est (?:un|une|le|la) {_np(2)}"),
+    Pattern("s-fr-et-la", "fr", "hyponym", rf"(?iu){{T}},? et (?:le|la|les|un|une) {_LIST}"),
+)
+SURROGATE_DEFINITIONS = (
+    Pattern("s-en-is", "en", "verbal", r"(?iu)({T}) (?:is|are) (?:an?|the) (.+)"),
+    Pattern("s-es-es", "es", "verbal", r"(?iu)({T}) es (?:un|una|el|la) (.+)"),
+    Pattern("s-fr-est", "fr", "verbal", r"(?iu)({T}) est (?:un|une|le|la) (.+)"),
+    Pattern("s-apposition", "*", "para", r"(?iu)({T}), (?:an?|the|un|una|el|une|le|la) ([^,.;]+)[,.;]"),
+    Pattern("s-brackets", "*", "para", r"(?iu)({T}) \(([^)]+)\)"),
+)
 NEGATION = {"en": ("not", "no", "never"), "es": ("no", "ninguna", "ningún", "ninguno", "nunca"), "fr": ("ne", "pas", "aucune", "aucun")}
 ANY = W  # {T} for surrogate runs: any word
 
@@ -108,9 +130,9 @@ def _grouped(p: Pattern, regex: str):
 
 
 def split_list(text: Column) -> Column:
-    """The members of an enumeration, articles left out."""
+    """The members of an enumeration as they stand, articles left out."""
     parts = F.split(F.regexp_replace(text, r",? (?:and|or|y|o|u|e|et|ou) ", ", "), ", ?")
-    clean = F.transform(parts, lambda x: F.trim(F.regexp_replace(F.lower(x), r"^(?:the|an?|some|los|las|el|la|un|una|les|des|le|une) ", "")))
+    clean = F.transform(parts, lambda x: F.trim(F.regexp_replace(x, r"(?i)^(?:the|an?|some|los|las|el|la|un|una|les|des|le|une) ", "")))
     return F.array_distinct(F.filter(clean, lambda x: x != ""))
 
 
@@ -118,16 +140,33 @@ def singular(word: Column, lang: Column) -> Column:
     return F.when((lang == "en") & word.rlike("men$"), F.regexp_replace(word, "men$", "man")).when((lang == "en") & word.rlike("[^su]s$"), F.regexp_replace(word, "s$", "")).when((lang == "es") & word.rlike("[^aeiouáéíóú]es$"), F.regexp_replace(word, "es$", "")).when(lang.isin("es", "fr") & word.rlike("s$"), F.regexp_replace(word, "s$", "")).otherwise(word)
 
 
-def krc(docs: DataFrame, variants: list[str], pack: tuple[Pattern, ...] = KRC, keep: tuple[str, ...] = ()) -> DataFrame:
-    """(doc_id, lang, sent_id, pattern, role, candidate): a row a candidate. A sentence counts
-    once a concept, however many patterns it meets."""
+Variants = list[str] | dict[str, list[str]]
+
+
+def _variants(variants: Variants, lang: str) -> list[str]:
+    return variants.get(lang, []) if isinstance(variants, dict) else variants
+
+
+def krc(docs: DataFrame, variants: Variants, pack: tuple[Pattern, ...] = KRC, keep: tuple[str, ...] = ()) -> DataFrame:
+    """(doc_id, lang, sent_id, pattern, role, surface, candidate): a row a candidate; surface is how it
+    stands there. variants: of the concept, or those of each language. A sentence gives a candidate
+    once a role, however many patterns it meets: the first by name, and the first form."""
     out = None
     for lang in sorted({p.lang for p in pack}):
-        own = tuple(p for p in pack if p.lang == lang)
-        hits = matches(sentence_rows(docs.where(F.col("lang") == lang), keep), own, term(variants, 0, lang), variants)
+        if not (own := _variants(variants, lang)):
+            continue
+        patterns = tuple(p for p in pack if p.lang == lang)
+        hits = matches(sentence_rows(docs.where(F.col("lang") == lang), keep), patterns, term(own, 0, lang), own)
         out = hits if out is None else out.unionByName(hits)
-    named = out.withColumn("candidate", F.explode(split_list("a")))
-    return named.select("doc_id", "lang", "sent_id", *keep, "pattern", "role", singular(F.col("candidate"), F.col("lang")).alias("candidate")).dropDuplicates(["doc_id", "sent_id", "role", "candidate"])
+    named = out.withColumn("surface", F.explode(split_list("a")))
+    named = named.withColumn("candidate", singular(F.lower("surface"), F.col("lang")))
+    first = F.min(F.struct("pattern", "surface"))
+    return named.groupBy("doc_id", "lang", "sent_id", *keep, "role", "candidate").agg(first.alias("f")).select("doc_id", "lang", "sent_id", *keep, "f.pattern", "role", "f.surface", "candidate")
+
+
+def candidate_entities(rows: DataFrame, by: tuple[str, ...] = ("lang",)) -> DataFrame:
+    """Named entities among candidates: (…by, role, entity, n), those that stand with a capital."""
+    return rows.where(F.col("surface").rlike(r"^\p{Lu}")).groupBy(*by, "role", F.col("surface").alias("entity")).agg(F.count(F.lit(1)).alias("n"))
 
 
 def surrogate_krc(docs: DataFrame, keep: tuple[str, ...] = ()) -> DataFrame:
@@ -158,67 +197,105 @@ def by_subconcept(rows: DataFrame) -> DataFrame:
     return rows.groupBy("lang", "concept").agg(F.count(F.lit(1)).alias("candidates"), F.countDistinct("candidate").alias("distinct_candidates"))
 
 
-def definitions(docs: DataFrame, variants: list[str], pack: tuple[Pattern, ...] = DEFINITIONS, kinds: tuple[str, ...] = ("verbal", "para")) -> DataFrame:
-    """(doc_id, lang, sent_id, pattern, kind, definiendum, definiens, definiendum_kind, negated)."""
+def definitions(docs: DataFrame, variants: Variants, pack: tuple[Pattern, ...] = DEFINITIONS, kinds: tuple[str, ...] = ("verbal", "para"), keep: tuple[str, ...] = ()) -> DataFrame:
+    """(doc_id, lang, sent_id, pattern, kind, definiendum, definiens, definiendum_kind, negated): one a
+    sentence, verbal ones first, then by pattern and words."""
     pack = tuple(p for p in pack if p.role in kinds)
     out = None
     for lang in ("en", "es", "fr"):
-        own = tuple(p for p in pack if p.lang in (lang, "*"))
-        hits = matches(sentence_rows(docs.where(F.col("lang") == lang)), own, term(variants, 3, lang), variants)
+        if not (own := _variants(variants, lang)):
+            continue
+        patterns = tuple(p for p in pack if p.lang in (lang, "*"))
+        hits = matches(sentence_rows(docs.where(F.col("lang") == lang), keep), patterns, term(own, 3, lang), own)
+        bare = F.trim(F.regexp_replace(F.lower("a"), ARTICLES, ""))
+        hits = hits.select("*", bare.alias("definiendum"), bare.isin([f"{v.lower()}{end}" for v in own for end in ("", "s")]).alias("own"))
         out = hits if out is None else out.unionByName(hits)
-    bare = F.trim(F.regexp_replace(F.lower("a"), r"^(?:(?:the|an?|some|two|los|las|el|la|un|una|les|des|le|une) )+", ""))
-    is_concept = F.exists(F.array(*map(F.lit, variants)), lambda v: (bare == F.lower(v)) | (bare == F.concat(F.lower(v), F.lit("s"))))
-    negative = F.lit(False)
-    for lang, words in NEGATION.items():
-        negative = negative | ((F.col("lang") == lang) & F.lower("s").rlike(r"(?<!\p{L})(?:" + "|".join(words) + r")(?!\p{L})"))
-    rows = out.select("doc_id", "lang", "sent_id", "pattern", F.col("role").alias("kind"), bare.alias("definiendum"), F.regexp_replace("b", r"[.;]?$", "").alias("definiens"), F.when(is_concept, "concept").otherwise("mwt").alias("definiendum_kind"), negative.alias("negated"))
-    first = F.row_number().over(Window.partitionBy("doc_id", "sent_id").orderBy(F.desc("kind"), "pattern"))
+    kind = F.when(F.col("own"), "concept").otherwise("mwt")
+    rows = out.select("doc_id", "lang", "sent_id", *keep, "pattern", F.col("role").alias("kind"), "definiendum", F.regexp_replace("b", r"[.;]?$", "").alias("definiens"), kind.alias("definiendum_kind"), _negated(F.col("s"), F.col("lang")).alias("negated"))
+    first = F.row_number().over(Window.partitionBy("doc_id", "sent_id", *keep).orderBy(F.desc("kind"), "pattern", "definiendum", "definiens"))
     return rows.withColumn("n", first).where("n = 1").drop("n")
 
 
+ARTICLES = r"^(?:(?:the|an?|some|two|los|las|el|la|un|una|les|des|le|une) )+"
+
+
+def _negated(text: Column, lang: Column) -> Column:
+    out = F.lit(False)
+    for k, words in NEGATION.items():
+        out = out | ((lang == k) & F.lower(text).rlike(r"(?<!\p{L})(?:" + "|".join(words) + r")(?!\p{L})"))
+    return out
+
+
+def definition_counts(rows: DataFrame, by: tuple[str, ...] = ("corpus",)) -> DataFrame:
+    """How many definitions, of the concept itself and of multi-word terms made of it."""
+    return rows.groupBy(*by, "kind", "definiendum_kind").agg(F.count(F.lit(1)).alias("definitions"), F.countDistinct("definiendum").alias("terms"), F.count_if("negated").alias("negated"))
+
+
 def non_definitional(docs: DataFrame, variants: list[str]) -> DataFrame:
     """Sentences about the concept that say it fits no definition."""
     rows = sentence_rows(docs)
     about = F.exists(F.array(*map(F.lit, variants)), lambda v: F.contains(F.lower("s"), F.lower(v)))
-    low = F.lower("s")
-    no = F.lit(False)
-    for lang, words in NEGATION.items():
-        no = no | ((F.col("lang") == lang) & low.rlike(r"(?<!\p{L})(?:" + "|".join(words) + r")(?!\p{L})"))
-    return rows.where(about & low.rlike("defini") & no).select("doc_id", "lang", "sent_id", F.lit(True).alias("negated"))
+    return rows.where(about & F.lower("s").rlike("defin") & _negated(F.col("s"), F.col("lang"))).select("doc_id", "lang", "sent_id", F.lit(True).alias("negated"))
+
+
+def _open(word: Column, stop: list[str]) -> Column:
+    """A word that may stand in a multi-word term; false past the ends of a sentence."""
+    return F.coalesce(word.rlike(r"^[\p{L}\p{M}]") & ~F.lower(word).isin(stop), F.lit(False))
+
+
+def closed_words(lang: str) -> list[str]:
+    return sorted({w for ws in LEXICON[lang].values() for w in ws.split()} - {"no", "con"})
 
 
-def modifiers(docs: DataFrame, heads: dict[str, list[str]], max_len: int = 3, keep: tuple[str, ...] = ()) -> DataFrame:
-    """Multi-word terms (doc_id, lang, sent_id, head, modifiers): up to max_len words beside a head,
-    to its left in English, to its right in Spanish and French; function words end the run."""
+def _one_further(lang: str, stop: list[str]):
+    """The edge of a run, moved over one more modifier if there is one."""
+
+    def to_left(edge: Column, _: Column) -> Column:
+        return F.when(_open(F.get("words", edge - 1), stop), edge - 1).otherwise(edge)
+
+    def to_right(edge: Column, _: Column) -> Column:
+        here, after = F.get("words", edge), F.get("words", edge + 1)
+        return F.when(_open(here, stop), edge + 1).when((F.lower(here) == "de") & _open(after, stop), edge + 2).otherwise(edge)
+
+    return to_left if lang == "en" else to_right
+
+
+def modifiers(rows: DataFrame, heads: dict[str, list[str]], max_len: int = 3, keep: tuple[str, ...] = ()) -> DataFrame:
+    """Multi-word terms (doc_id, lang, sent_id, head, modifiers) of sentences with their words: the longest run
+    of up to max_len open-class words beside a head, to its left in English, to its right in other
+    languages, where "de" may join them. Told in the arrays of the row."""
     out = None
     for lang, words in sorted(heads.items()):
-        stop = sorted({w for ws in LEXICON[lang].values() for w in ws.split()} - {"no", "con"})
-        head = "|".join(map(re.escape, words))
-        open_ = rf"(?!(?i:{'|'.join(map(re.escape, stop))})(?![\p{{L}}\p{{M}}'’-])){W}"
-        regex = rf"(?<![\p{{L}}\p{{M}}'’-])((?:{open_} ){{1,{max_len}}})({head})(?![\p{{L}}\p{{M}}'’-])" if lang == "en" else rf"(?<![\p{{L}}\p{{M}}'’-])({head})((?: (?:de )?{open_}){{1,{max_len}}})(?![\p{{L}}\p{{M}}'’-])"
-        side = 1 if lang == "en" else 2
-        rows = sentence_rows(docs.where(F.col("lang") == lang), keep).withColumn("h", F.explode(F.regexp_extract_all("s", F.lit(regex), 0)))
-        rows = rows.select("doc_id", "lang", "sent_id", *keep, F.regexp_extract("h", regex, 3 - side).alias("head"), F.lower(F.trim(F.regexp_extract("h", regex, side))).alias("modifiers"))
-        out = rows if out is None else out.unionByName(rows)
+        stop = closed_words(lang)
+        part = rows.where(F.col("lang") == lang).withColumn("_low", F.transform("words", lambda w: F.lower(w))).where(F.arrays_overlap("_low", F.array(*map(F.lit, words))))
+        part = part.select("*", F.posexplode("_low").alias("_n", "head")).where(F.col("head").isin(words))
+        start = F.col("_n") if lang == "en" else F.col("_n") + 1
+        part = part.withColumn("_e", F.aggregate(F.array_repeat(F.lit(0), max_len), start, _one_further(lang, stop)))
+        run = F.slice("_low", F.col("_e") + 1, F.col("_n") - F.col("_e")) if lang == "en" else F.slice("_low", F.col("_n") + 2, F.col("_e") - F.col("_n") - 1)
+        part = part.withColumn("_run", run).where(F.size("_run") > 0).select("doc_id", "lang", "sent_id", *keep, "head", F.array_join("_run", " ").alias("modifiers"))
+        out = part if out is None else out.unionByName(part)
     return out
 
 
-def beside(tokens: DataFrame, heads: dict[str, list[str]]) -> DataFrame:
-    """The nearest modifier of each head by looking one token back or ahead: a plan that needs no
-    sentence strings. (doc_id, lang, sent_id, pos, head, modifier)."""
-    order = Window.partitionBy("doc_id", "sent_id").orderBy("pos")
-    rows = tokens.select("*", F.lag(F.struct("word", "lemma", "tag")).over(order).alias("before"), F.lead(F.struct("word", "lemma", "tag")).over(order).alias("after"))
+def beside(rows: DataFrame, heads: dict[str, list[str]]) -> DataFrame:
+    """The nearest modifier of each head, one token back or ahead in the arrays of annotated sentences.
+    (doc_id, lang, sent_id, pos, head, modifier)."""
     out = None
     for lang, words in sorted(heads.items()):
-        other = F.col("before" if lang == "en" else "after")
-        part = rows.where((F.col("lang") == lang) & F.lower("word").isin(words) & other["tag"].isin("NOUN", "ADJ", "PROPN", "VERB", "ADV")).select("doc_id", "lang", "sent_id", "pos", F.lower("word").alias("head"), F.lower(other["word"]).alias("modifier"))
+        low = F.transform("words", lambda w: F.lower(w))
+        part = rows.where(F.col("lang") == lang).withColumn("_low", low).where(F.arrays_overlap("_low", F.array(*map(F.lit, words))))
+        part = part.select("*", F.posexplode("_low").alias("_n", "head")).where(F.col("head").isin(words))
+        at = F.col("_n") + (-1 if lang == "en" else 1)
+        part = part.where(F.get("tags", at).isin("NOUN", "ADJ", "PROPN", "VERB", "ADV")).select("doc_id", "lang", "sent_id", (F.col("first_pos") + F.col("_n")).alias("pos"), "head", F.get("_low", at).alias("modifier"))
         out = part if out is None else out.unionByName(part)
     return out
 
 
-def variants(rows: DataFrame, mapping: DataFrame) -> DataFrame:
-    """Adds the concept that a form denotes; forms not in the mapping (form, concept) are their own."""
-    return rows.join(mapping, rows.modifiers == mapping.form, "left").withColumn("concept", F.coalesce("concept", "modifiers")).drop("form")
+def variants(rows: DataFrame, mapping: DataFrame, form: str = "modifiers") -> DataFrame:
+    """Adds the concept that a form denotes; forms not in the mapping (form, concept; each form once) are
+    their own."""
+    named = mapping.select(F.col("form").alias("_form"), "concept")
+    return rows.join(named, rows[form] == F.col("_form"), "left").withColumn("concept", F.coalesce("concept", form)).drop("_form")
 
 
 def entities(tokens: DataFrame) -> DataFrame:

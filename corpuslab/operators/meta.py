@@ -6,8 +6,9 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 NONE = "(none)"
-SINGLE = ("title", "pub_date", "year", "source_org", "org_type", "format", "status", "country")
-MULTI = ("countries", "themes", "disaster_types", "region_combo")
+#: 19 text types: of one value, and of several.
+SINGLE = ("title", "pub_date", "year", "month", "source_org", "org_name", "org_type", "format", "status", "country", "region")
+MULTI = ("countries", "themes", "disaster_types", "partners", "subjects", "delivery_flags", "source_regions", "region_combo")
 
 
 def tidy_value(value: Column) -> Column:
@@ -38,22 +39,21 @@ def enrich(docs: DataFrame, tables: dict[str, DataFrame]) -> DataFrame:
     nation, region = tables["nation"], tables["region"]
     places = nation.join(F.broadcast(region), nation.n_regionkey == region.r_regionkey, "left").select("n_nationkey", "n_name", "r_name")  # 25 rows
     ids = docs.select(F.col("doc_id").alias("l_orderkey")).distinct()
-    lines = tables["lineitem"].select("l_orderkey", "l_suppkey", "l_partkey").join(ids, "l_orderkey", "left_semi")
-    supplier = tables["supplier"].join(F.broadcast(places), F.col("s_nationkey") == F.col("n_nationkey"), "left").select("s_suppkey", "n_name", "r_name")
-    lines = lines.join(supplier, lines.l_suppkey == supplier.s_suppkey, "left").join(tables["part"].select("p_partkey", "p_type", "p_brand"), F.col("l_partkey") == F.col("p_partkey"), "left")
-    lists = lines.groupBy("l_orderkey").agg(F.collect_set("n_name").alias("countries"), F.collect_set("p_type").alias("themes"), F.collect_set("p_brand").alias("disaster_types"), F.collect_list("r_name").alias("regions"))
-    customer = tables["customer"].join(F.broadcast(places), F.col("c_nationkey") == F.col("n_nationkey"), "left").select("c_custkey", "c_mktsegment", F.col("n_name").alias("country"))
+    lines = tables["lineitem"].select("l_orderkey", "l_suppkey", "l_partkey", "l_returnflag").join(ids, "l_orderkey", "left_semi")
+    supplier = tables["supplier"].join(F.broadcast(places), F.col("s_nationkey") == F.col("n_nationkey"), "left").select("s_suppkey", "s_name", "n_name", "r_name")
+    lines = lines.join(supplier, lines.l_suppkey == supplier.s_suppkey, "left").join(tables["part"].select("p_partkey", "p_name", "p_type", "p_brand"), F.col("l_partkey") == F.col("p_partkey"), "left")
+    lists = lines.groupBy("l_orderkey").agg(F.collect_set("n_name").alias("countries"), F.collect_set("p_type").alias("themes"), F.collect_set("p_brand").alias("disaster_types"), F.collect_set("s_name").alias("partners"), F.collect_set("p_name").alias("subjects"), F.collect_set("l_returnflag").alias("delivery_flags"), F.collect_list("r_name").alias("regions"))
+    customer = tables["customer"].join(F.broadcast(places), F.col("c_nationkey") == F.col("n_nationkey"), "left").select("c_custkey", "c_name", "c_mktsegment", F.col("n_name").alias("country"), F.col("r_name").alias("region"))
     orders = tables["orders"].select("o_orderkey", "o_custkey", "o_orderdate", "o_orderpriority", "o_orderstatus").join(ids, F.col("o_orderkey") == F.col("l_orderkey"), "left_semi")
     orders = orders.join(customer, F.col("o_custkey") == F.col("c_custkey"), "left").join(lists, F.col("o_orderkey") == F.col("l_orderkey"), "left")
     joined = docs.join(orders, docs.doc_id == F.col("o_orderkey"), "left")
     return joined.select(
         "doc_id", "lang",
         tidy_value(F.split("text", "\n")[0]).alias("title"),
-        F.col("o_orderdate").cast("date").alias("pub_date"), F.year("o_orderdate").alias("year"),
-        tidy_value(F.col("source")).alias("source_org"), tidy_value(F.col("c_mktsegment")).alias("org_type"),
-        tidy_value(F.col("o_orderpriority")).alias("format"), tidy_value(F.col("o_orderstatus")).alias("status"), tidy_value(F.col("country")).alias("country"),
-        tidy_values(F.coalesce("countries", F.array().cast("array<string>"))).alias("countries"),
-        tidy_values(F.coalesce("themes", F.array().cast("array<string>"))).alias("themes"),
-        tidy_values(F.coalesce("disaster_types", F.array().cast("array<string>"))).alias("disaster_types"),
+        F.col("o_orderdate").cast("date").alias("pub_date"), F.year("o_orderdate").alias("year"), tidy_value(F.date_format("o_orderdate", "yyyy-MM")).alias("month"),
+        tidy_value(F.col("source")).alias("source_org"), tidy_value(F.col("c_name")).alias("org_name"), tidy_value(F.col("c_mktsegment")).alias("org_type"),
+        tidy_value(F.col("o_orderpriority")).alias("format"), tidy_value(F.col("o_orderstatus")).alias("status"), tidy_value(F.col("country")).alias("country"), tidy_value(F.col("region")).alias("region"),
+        *[tidy_values(F.coalesce(c, F.array().cast("array<string>"))).alias(c) for c in ("countries", "themes", "disaster_types", "partners", "subjects", "delivery_flags")],
+        tidy_values(F.coalesce("regions", F.array().cast("array<string>"))).alias("source_regions"),
         combination(F.coalesce("regions", F.array().cast("array<string>"))).alias("region_combo"),
     )

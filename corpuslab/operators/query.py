@@ -8,9 +8,12 @@ Each test is attribute=value (alternatives by |) or [] for any token, with an op
 (?, *, +, {m,n}) and an optional capture name. Hits are leftmost-longest and don't overlap. Repeats
 without an upper bound are bounded by MAX_REPEAT.
 
-Plan A turns a sentence into one string, a token being <word TAB lemma TAB tag NEWLINE>, and runs
-one regular expression. Plan B joins postings of the rarest fixed test with those of the others.
-Plan C looks ahead with window functions, for patterns of fixed length. All give the same hits.
+All plans run on sentence rows (``annotate.annotated_sentences``), compiled once and read by columns; no
+token is shuffled. Sentences that lack the values of a required test are left out first. Plan A turns
+a sentence into one string, a token being <word TAB lemma TAB tag NEWLINE>, and runs one regular
+expression once. Plan C, for patterns of fixed length, tests each place of the arrays. Plan B takes the
+sentences that the postings of the rarest fixed test name, by the lexicon, and goes on as C.
+All give the same hits.
 """
 
 from __future__ import annotations
@@ -18,11 +21,12 @@ from __future__ import annotations
 import re
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 MAX_REPEAT = 8
 ATTRIBUTES = ("word", "lemma", "tag")
+BROADCAST_SENTENCES = 1_000_000  # that postings name: beyond, the join shuffles
 _TEST = re.compile(r'(?:(\w+)=("[^"]*"|[^\s(){}?*+:]+)|(\[\]))')
 _QUANTIFIER = re.compile(r"\?|\*|\+|\{(\d+),(\d+)\}")
 
@@ -93,13 +97,26 @@ def anchors(tests: tuple[Test, ...]) -> list[tuple[int, Test]]:
     return found
 
 
+def rarest(tests: tuple[Test, ...], lexicon: DataFrame) -> tuple[Test | None, int]:
+    """Of the tests at fixed places, of attributes that the lexicon has, the one that occurs least, and how
+    often. lexicon: (attr, value, freq)."""
+    known = {r.attr for r in lexicon.select("attr").distinct().collect()}
+    places = [t for _, t in anchors(tests) if t.attribute in known]
+    if not places:
+        return None, 0
+    wanted = {(t.attribute, v) for t in places for v in t.values}
+    rows = lexicon.where(F.col("value").isin(sorted({v for _, v in wanted}))).groupBy("attr", "value").agg(F.sum("freq").alias("freq")).collect()
+    freq = {(r.attr, r.value): r.freq for r in rows}
+    times = [sum(freq.get((t.attribute, v), 0) for v in t.values) for t in places]
+    return places[times.index(min(times))], min(times)
+
+
 def plan(tests: tuple[Test, ...], lexicon: DataFrame | None = None, rare: int = 10_000) -> str:
     """C for fixed patterns with nothing rare; B with a rare anchor; else A."""
     fixed = all(t.low == t.high for t in tests)
-    if fixed and lexicon is not None and (places := anchors(tests)):
-        values = {v for _, t in places for v in t.values}
-        freq = {r.value: r.freq for r in lexicon.where(F.col("value").isin(*values)).groupBy("value").agg(F.sum("freq").alias("freq")).collect()}
-        if min(sum(freq.get(v, 0) for v in t.values) for _, t in places) <= rare:
+    if fixed and lexicon is not None:
+        test, times = rarest(tests, lexicon)
+        if test and times <= rare:
             return "B"
     return "C" if fixed and len(tests) <= 6 else "A"
 
@@ -116,82 +133,90 @@ def to_regex(tests: tuple[Test, ...]) -> str:
     return r"(?<=\n|^)" + "".join(map(_test_regex, tests))
 
 
-def sentence_strings(tokens: DataFrame, keep: tuple[str, ...] = ()) -> DataFrame:
-    """(doc_id, sent_id, first_pos, s): one string a sentence."""
-    line = F.concat("word", F.lit("\t"), "lemma", F.lit("\t"), "tag", F.lit("\n"))
-    rows = tokens.groupBy("doc_id", "sent_id", *keep).agg(F.array_sort(F.collect_list(F.struct("pos", line.alias("line")))).alias("t"))
-    return rows.select("doc_id", "sent_id", *keep, F.col("t")[0]["pos"].alias("first_pos"), F.array_join(F.transform("t", lambda x: x["line"]), "").alias("s"))
+def _required(rows: DataFrame, tests: tuple[Test, ...]) -> DataFrame:
+    """Sentences that have a value of each test that every hit must meet."""
+    for t in tests:
+        if t.attribute and t.low:
+            rows = rows.where(F.arrays_overlap(f"{t.attribute}s", F.array(*map(F.lit, t.values))))
+    return rows
+
+
+def _finished(rows: DataFrame, keep: tuple[str, ...], width: int | None, captures: tuple[str, ...] = ()) -> DataFrame:
+    """rows: sentences with at and length of a hit each. (doc_id, sent_id, …keep, pos, length, hit, …captures), with width
+    also left and right, the tokens of the sentence within that of the hit."""
+    at, n = F.col("at"), F.col("length")
+    part = lambda start, size: F.array_join(F.slice("words", start + 1, size), " ")
+    sides = [] if width is None else [part(F.greatest(at - width, F.lit(0)), F.least(at, F.lit(width))).alias("left"), part(at + n, F.lit(width)).alias("right")]
+    return rows.select("doc_id", "sent_id", *keep, (F.col("first_pos") + at).cast("int").alias("pos"), n.cast("int").alias("length"), part(at, n).alias("hit"), *captures, *sides)
+
+
+def _lines(text: Column) -> Column:
+    return F.length(text) - F.length(F.replace(text, F.lit("\n"), F.lit("")))
 
 
 def _words(part: Column) -> Column:
     return F.array_join(F.transform(F.filter(F.split(part, "\n"), lambda x: x != ""), lambda x: F.split(x, "\t")[0]), " ")
 
 
-def run_regex(tokens: DataFrame, tests: tuple[Test, ...], keep: tuple[str, ...] = ()) -> DataFrame:
+def run_regex(rows: DataFrame, tests: tuple[Test, ...], keep: tuple[str, ...] = (), width: int | None = None) -> DataFrame:
     """Plan A: (doc_id, sent_id, pos, length, hit) and a column a capture."""
     regex = to_regex(tests)
-    strings = sentence_strings(tokens, keep)
-    for _, t in anchors(tests)[:1]:
-        if len(t.values) == 1:  # a plain search first; the expression only runs where it can match
-            strings = strings.where(F.contains("s", F.lit(f"\t{t.values[0]}\t" if t.attribute == "lemma" else f"{t.values[0]}\t")))
-    hits = strings.select("doc_id", "sent_id", *keep, "first_pos", "s", F.posexplode(F.regexp_extract_all("s", F.lit(regex), 0)).alias("k", "h"))
-    cut = F.regexp_replace("s", regex, "\u0001$0")
-    before = F.array_join(F.slice(F.split(cut, "\u0001"), 1, F.col("k") + 1), "")
-    lines = lambda c: F.length(c) - F.length(F.replace(c, F.lit("\n"), F.lit("")))
+    line = F.transform(F.arrays_zip("words", "lemmas", "tags"), lambda x: F.concat(x["words"], F.lit("\t"), x["lemmas"], F.lit("\t"), x["tags"], F.lit("\n")))
+    # tokens hold no control characters, so these mark the hits
+    marked = _required(rows, tests).withColumn("_m", F.split(F.regexp_replace(F.array_join(line, ""), regex, "\x01$0\x02"), "\x01")).where(F.size("_m") > 1)
+    hits = marked.select("*", F.posexplode(F.slice("_m", 2, F.size("_m") - 1)).alias("_k", "_h"))
+    before = F.replace(F.array_join(F.slice("_m", 1, F.col("_k") + 1), ""), F.lit("\x02"), F.lit(""))
+    own = F.substring_index("_h", "\x02", 1)
     captures = [t.capture for t in tests if t.capture]
-    columns = [_words(F.regexp_extract("h", regex, i + 1)).alias(name) for i, name in enumerate(captures)]
-    return hits.select("doc_id", "sent_id", *keep, (F.col("first_pos") + lines(before)).cast("int").alias("pos"), lines(F.col("h")).cast("int").alias("length"), _words(F.col("h")).alias("hit"), *columns)
+    hits = hits.withColumns({"at": _lines(before), "length": _lines(own), **{name: _words(F.regexp_extract(own, regex, i + 1)) for i, name in enumerate(captures)}})
+    return _finished(hits, keep, width, tuple(captures))
 
 
-def _meets(t: Test, row: Column | None = None) -> Column:
-    if t.attribute is None:
-        return F.lit(True)
-    return (F.col(t.attribute) if row is None else row[t.attribute]).isin(*t.values)
+def _meets(t: Test, at: Column) -> Column:
+    return F.lit(True) if t.attribute is None else F.get(f"{t.attribute}s", at).isin(*t.values)
 
 
-def run_window(tokens: DataFrame, tests: tuple[Test, ...]) -> DataFrame:
-    """Plan C: looks ahead in each sentence; (doc_id, sent_id, pos, length, hit), not yet parted."""
-    places = [t for t in tests for _ in range(t.low)]
-    ahead = Window.partitionBy("doc_id", "sent_id").orderBy("pos")
-    rows = tokens.select("doc_id", "sent_id", "pos", F.struct(*ATTRIBUTES).alias("t0"))
-    for k in range(1, len(places)):
-        rows = rows.withColumn(f"t{k}", F.lead("t0", k).over(ahead))
-    ok = F.lit(True)
-    for k, t in enumerate(places):
-        ok = ok & F.col(f"t{k}").isNotNull() & _meets(t, F.col(f"t{k}"))
-    hits = rows.where(ok).select("doc_id", "sent_id", "pos", F.lit(len(places)).alias("length"), F.concat_ws(" ", *[F.col(f"t{k}.word") for k in range(len(places))]).alias("hit"))
-    return apart(hits)
-
-
-def run_postings(tokens: DataFrame, tests: tuple[Test, ...]) -> DataFrame:
-    """Plan B: tokens that meet the rarest-looking test, joined with the others by their places."""
+def run_places(rows: DataFrame, tests: tuple[Test, ...], keep: tuple[str, ...] = (), width: int | None = None) -> DataFrame:
+    """Plan C: (doc_id, sent_id, pos, length, hit)."""
     places = [t for t in tests for _ in range(t.low)]
-    start = anchors(tests)[0][0] if anchors(tests) else 0
-    base = tokens.where(_meets(places[start])).select("doc_id", "sent_id", (F.col("pos") - start).alias("pos"), F.col("word").alias(f"w{start}"))
-    for k, t in enumerate(places):
-        if k != start:
-            base = base.join(tokens.where(_meets(t)).select("doc_id", "sent_id", (F.col("pos") - k).alias("pos"), F.col("word").alias(f"w{k}")), ["doc_id", "sent_id", "pos"])
-    return apart(base.select("doc_id", "sent_id", "pos", F.lit(len(places)).alias("length"), F.concat_ws(" ", *[f"w{k}" for k in range(len(places))]).alias("hit")))
-
-
-def apart(hits: DataFrame) -> DataFrame:
-    """Of hits of one length that overlap in a sentence, the leftmost of each chain stays, then the
-    next that doesn't overlap it."""
-    ordered = hits.groupBy("doc_id", "sent_id", "length").agg(F.array_sort(F.collect_list(F.struct("pos", "hit"))).alias("h"))
-    empty = F.array().cast(ordered.schema["h"].dataType)
-    chosen = F.aggregate("h", empty, lambda a, x: F.when((F.size(a) == 0) | (x["pos"] >= F.element_at(a, -1)["pos"] + F.col("length")), F.concat(a, F.array(x))).otherwise(a))
-    return ordered.select("doc_id", "sent_id", "length", F.explode(F.when(F.size("h") > 1, chosen).otherwise(F.col("h"))).alias("x")).select("doc_id", "sent_id", F.col("x.pos").cast("int").alias("pos"), "length", F.col("x.hit").alias("hit"))
-
-
-def run(tokens: DataFrame, pattern: str, how: str | None = None, lexicon: DataFrame | None = None) -> DataFrame:
+    n = len(places)
+
+    def holds(i: Column) -> Column:
+        ok = F.lit(True)
+        for k, t in sorted(enumerate(places), key=lambda p: p[1].attribute in (None, "tag")):  # words and lemmas tell most
+            ok = ok & _meets(t, i + k)
+        return ok
+
+    found = F.filter(F.sequence(F.lit(0), F.size("words") - n), holds)
+    # of hits that overlap, the leftmost of each chain stays, then the next that doesn't overlap it
+    apart = F.aggregate("_p", F.array().cast("array<int>"), lambda a, p: F.when((F.size(a) == 0) | (p >= F.element_at(a, -1) + n), F.concat(a, F.array(p))).otherwise(a))
+    hits = _required(rows, tests).where(F.size("words") >= n).withColumn("_p", found).where(F.size("_p") > 0)
+    hits = hits.withColumn("at", F.explode(F.when(F.size("_p") > 1, apart).otherwise(F.col("_p")))).withColumn("length", F.lit(n))
+    return _finished(hits, keep, width)
+
+
+def run_postings(rows: DataFrame, tests: tuple[Test, ...], index: DataFrame, lexicon: DataFrame, keep: tuple[str, ...] = (), width: int | None = None) -> DataFrame:
+    """Plan B: only sentences that the postings of the rarest fixed test name. index: (attr, value, chunk,
+    hits) of ``corpus.index``."""
+    test, times = rarest(tests, lexicon)
+    if test is None:
+        return run_places(rows, tests, keep, width)
+    hits = index.where((F.col("attr") == test.attribute) & F.col("value").isin(*test.values)).select(F.explode("hits").alias("h"))
+    named = hits.select("h.doc_id", "h.sent_id").distinct()
+    named = F.broadcast(named) if times <= BROADCAST_SENTENCES else named
+    return run_places(rows.join(named, ["doc_id", "sent_id"], "left_semi"), tests, keep, width)
+
+
+def run(rows: DataFrame, pattern: str, how: str | None = None, lexicon: DataFrame | None = None, index: DataFrame | None = None, keep: tuple[str, ...] = (), width: int | None = None) -> DataFrame:
+    """rows: annotated sentences. Without how the plan is chosen by the pattern and the lexicon."""
     tests = rewrite(parse(pattern))
-    how = how or ("A" if any(t.capture for t in tests) else plan(tests, lexicon))
-    return {"A": run_regex, "B": run_postings, "C": run_window}[how](tokens, tests)
+    how = how or ("A" if any(t.capture for t in tests) else plan(tests, lexicon if index is not None else None))
+    if how == "B":
+        return run_postings(rows, tests, index, lexicon, keep, width)
+    return {"A": run_regex, "C": run_places}[how](rows, tests, keep, width)
 
 
-def kwic(tokens: DataFrame, hits: DataFrame, width: int = 5) -> DataFrame:
-    """(doc_id, sent_id, pos, left, hit, right): tokens of the sentence within width of each hit."""
-    near = tokens.select("doc_id", "sent_id", F.col("pos").alias("p"), "word")
-    rows = hits.join(near, ["doc_id", "sent_id"]).where((F.col("p") >= F.col("pos") - width) & (F.col("p") < F.col("pos") + F.col("length") + width))
-    side = lambda test: F.array_join(F.transform(F.filter(F.array_sort(F.collect_list(F.struct("p", "word", test.alias("in")))), lambda x: x["in"]), lambda x: x["word"]), " ")
-    return rows.groupBy("doc_id", "sent_id", "pos", "length", "hit").agg(side(F.col("p") < F.col("pos")).alias("left"), side(F.col("p") >= F.col("pos") + F.col("length")).alias("right")).drop("length")
+def kwic(rows: DataFrame, pattern: str, width: int = 5, how: str | None = None) -> DataFrame:
+    """(doc_id, sent_id, pos, left, hit, right): tokens of the sentence within width of each hit, out of
+    the hit's own row."""
+    return run(rows, pattern, how, width=width).drop("length")

@@ -18,13 +18,17 @@ def weights(doc_meta: DataFrame, attr: str, unit: str = "tokens") -> DataFrame:
 
 
 def top(doc_meta: DataFrame, attrs: tuple[str, ...], k: int = 5) -> DataFrame:
-    """(lang, attribute, place, value, weight)."""
-    out = None
-    for attr in attrs:
-        part = weights(doc_meta, attr).withColumn("attribute", F.lit(attr))
-        out = part if out is None else out.unionByName(part)
+    """(lang, attribute, place, value, weight): all attributes in one pass and one shuffle."""
+    kinds = dict(doc_meta.dtypes)
+    values = [F.transform(F.col(a) if kinds[a].startswith("array") else F.array(a), _named(a)) for a in attrs]
+    rows = doc_meta.select("lang", "tokens", F.explode(F.flatten(F.array(*values))).alias("v"))
+    by = rows.groupBy("lang", "v.attribute", "v.value").agg(F.sum("tokens").alias("weight"))
     place = F.row_number().over(Window.partitionBy("lang", "attribute").orderBy(F.desc("weight"), "value"))
-    return out.withColumn("place", place).where(F.col("place") <= k).select("lang", "attribute", "place", "value", "weight")
+    return by.withColumn("place", place).where(F.col("place") <= k).select("lang", "attribute", "place", "value", "weight")
+
+
+def _named(attribute: str):
+    return lambda v: F.struct(F.lit(attribute).alias("attribute"), v.alias("value"))
 
 
 def timeline(doc_meta: DataFrame) -> DataFrame:

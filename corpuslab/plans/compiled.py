@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 from corpuslab.functions import lid
 from corpuslab.operators import annotate, corpus, ingest, markup, meta, select, texttypes
+from corpuslab.plans import shared
 from corpuslab.plans.database import HTML_TEXT
 from corpuslab.plans.oracle_parts import by_language_sql, mix_sql, quoted
 from corpuslab.storage import read_table, stage
@@ -18,6 +19,10 @@ def doc_meta(spark, sf):
 
 def corpus_meta(spark, sf):
     """Metadata and token counts of selected documents, under the language they were selected for."""
+    return shared.once(spark, sf, "corpus_meta", lambda: _corpus_meta(spark, sf))
+
+
+def _corpus_meta(spark, sf):
     docs = read_table(spark, sf, "documents")
     chosen = select.selected(stage(lid.doc_mix(docs), "docmix")).select("doc_id", F.col("lang").alias("corpus"))
     files = docs.select(F.col("doc_id").alias("report_id"), F.lit(0).alias("file_id"), F.lit("pdf").alias("kind"), "lang", "text")
@@ -26,7 +31,7 @@ def corpus_meta(spark, sf):
 
 
 def w13_enrich(spark, sf):
-    lists = {c: F.array_join(c, "|").alias(c) for c in ("countries", "themes", "disaster_types")}
+    lists = {c: F.array_join(c, "|").alias(c) for c in meta.MULTI if c != "region_combo"}
     m = doc_meta(spark, sf)
     return m.select(*[lists.get(c, F.col(c)) for c in m.columns])
 
@@ -35,8 +40,14 @@ def w14_doc_xml(spark, sf):
     return markup.doc_xml(read_table(spark, sf, "documents"))
 
 
+def w13b_window(spark, sf):
+    """Documents by language within a window of publication; the comparison reaches the scan of orders."""
+    dated = ingest.in_window(read_table(spark, sf, "orders").select(F.col("o_orderkey").alias("doc_id"), F.col("o_orderdate").alias("pub_date")), "1996-01-01", "1999-06-30")
+    return read_table(spark, sf, "documents").select("doc_id", "lang").join(dated, "doc_id").groupBy("lang").agg(F.count(F.lit(1)).alias("docs"), F.min(F.col("pub_date").cast("date")).alias("first"), F.max(F.col("pub_date").cast("date")).alias("last"))
+
+
 def _annotated(spark, sf):
-    return annotate.annotated(read_table(spark, sf, "documents"))
+    return annotate.token_rows(shared.documents(spark, sf))
 
 
 def w15_vertical(spark, sf):
@@ -44,47 +55,60 @@ def w15_vertical(spark, sf):
 
 
 def w16_tokens(spark, sf):
-    return annotate.tokens(read_table(spark, sf, "documents")).select("doc_id", "pos", "sent_id", "nth", "word")
+    return annotate.token_rows(shared.documents(spark, sf), (), ("word",)).select("doc_id", "pos", "sent_id", "nth", "word")
 
 
 def w17_lemmas(spark, sf):
-    return _annotated(spark, sf).groupBy("lang", "lemma").agg(F.count(F.lit(1)).alias("n"))
+    return shared.documents(spark, sf).select("lang", F.explode("lemmas").alias("lemma")).groupBy("lang", "lemma").agg(F.count(F.lit(1)).alias("n"))
 
 
 def w18_tags(spark, sf):
-    return _annotated(spark, sf).groupBy("lang", "tag").agg(F.count(F.lit(1)).alias("n"), F.countDistinct("lemma").alias("lemmas"))
+    forms = annotate.token_rows(shared.documents(spark, sf), (), ("lemma", "tag")).groupBy("lang", "tag", "lemma").agg(F.count(F.lit(1)).alias("n"))
+    return forms.groupBy("lang", "tag").agg(F.sum("n").alias("n"), F.count("lemma").alias("lemmas"))
 
 
 def w18b_hmm_tags(spark, sf):
-    docs = read_table(spark, sf, "documents")
-    model = annotate.fit_hmm(annotate.annotated(docs.where("doc_id % 2 = 0")))
-    tagged = annotate.tag_by_hmm(docs, model).select(F.explode("tags").alias("tag"))
+    rows = shared.documents(spark, sf)
+    tagged = annotate.tag_by_hmm(rows, annotate.fit_hmm(rows)).select(F.explode("tags").alias("tag"))
     return tagged.groupBy("tag").agg(F.count(F.lit(1)).alias("n"))
 
 
+def w18c_tagger_agreement(spark, sf):
+    """How far the trained tagger and one that gives each word its commonest tag agree with the rules."""
+    rows = shared.documents(spark, sf)
+    return annotate.agreement(rows, annotate.fit_hmm(rows))
+
+
 def w19_corpus_sizes(spark, sf):
     files = ingest.with_file_id(read_table(spark, sf, "pages"), read_table(spark, sf, "documents"))
     return corpus.sizes(corpus.doc_sizes(files))
 
 
 def w19b_distinct_types(spark, sf):
-    return corpus.distinct_types(annotate.tokens(read_table(spark, sf, "documents")))
+    return corpus.distinct_types(annotate.token_rows(shared.documents(spark, sf), (), ("word",)))
 
 
 def w19c_approximate_types(spark, sf):
     """Merged sketches of two halves of the corpus."""
-    tokens = annotate.tokens(read_table(spark, sf, "documents"))
+    tokens = annotate.token_rows(shared.documents(spark, sf), (), ("word",))
     halves = [corpus.type_sketches(tokens.where(F.col("doc_id") % 2 == k)) for k in (0, 1)]
     return corpus.merged_types(halves[0].unionByName(halves[1]))
 
 
 def w19d_lexicon(spark, sf):
-    return corpus.lexicon(_annotated(spark, sf)).where("docs >= 20")
+    return shared.lexicon(spark, sf).select("lang", "value", "freq", "docs")
 
 
 def w19e_index(spark, sf):
-    postings = corpus.index(_annotated(spark, sf))
-    return postings.groupBy("value").agg(F.sum(F.size("hits")).alias("hits"), F.count(F.lit(1)).alias("chunks")).where("hits >= 50")
+    return shared.index(spark, sf).groupBy("value").agg(F.sum(F.size("hits")).alias("hits"), F.count(F.lit(1)).alias("chunks"))
+
+
+def w19f_subcorpora(spark, sf):
+    """Sizes of the HTML and the PDF part of each language."""
+    files = ingest.with_file_id(read_table(spark, sf, "pages"), read_table(spark, sf, "documents"))
+    sized = corpus.doc_sizes(files)
+    parts = [corpus.subcorpus(sized, F.col("kind") == k) for k in ("html", "pdf")]
+    return parts[0].unionByName(parts[1]).groupBy("kind", "lang").agg(F.count(F.lit(1)).alias("docs"), F.sum("word_tokens").alias("word_tokens"), F.sum("tokens").alias("tokens"))
 
 
 def w20_top_text_types(spark, sf):
@@ -113,22 +137,27 @@ QUERIES = {k: v for k, v in globals().items() if k[0] == "w" and k[1:3].isdigit(
 def meta_sql() -> str:
     tidy = lambda c: f"coalesce(nullif(trim(regexp_replace({c}, '[\\x00-\\x20]+', ' ', 'g')), ''), '(none)')"
     lists = lambda c, e: f"coalesce(string_agg(DISTINCT {e}, '|' ORDER BY {e}), '(none)') AS {c}"
+    many = {"countries": "n_name", "themes": "p_type", "disaster_types": "p_brand", "partners": "s_name", "subjects": "p_name", "delivery_flags": "l_returnflag", "source_regions": "r_name"}
     return f"""
         places AS (SELECT n_nationkey, n_name, r_name FROM nation LEFT JOIN region ON n_regionkey = r_regionkey),
-        ld AS (SELECT l_orderkey, n_name, r_name, p_type, p_brand FROM lineitem LEFT JOIN supplier ON l_suppkey = s_suppkey LEFT JOIN places ON s_nationkey = n_nationkey LEFT JOIN part ON l_partkey = p_partkey),
-        gl AS (SELECT l_orderkey, {lists("countries", "n_name")}, {lists("themes", "p_type")}, {lists("disaster_types", "p_brand")} FROM ld GROUP BY l_orderkey),
+        ld AS (SELECT l_orderkey, n_name, r_name, p_type, p_brand, s_name, p_name, l_returnflag FROM lineitem LEFT JOIN supplier ON l_suppkey = s_suppkey LEFT JOIN places ON s_nationkey = n_nationkey LEFT JOIN part ON l_partkey = p_partkey),
+        gl AS (SELECT l_orderkey, {", ".join(lists(c, e) for c, e in many.items())} FROM ld GROUP BY l_orderkey),
         rc AS (SELECT l_orderkey, r_name, count(*) AS n FROM ld WHERE r_name IS NOT NULL GROUP BY ALL),
         gr AS (SELECT l_orderkey, string_agg(CASE WHEN n > 1 THEN n || ' ' ELSE '' END || r_name, ' + ' ORDER BY r_name) AS region_combo FROM rc GROUP BY l_orderkey),
-        meta AS (SELECT doc_id, lang, {tidy("string_split(text, chr(10))[1]")} AS title, o_orderdate::DATE AS pub_date, year(o_orderdate)::INTEGER AS year, {tidy("source")} AS source_org,
+        meta AS (SELECT doc_id, lang, {tidy("string_split(text, chr(10))[1]")} AS title, o_orderdate::DATE AS pub_date, year(o_orderdate)::INTEGER AS year, {tidy("strftime(o_orderdate, '%Y-%m')")} AS month, {tidy("source")} AS source_org, {tidy("c_name")} AS org_name, {tidy("cp.r_name")} AS region,
             {tidy("c_mktsegment")} AS org_type, {tidy("o_orderpriority")} AS format, {tidy("o_orderstatus")} AS status, {tidy("cp.n_name")} AS country,
-            coalesce(countries, '(none)') AS countries, coalesce(themes, '(none)') AS themes, coalesce(disaster_types, '(none)') AS disaster_types, coalesce(region_combo, '(none)') AS region_combo
+            {", ".join(f"coalesce({c}, '(none)') AS {c}" for c in many)}, coalesce(region_combo, '(none)') AS region_combo
             FROM documents LEFT JOIN orders ON doc_id = o_orderkey LEFT JOIN customer ON o_custkey = c_custkey LEFT JOIN places cp ON c_nationkey = cp.n_nationkey
             LEFT JOIN gl ON gl.l_orderkey = doc_id LEFT JOIN gr ON gr.l_orderkey = doc_id)"""
 
 
 def words_sql(text: str, lang: str) -> str:
-    q = {k: v.replace("'", "''") for k, v in annotate.PIPELINES.items()}
-    return f"CASE WHEN {lang} = 'fr' THEN regexp_extract_all({text}, '{q['fr']}') ELSE regexp_extract_all({text}, '{q['en']}') END"
+    q = lambda regex: annotate.plain(regex).replace("'", "''")
+    found = lambda k: f"regexp_extract_all({text}, '{q(annotate.PIPELINES[k])}')"
+    two = lambda k: f"WHEN regexp_matches(w, '{q(annotate.PARTED[k])}') THEN [regexp_extract(w, '{q(annotate.PARTED[k])}', 1), regexp_extract(w, '{q(annotate.PARTED[k])}', 2)]"
+    el = f"WHEN regexp_matches(w, '{annotate.CONTRACTED}') THEN [regexp_extract(w, '{annotate.CONTRACTED}', 1), 'el']"
+    return f"""CASE {lang} WHEN 'fr' THEN {found("fr")} WHEN 'en' THEN flatten(list_transform({found("en")}, lambda w: CASE {two("en")} ELSE [w] END))
+        WHEN 'es' THEN flatten(list_transform({found("es")}, lambda w: CASE {two("es")} {el} ELSE [w] END)) ELSE {found("de")} END"""
 
 
 def tokens_sql(table: str = "documents", extra: str = "") -> str:
@@ -182,8 +211,10 @@ ORACLE_SQL = {
         SELECT lang, docs, word_tokens, tokens, round(share, 4) AS pdf_share, round(100 * pdf::DOUBLE / tokens, 4) AS weighted_pdf_share FROM b
         UNION ALL SELECT 'Total', sum(docs)::BIGINT, sum(word_tokens)::BIGINT, sum(tokens)::BIGINT, round(avg(share), 4), round(100 * sum(pdf)::DOUBLE / sum(tokens), 4) FROM b""",
     "w19b_distinct_types": f"WITH {tokens_sql()} SELECT lang, count(DISTINCT lower(word)) AS types FROM tokens WHERE regexp_matches(word, '[\\p{{L}}\\p{{N}}]') GROUP BY lang",
-    "w19d_lexicon": f"WITH {tokens_sql()} SELECT lang, lemma AS value, count(*) AS freq, count(DISTINCT doc_id) AS docs FROM tokens GROUP BY lang, lemma HAVING count(DISTINCT doc_id) >= 20",
-    "w19e_index": f"WITH {tokens_sql()} SELECT lemma AS value, count(*) AS hits, count(DISTINCT doc_id // {corpus.CHUNK_DOCS}) AS chunks FROM tokens GROUP BY lemma HAVING count(*) >= 50",
+    "w19d_lexicon": f"WITH {tokens_sql()} SELECT lang, lemma AS value, count(*) AS freq, count(DISTINCT doc_id) AS docs FROM tokens GROUP BY lang, lemma",
+    "w19e_index": f"WITH {tokens_sql()} SELECT lemma AS value, count(*) AS hits, count(DISTINCT doc_id // {corpus.CHUNK_DOCS}) AS chunks FROM tokens GROUP BY lemma",
+    "w13b_window": "SELECT lang, count(*) AS docs, min(o_orderdate::DATE) AS first, max(o_orderdate::DATE) AS last FROM documents JOIN orders ON doc_id = o_orderkey WHERE o_orderdate >= DATE '1996-01-01' AND o_orderdate < DATE '1999-07-01' GROUP BY lang",
+    "w19f_subcorpora": f"""WITH {_FILES} SELECT kind, lang, count(*) AS docs, sum(len(list_filter(w, lambda x: regexp_matches(x, '[\\p{{L}}\\p{{N}}]'))))::BIGINT AS word_tokens, sum(len(w))::BIGINT AS tokens FROM t GROUP BY kind, lang""",
     "w20_top_text_types": f"""WITH {corpus_meta_sql()}, u AS (SELECT 'countries' AS attribute, * FROM {_weights("countries", True)} UNION ALL SELECT 'org_type', * FROM {_weights("org_type", False)} UNION ALL SELECT 'themes', * FROM {_weights("themes", True)}),
         r AS (SELECT *, row_number() OVER (PARTITION BY lang, attribute ORDER BY weight DESC, value)::INTEGER AS place FROM u) SELECT lang, attribute, place, value, weight FROM r WHERE place <= 5""",
     "w21_geo_coverage": f"WITH {corpus_meta_sql()} SELECT lang, value, weight, {_SHARE} FROM {_weights('countries', True)} JOIN whole USING (lang)",

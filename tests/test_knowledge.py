@@ -27,21 +27,26 @@ def test_spanish_enumeration(spark):
 
 
 def test_definitions(spark):
-    docs = docs_of(spark, ("en", "A patrol actor is defined as a person who guards a road."), ("en", "Two patrol actors (defined as road guards) left."), ("en", "Rural patrol actor: a broad label for village guards."), ("en", "Nothing here."))
-    got = {r.doc_id: r for r in knowledge.definitions(docs, ["patrol actor"]).collect()}
+    docs = docs_of(spark, ("en", "In this leaflet a seed bank is understood as any shed where grain waits for spring."), ("en", "We drove past seed banks (the stores with blue doors) twice."), ("en", "Mountain seed bank: what hill farmers call a dry cellar."), ("en", "Nothing here."), ("en", "A seed bank is not described as a shop."), ("en", "A seed bank never means money."))
+    rows = knowledge.definitions(docs, ["seed bank"])
+    got = {r.doc_id: r for r in rows.collect()}
     assert set(got) == {0, 1, 2}
-    assert got[0].kind == "verbal" and got[0].definiendum == "patrol actor" and got[0].definiens == "a person who guards a road" and got[0].definiendum_kind == "concept"
-    assert got[1].kind == "para" and got[2].kind == "para" and got[2].definiendum_kind == "mwt" and not got[2].negated
+    assert got[0].kind == "verbal" and got[0].definiens == "any shed where grain waits for spring" and got[0].definiendum.endswith("seed bank")
+    assert got[1].kind == "para" and got[1].definiendum_kind == "mwt" and got[2].kind == "para" and got[2].definiendum == "mountain seed bank" and not got[2].negated
+    own = knowledge.definitions(docs_of(spark, ("en", "The seed banks are defined as cellars, not shops."), ("en", "A seed bank refers to a store.")), ["seed bank"])
+    assert {(r.doc_id, r.definiendum_kind, r.negated) for r in own.collect()} == {(0, "concept", True), (1, "concept", False)}
+    counts = {(r.kind, r.definiendum_kind): (r.definitions, r.negated) for r in knowledge.definition_counts(own.withColumn("corpus", own.lang)).collect()}
+    assert counts == {("verbal", "concept"): (2, 1)}
 
 
 def test_statement_that_defines_nothing(spark):
-    docs = docs_of(spark, ("es", "Los actores de patrulla no encajan en ninguna definición habitual."), ("es", "Los actores de patrulla llegan."))
-    assert [r.doc_id for r in knowledge.non_definitional(docs, ["actores de patrulla"]).collect()] == [0]
+    docs = docs_of(spark, ("es", "Nadie ha definido nunca qué es un banco de semillas."), ("es", "El banco de semillas abre el lunes."), ("en", "Seed banks were never defined by law."))
+    assert sorted(r.doc_id for r in knowledge.non_definitional(docs, ["banco de semillas", "seed bank"]).collect()) == [0, 2]
 
 
 def test_multi_word_terms(spark):
     docs = docs_of(spark, ("en", "It was the non-local rural patrol actor again."), ("es", "Un actor ilegal y un actor no estatal, o un actor con capacidad propia."))
-    got = {(r.lang, r.head, r.modifiers) for r in knowledge.modifiers(docs, {"en": ["actor"], "es": ["actor"]}).collect()}
+    got = {(r.lang, r.head, r.modifiers) for r in knowledge.modifiers(annotate.annotated_sentences(docs), {"en": ["actor"], "es": ["actor"]}).collect()}
     assert ("en", "actor", "non-local rural patrol") in got
     assert {("es", "actor", "ilegal"), ("es", "actor", "no estatal"), ("es", "actor", "con capacidad propia")} <= got
 
@@ -58,15 +63,39 @@ def test_variants_and_propositions(spark):
 def test_tokens_and_tags(spark):
     docs = docs_of(spark, ("en", "The non-state actor's 1,200 euros. He left!\nSee http://a.org/x now"), ("fr", "L'homme n'est pas là."), ("en", None))
     rows = annotate.annotated(docs).orderBy("doc_id", "pos").collect()
-    assert [r.word for r in rows if r.doc_id == 0] == ["The", "non-state", "actor's", "1,200", "euros", ".", "He", "left", "!", "See", "http://a.org/x", "now"]
+    assert [r.word for r in rows if r.doc_id == 0] == ["The", "non-state", "actor", "'s", "1,200", "euros", ".", "He", "left", "!", "See", "http://a.org/x", "now"]
     assert [r.word for r in rows if r.doc_id == 1] == ["L'", "homme", "n'", "est", "pas", "là", "."]
-    assert [r.sent_id for r in rows if r.doc_id == 0] == [0] * 6 + [1] * 3 + [2] * 3
-    assert [r.pos for r in rows if r.doc_id == 0] == list(range(12))
+    assert [r.sent_id for r in rows if r.doc_id == 0] == [0] * 7 + [1] * 3 + [2] * 3
+    assert [r.pos for r in rows if r.doc_id == 0] == list(range(13))
     tags = {r.word: r.tag for r in rows}
     assert tags["The"] == "DET" and tags["1,200"] == "NUM" and tags["."] == "PUNCT" and tags["est"] == "AUX"
-    model = annotate.fit_hmm(annotate.annotated(docs))
-    fast, slow = (sorted(map(str, f(docs, model).collect())) for f in (annotate.tag_by_hmm, annotate.tag_row_by_row))
+    sentences = annotate.annotated_sentences(docs)
+    model = annotate.fit_hmm(sentences)
+    fast, slow = (sorted(map(str, f(sentences, model).collect())) for f in (annotate.tag_by_hmm, annotate.tag_row_by_row))
     assert fast == slow
+    shares = {r.tagger: (r.tokens, r.agreed) for r in annotate.agreement(sentences, model).collect()}
+    assert set(shares) == {"trained", "commonest"} and all(0 < agreed <= n == len(rows) for n, agreed in shares.values())
+
+
+def test_tokens_of_each_language(spark):
+    docs = docs_of(spark, ("en", "Don't take the dog's bone, we’ll go"), ("es", "Iba al mercado del pueblo a comprarlas y dándole pan, Carlos"), ("de", "Geht's"))
+    got = {}
+    for r in annotate.tokens(docs).orderBy("doc_id", "pos").collect():
+        got.setdefault(r.doc_id, []).append(r.word)
+    assert got[0] == ["Do", "n't", "take", "the", "dog", "'s", "bone", ",", "we", "’ll", "go"]
+    assert got[1] == ["Iba", "a", "el", "mercado", "de", "el", "pueblo", "a", "comprar", "las", "y", "dándo", "le", "pan", ",", "Carlos"]
+    assert got[2] == ["Geht's"]
+
+
+def test_long_words_and_chains(spark):
+    """Text without spaces or with endless lists neither recurses nor starts over at each character."""
+    n = 100_000
+    texts = ["x" * 1_000_000, "1," * n + "1", "a-" * n + "a", "a." * n, "a@" + "b." * n + "com", "a," * n, "it's" * n, "x, " * n + "and other seed banks."]
+    docs = docs_of(spark, *[(k, t) for t in texts for k in ("en", "es", "fr")]).repartition(8)
+    sizes = {r.doc_id: r.n for r in annotate.annotated(docs).groupBy("doc_id").count().withColumnRenamed("count", "n").collect()}
+    assert sizes[0] == 1 and sizes[3] == 1 and sizes[6] == 1 and sizes[9] == 2 * n and len(sizes) == len(texts) * 3
+    found = knowledge.krc(docs, ["seed bank"])
+    assert found.count() > 0 and knowledge.definitions(docs, ["seed bank"]).count() == 0
 
 
 PATTERNS = ["lemma=be tag=DET tag=NOUN", "tag=NOUN tag=NOUN", "word=the [] lemma=of", "lemma=and"]
@@ -74,17 +103,21 @@ PATTERNS = ["lemma=be tag=DET tag=NOUN", "tag=NOUN tag=NOUN", "word=the [] lemma
 
 @pytest.mark.parametrize("pattern", PATTERNS)
 def test_three_plans_agree(spark, pattern):
-    tokens = annotate.annotated(spark.read.parquet("/root/testdata/sf0.001/documents.parquet")).cache()
-    got = [{(r.doc_id, r.sent_id, r.pos, r.length, r.hit) for r in query.run(tokens, pattern, how).collect()} for how in "ABC"]
+    rows = annotate.annotated_sentences(spark.read.parquet("/root/testdata/sf0.001/documents.parquet")).cache()
+    attr = query.anchors(query.parse(pattern))[0][1].attribute if query.anchors(query.parse(pattern)) else "lemma"
+    lexicon, index = corpus.lexicon(rows, attr), corpus.index(rows, attr, 50)
+    got = [{(r.doc_id, r.sent_id, r.pos, r.length, r.hit) for r in query.run(rows, pattern, how, lexicon, index).collect()} for how in "ABC"]
     assert got[0] == got[1] == got[2] and got[0]
 
 
 def test_captures_and_quantifiers(spark):
-    tokens = annotate.annotated(docs_of(spark, ("en", "It is a very plain old house and it is the end."))).cache()
+    tokens = annotate.annotated_sentences(docs_of(spark, ("en", "It is a very plain old house and it is the end."))).cache()
     (first, second) = query.run(tokens, "lemma=be tag=DET (tag=ADV|NOUN)+:what").orderBy("pos").collect()
     assert first.what == "very plain old house" and second.what == "end" and first.hit == "is a very plain old house"
-    rows = query.kwic(tokens, query.run(tokens, "word=plain", "C"), 2).collect()
-    assert [(r.left, r.hit, r.right) for r in rows] == [("a very", "plain", "old house")]
+    for how in "AC":
+        assert [(r.left, r.hit, r.right) for r in query.kwic(tokens, "word=plain", 2, how).collect()] == [("a very", "plain", "old house")]
+        assert [(r.left, r.hit, r.right) for r in query.kwic(tokens, "word=It", 2, how).collect()] == [("", "It", "is a")]
+    assert [r.hit for r in query.run(tokens, "[] []", "C").orderBy("pos").collect()] == ["It is", "a very", "plain old", "house and", "it is", "the end"]
     with pytest.raises(ValueError):
         query.parse("colour=red")
     with pytest.raises(ValueError):
@@ -92,7 +125,7 @@ def test_captures_and_quantifiers(spark):
 
 
 def test_planner(spark):
-    lexicon = spark.createDataFrame([("en", "rare", 5, 5), ("en", "the", 10**6, 10**5)], "lang string, value string, freq long, docs long")
+    lexicon = spark.createDataFrame([("lemma", "en", "rare", 5, 5), ("word", "en", "the", 10**6, 10**5)], "attr string, lang string, value string, freq long, docs long")
     plan = lambda p: query.plan(query.rewrite(query.parse(p)), lexicon)
     assert plan("word=the lemma=rare") == "B" and plan("word=the tag=NOUN") == "C" and plan("word=the tag=ADJ* tag=NOUN") == "A"
     assert query.rewrite(query.parse("[]{0,0} [] []")) == (query.Test(None, (), 2, 2),)
@@ -112,9 +145,9 @@ def test_markup_and_storage(spark, tmp_path):
     assert row.xml == '<doc doc_id="1" source="a &quot;b&quot;">\nx &lt; y &amp; z\n</doc>'
     markup.write_chunks(markup.doc_xml(docs, ("doc_id",)), str(tmp_path / "x"))
     assert "x &lt; y" in "\n".join(r.value for r in spark.read.text(str(tmp_path / "x")).collect())
-    tokens = annotate.annotated(docs_of(spark, ("en", "One two."), ("fr", "Un deux."))).selectExpr("*", "'c' AS corpus", "'pdf' AS kind")
-    built = corpus.build(tokens, str(tmp_path / "c"))
-    assert corpus.subcorpus(built, "lang = 'fr'").count() == 3 and "PartitionFilters: [isnotnull(lang" in corpus.subcorpus(built, "lang = 'fr'")._jdf.queryExecution().toString()
+    tokens = annotate.annotated_sentences(docs_of(spark, ("en", "One two."), ("fr", "Un deux."))).selectExpr("*", "'c' AS corpus", "'pdf' AS kind")
+    built = corpus.build(tokens, str(tmp_path / "c"), ("corpus", "lang", "kind"))
+    assert annotate.token_rows(corpus.subcorpus(built, "lang = 'fr'")).count() == 3 and "PartitionFilters: [isnotnull(lang" in corpus.subcorpus(built, "lang = 'fr'")._jdf.queryExecution().toString()
     assert {(r.value, r.freq) for r in corpus.lexicon(tokens).collect()} >= {(".", 1), ("two", 1)}
 
 

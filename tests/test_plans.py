@@ -40,10 +40,14 @@ def test_filters_reach_the_scan(spark):
 
 
 def test_no_pattern_plan_is_a_cartesian_product(spark):
-    tokens = annotate.annotated(docs(spark))
+    rows = annotate.annotated_sentences(docs(spark))
+    lexicon, index = corpus.lexicon(rows), corpus.index(rows)
     for how in "ABC":
-        assert "Cartesian" not in sql.explained(query.run(tokens, "lemma=be tag=DET tag=NOUN", how))
-    assert sql.exchanges(query.run(tokens, "lemma=be tag=DET tag=NOUN", "C")) <= 2
+        plan = query.run(rows, "lemma=be tag=DET tag=NOUN", how, lexicon, index)
+        assert "Cartesian" not in sql.explained(plan)
+        if how != "B":  # no token leaves its row
+            assert sql.exchanges(plan) == 0
+    assert sql.exchanges(query.kwic(rows, "lemma=be tag=DET tag=NOUN", 3)) == 0
 
 
 def test_range_and_salted_joins(spark):
