@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -146,6 +149,64 @@ def label_by_join(docs: DataFrame, profile: DataFrame, sizes=(1, 2, 3)) -> DataF
     return scored.unionByName(other)
 
 
+CHARS = 1 << 20  # that label_by_table scores at a time
+
+
+def label_by_table(docs: DataFrame, profile: DataFrame, sizes=(1, 2, 3)) -> DataFrame:
+    """The same as label_by_join without a join or shuffle: n-grams are numbers made of their characters,
+    looked up in sorted arrays of the profile, which is of bounded size. In Arrow batches of lines."""
+    rows = profile.collect()  # k x languages
+    grams = sorted({r.gram for r in rows})
+    place = {g: i for i, g in enumerate(grams)}
+    weights = np.zeros((len(grams), len(LANGUAGES)), np.int64)
+    for r in rows:
+        weights[place[r.gram], LANGUAGES.index(r.lang)] = r.weight
+    tables = {}
+    for n in sizes:
+        own = [g for g in grams if len(g) == n]
+        codes = np.array([_code(g) for g in own], np.uint64)
+        order = np.argsort(codes)
+        tables[n] = codes[order], weights[[place[own[i]] for i in order]].reshape(-1, len(LANGUAGES))
+    lines = docs.select("doc_id", F.posexplode(split_lines(F.col("text"))).alias("line_no", "raw"))
+    lines = lines.select("doc_id", "line_no", F.octet_length("raw").cast("long").alias("bytes"), F.lower(clean_line(F.col("raw"))).alias("clean"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names = np.array([*LANGUAGES, "unknown", "short"])
+        for batch in batches:
+            texts = batch.column(3).to_pylist()
+            marked = ["_" + t.replace(" ", "_\0_") + "_\0" for t in texts]
+            starts = np.cumsum([0, *map(len, marked)])
+            chars = np.frombuffer("".join(marked).encode("utf-32-le"), "<u4").astype(np.uint64)
+            scores, met = np.zeros((len(texts), len(LANGUAGES))), np.zeros(len(texts))
+            for a in range(0, len(chars), CHARS):
+                part = chars[a : a + CHARS + max(sizes) - 1]
+                line = np.searchsorted(starts, np.arange(a, min(a + CHARS, len(chars))), side="right") - 1
+                for n, (codes, own) in tables.items():
+                    here = min(len(line), len(part) - n + 1)
+                    if not len(codes) or here <= 0:
+                        continue
+                    code = part[:here]
+                    for k in range(1, n):
+                        code = (code << np.uint64(21)) | part[k : here + k]
+                    at = np.searchsorted(codes, code).clip(max=len(codes) - 1)
+                    hit = np.flatnonzero(codes[at] == code)
+                    met += np.bincount(line[hit], minlength=len(texts))
+                    for k in range(len(LANGUAGES)):
+                        scores[:, k] += np.bincount(line[hit], own[at[hit], k], len(texts))
+            short = np.array([len(t) <= MAX_SHORT for t in texts], bool)
+            label = np.where(short, len(LANGUAGES) + 1, np.where(met > 0, scores.argmax(1) if len(texts) else 0, len(LANGUAGES)))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(names[label], pa.string()), batch.column(2)], ["doc_id", "line_no", "label", "bytes"])
+
+    return lines.mapInArrow(run, "doc_id long, line_no int, label string, bytes long")
+
+
+def _code(gram: str) -> int:
+    out = 0
+    for c in gram:
+        out = out << 21 | ord(c)
+    return out
+
+
 def hashed_weights(profile: DataFrame, bits: int = 16) -> list[list[int]]:
     """Weights by bucket and language; the profile is of bounded size and so is the table."""
     rows = profile.select(F.pmod(F.xxhash64("gram"), F.lit(1 << bits)).cast("int").alias("b"), "lang", "weight").groupBy("b", "lang").agg(F.max("weight").alias("w")).collect()

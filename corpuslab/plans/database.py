@@ -126,6 +126,12 @@ def w42b_lid_profile_join(spark, sf):
     return labels.groupBy("label").agg(F.count(F.lit(1)).alias("lines"), F.sum("bytes").alias("bytes"))
 
 
+def w42c_lid_profile_table(spark, sf):
+    docs = read_table(spark, sf, "documents")
+    labels = lid.label_by_table(docs, lid.fit_profile(docs))
+    return labels.groupBy("label").agg(F.count(F.lit(1)).alias("lines"), F.sum("bytes").alias("bytes"))
+
+
 def w43_lid_confusion(spark, sf):
     return lid.confusion(_mix(spark, sf, keep=("lang",)))
 
@@ -225,6 +231,7 @@ ORACLE_SQL = {
         SELECT doc_id, lang, part, total_bytes, round((100 * part - 80 * total_bytes)::DOUBLE / total_bytes, 6) AS over FROM by_language
         WHERE 100 * part - 80 * total_bytes BETWEEN 0 AND 5 * total_bytes ORDER BY over, doc_id LIMIT 20""",
     "w42b_lid_profile_join": _profile_sql(),
+    "w42c_lid_profile_table": _profile_sql(),
     "w43b_whole_document": rf"""WITH flat_docs AS (SELECT doc_id, lang, regexp_replace(text, '[\x00-\x1F\x7F]', ' ', 'g') AS text FROM documents), {lines_sql("flat_docs", text="text")}
         SELECT lang, label, count(*) AS docs FROM line_labels JOIN (SELECT doc_id, lang FROM documents) USING (doc_id) GROUP BY lang, label""",
     "w43c_ablations": " UNION ALL ".join(f"(WITH {mix_sql(**(rules if rules.get('rounds') != 'fixpoint' else {'rounds': 5}))} SELECT class_kind, count(*) AS docs, '{name}' AS variant FROM mix GROUP BY class_kind)" for name, rules in ABLATIONS.items()),
