@@ -7,9 +7,11 @@ vectors of the units around it. A document is the mean of the context vectors of
 of its shapes. A two-layer network, trained by Adam in numpy, turns that into a logit, and a
 temperature fitted on a part it didn't see makes it a probability.
 
-The fit uses at most ``SAMPLE_DOCS`` labelled rows and ``SAMPLE_BYTES`` of text, those with the
-least hash of their id; these bounds hold what the driver holds. The model is of fixed size
-(2 tables of ROWS x DIMS and the network), and scoring is a map over whole texts.
+Context vectors are sums over the whole texts of all documents, labelled or not: each of a number of
+tasks set by the cluster's cores adds up tables of fixed size, whole numbers, and these are added
+by blocks. The network is fitted on at most ``SAMPLE_DOCS`` labelled rows and ``SAMPLE_BYTES`` of text,
+those with the least hash of their id; these bounds hold what the driver holds. The model is of fixed
+size (2 tables of ROWS x DIMS and the network), and scoring is a map over whole texts.
 
 Defined cases: null and empty texts have zero vectors and get the score of that. Labels that are
 null or of null or held-out ids teach nothing; of several for an id the mean decides, ties for 1.
@@ -19,12 +21,13 @@ Rows that repeat an id are scored each; an empty table gives an empty result.
 
 from __future__ import annotations
 
-import re
+import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -38,70 +41,160 @@ WINDOW = 2
 NONZERO = 6
 SAMPLE_DOCS = 6000
 SAMPLE_BYTES = 48_000_000
+ROW_BYTES = 100  # that a row counts for besides its text
 VALIDATION = 5  # one in so many sampled rows only sets the temperature and the stopping point
 EPOCHS = 60
-MEMO = 150_000
+MEMO = 300_000
 GATHER = 200_000
+GROUP_BYTES = 4_000_000  # of text, cut into words in one step
+CHUNK = 1_000_000  # units whose neighbours are added up at a time
+TASKS_A_CORE = 2
+BLOCKS = 16  # of a table, that are added by a task each
 #: Classes of bytes: A upper case, 9 digits, a other letters and all of non-ASCII text.
 CLASSES = bytes(ord("A") if 65 <= b <= 90 else ord("a") if 97 <= b <= 122 or b >= 128 else ord("9") if 48 <= b <= 57 else b for b in range(256))
-RUN = re.compile(rb"(.)\1+", re.S)
 
 
 def held_out(doc_id: Column) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 3 == 1, F.lit(False))
 
 
-class Units(dict):
-    """word -> row of the word + ROWS x row of its shape."""
+class Units:
+    """The two units of each word, as row of the word + ROWS x row of its shape."""
+
+    def __init__(self):
+        self.known: dict[bytes, int] = {}
+        self.shapes: dict[bytes, int] = {}
+
+    def _learn(self, words: list[bytes]) -> None:
+        """Shapes are cut out of all words at once: a byte that is as the one before goes."""
+        classes = np.frombuffer(b"\n".join(words).translate(CLASSES), np.uint8)
+        runs = np.append(True, classes[1:] != classes[:-1])[: len(classes)]
+        if len(self.shapes) > MEMO:
+            self.shapes.clear()
+        for word, shape in zip(words, classes[runs].tobytes().split(b"\n")):
+            if (code := self.shapes.get(shape[:12])) is None:
+                self.shapes[shape[:12]] = code = ROWS * (xxhash.xxh32_intdigest(shape[:12], 2) % ROWS)
+            self.known[word] = xxhash.xxh32_intdigest(word, 1) % ROWS + code
+
+    def of(self, texts: pa.Array) -> tuple[tuple[np.ndarray, np.ndarray], np.ndarray]:
+        """texts: without nulls. Rows of words and of shapes of all texts on end, and how many each text has."""
+        split = pc.ascii_split_whitespace(texts)
+        found = split.flatten().dictionary_encode()
+        words = found.dictionary.cast(pa.binary()).to_pylist()
+        if len(self.known) > MEMO:
+            self.known.clear()
+        self.known[b""] = -1
+        self._learn([w for w in words if w not in self.known])
+        codes = np.fromiter(map(self.known.__getitem__, words), np.int64, len(words))[found.indices.to_numpy(zero_copy_only=False)]
+        counts = pc.list_value_length(split).to_numpy(zero_copy_only=False).astype(np.int64)
+        if len(blank := np.flatnonzero(codes == -1)):  # an edge of white space is no word
+            counts = counts - np.bincount(np.searchsorted(counts.cumsum(), blank, side="right"), minlength=len(counts))
+            codes = np.delete(codes, blank)
+        again = np.zeros(len(codes), np.int64)
+        again[1:] = codes[1:] == codes[:-1]
+        starts = counts.cumsum() - counts
+        again[starts[counts > 0]] = 0
+        return ((codes % ROWS).astype(np.int32), ((codes // ROWS + again * 7919) % ROWS).astype(np.int32)), counts
 
-    def __missing__(self, word: bytes) -> int:
-        shape = RUN.sub(rb"\1", word.translate(CLASSES))[:12]
-        self[word] = code = xxhash.xxh32_intdigest(word, 1) % ROWS + ROWS * (xxhash.xxh32_intdigest(shape, 2) % ROWS)
-        return code
 
-    def of(self, text: bytes) -> tuple[np.ndarray, np.ndarray]:
-        if len(self) > MEMO:
-            self.clear()
-        words = text.split()
-        codes = np.fromiter(map(self.__getitem__, words), np.int64, len(words))
-        again = np.zeros(len(words), np.int64)
-        again[1:] = codes[1:] == codes[:-1]
-        return (codes % ROWS).astype(np.int32), ((codes // ROWS + again * 7919) % ROWS).astype(np.int32)
+def grouped(texts: pa.Array) -> Iterator[pa.Array]:
+    """Texts, nulls as empty ones, some at a time; a long one is by itself."""
+    total = pc.binary_length(texts).fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64).cumsum()
+    first = 0
+    while first < len(texts):
+        stop = max(first + 1, int(np.searchsorted(total, (total[first - 1] if first else 0) + GROUP_BYTES, side="right")))
+        yield texts.slice(first, stop - first).fill_null("")
+        first = stop
 
 
-def index_vectors(seed: int) -> np.ndarray:
+def index_parts(seed: int) -> tuple[np.ndarray, np.ndarray]:
+    """Columns and signs of the NONZERO places of each index vector."""
     rng = np.random.default_rng(seed)
-    out = np.zeros((ROWS, DIMS), np.float32)
     columns = rng.permuted(np.tile(np.arange(DIMS), (ROWS, 1)), axis=1)[:, :NONZERO]
-    np.put_along_axis(out, columns, rng.choice(np.array([-1, 1], np.float32), (ROWS, NONZERO)), 1)
+    return columns, rng.choice(np.array([-1, 1], np.int64), (ROWS, NONZERO))
+
+
+def index_vectors(seed: int) -> np.ndarray:
+    columns, signs = index_parts(seed)
+    out = np.zeros((ROWS, DIMS), np.int64)
+    np.put_along_axis(out, columns, signs, 1)
     return out
 
 
-def context_vectors(texts: list[np.ndarray], seed: int) -> np.ndarray:
-    """Row by row the sum of the index vectors within WINDOW, itself included, at unit length."""
-    index, out = index_vectors(seed), np.zeros((ROWS, DIMS), np.float64)
-    units = np.concatenate([np.concatenate((t, np.full(WINDOW, -1, np.int32))) for t in texts])  # gaps part texts
-    for shift in range(-WINDOW, WINDOW + 1):
-        near = np.roll(units, shift)
-        both = (units >= 0) & (near >= 0)
-        at, other = units[both], near[both]
-        for d in range(DIMS):
-            out[:, d] += np.bincount(at, index[other, d], ROWS)
-    length = np.linalg.norm(out, axis=1, keepdims=True)
+class Neighbours:
+    """Row by row the sum of the index vectors within WINDOW, the row's own included."""
+
+    def __init__(self, seed: int):
+        self.columns, self.signs = index_parts(seed)
+        self.index, self.seen = index_vectors(seed), np.zeros(ROWS, np.int64)
+        self.sums = np.zeros(ROWS * DIMS)  # whole numbers
+
+    def add(self, units: np.ndarray) -> None:
+        """units: of texts, with WINDOW times -1 behind each."""
+        for k in range(0, len(units), CHUNK):
+            part = units[k : k + CHUNK + WINDOW].astype(np.int64)
+            here = min(CHUNK, len(units) - k)
+            own = part[:here]
+            self.seen += np.bincount(own[own >= 0], minlength=ROWS)
+            pairs = []
+            for shift in range(1, WINDOW + 1):
+                near = part[shift : here + shift]
+                left = own[: len(near)]
+                pairs.append((left * ROWS + near)[(left >= 0) & (near >= 0)])
+            keys, times = np.unique(np.concatenate(pairs), return_counts=True)
+            left, near = keys // ROWS, keys % ROWS
+            for a, b in ((left, near), (near, left)):
+                for j in range(NONZERO):
+                    self.sums += np.bincount(a * DIMS + self.columns[b, j], times * self.signs[b, j], ROWS * DIMS)
+
+    def total(self) -> np.ndarray:
+        return self.sums.astype(np.int64).reshape(ROWS, DIMS) + self.seen[:, None] * self.index
+
+
+def neighbour_sums(docs: DataFrame, text_col: str) -> list[np.ndarray]:
+    """Neighbours.total() of words and of shapes over all texts."""
+    spark = docs.sparkSession
+    texts = docs.select(F.col(text_col).alias("text")).coalesce(TASKS_A_CORE * spark.sparkContext.defaultParallelism)
+
+    @tidied
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        memo, kinds = Units(), [Neighbours(k) for k in (0, 1)]
+        for batch in batches:
+            for some in grouped(batch.column(0)):
+                units, counts = memo.of(some)
+                gaps = np.repeat(counts.cumsum(), WINDOW)
+                for own, rows in zip(kinds, units):
+                    own.add(np.insert(rows, gaps, -1))
+        for k, own in enumerate(kinds):
+            for block, part in enumerate(np.split(own.total(), BLOCKS)):
+                yield pa.RecordBatch.from_arrays([pa.array([k], pa.int32()), pa.array([block], pa.int32()), pa.array([zlib.compress(part.tobytes(), 1)])], ["kind", "block", "sums"])
+
+    def add(table: pa.Table) -> pa.Table:
+        total = sum(np.frombuffer(zlib.decompress(x.as_py()), np.int64) for x in table.column("sums"))
+        return pa.table({"kind": table.column("kind")[:1], "block": table.column("block")[:1], "sums": [total.tobytes()]})
+
+    schema = "kind int, block int, sums binary"
+    parts = {(r.kind, r.block): np.frombuffer(r.sums, np.int64) for r in texts.mapInArrow(run, schema).groupBy("kind", "block").applyInArrow(add, schema).collect()}  # 2 tables
+    return [np.concatenate([parts[k, b] for b in range(BLOCKS)]).reshape(ROWS, DIMS) if parts else np.zeros((ROWS, DIMS), np.int64) for k in (0, 1)]
+
+
+def context_vectors(sums: np.ndarray, seed: int) -> np.ndarray:
+    """At unit length."""
+    length = np.linalg.norm(sums.astype(np.float64), axis=1, keepdims=True)
     # a unit never met keeps its index vector, so that it still counts as one
-    return np.where(length > 0, out / np.maximum(length, 1e-9), index / np.sqrt(NONZERO)).astype(np.float32)
+    return np.where(length > 0, sums / np.maximum(length, 1e-9), index_vectors(seed) / np.sqrt(NONZERO)).astype(np.float32)
 
 
-def pooled(tables: tuple[np.ndarray, np.ndarray], texts: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
-    """A row of means a text, and the logarithm of its number of words."""
-    out = np.zeros((len(texts), 2 * DIMS + 1), np.float32)
-    for i, pair in enumerate(texts):
-        n = len(pair[0])
-        if n:
-            for k, (table, units) in enumerate(zip(tables, pair)):
-                total = sum(table[units[a : a + GATHER]].sum(0, dtype=np.float64) for a in range(0, n, GATHER))
+def pooled(tables: tuple[np.ndarray, np.ndarray], units: tuple[np.ndarray, np.ndarray], counts: np.ndarray) -> np.ndarray:
+    """A row of means a text, and the logarithm of its number of words. units: of all texts on end."""
+    out = np.zeros((len(counts), 2 * DIMS + 1), np.float32)
+    ends = counts.cumsum()
+    for i, (end, n) in enumerate(zip(ends.tolist(), counts.tolist())):
+        for k, (table, rows) in enumerate(zip(tables, units)):
+            if n:
+                total = sum(table[rows[a : min(a + GATHER, end)]].sum(0, dtype=np.float64) for a in range(end - n, end, GATHER))
                 out[i, k * DIMS : (k + 1) * DIMS] = total / n
-        out[i, -1] = np.log1p(n) / 10
+    out[:, -1] = np.log1p(counts) / 10
     return out
 
 
@@ -171,10 +264,10 @@ class Model:
         net = self.network
         return self.tables, net and (net.mean, net.spread, net.weights, net.temperature), self.constant
 
-    def scores(self, texts: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
+    def scores(self, memo: Units, texts: pa.Array) -> np.ndarray:
         if self.network is None:
             return np.full(len(texts), self.constant)
-        return self.network.probability(pooled(self.tables, texts))
+        return np.concatenate([np.zeros(0), *(self.network.probability(pooled(self.tables, *memo.of(some))) for some in grouped(texts))])
 
 
 def rebuilt(plain: tuple) -> Model:
@@ -183,19 +276,20 @@ def rebuilt(plain: tuple) -> Model:
 
 
 def training_sample(docs: DataFrame, labels: DataFrame, id_col: str, text_col: str, label_col: str) -> list[tuple[bytes, int]]:
-    """Whole texts with labels, in the order of a hash of the id, within both bounds. Ids are
-    chosen first, from the labels alone; only chosen texts are read out."""
-    marks = labels.select(F.col(id_col).cast("long").alias("_id"), F.col(label_col).alias("_y")).where(F.col("_id").isNotNull() & F.col("_y").isNotNull())
-    chosen = marks.where(~held_out(F.col("_id"))).groupBy("_id").agg((F.avg("_y") >= 0.5).cast("int").alias("_y")).orderBy(F.xxhash64("_id"), "_id").limit(SAMPLE_DOCS)
+    """Whole texts with labels, in the order of a hash of the id, within both bounds: an id whose
+    texts no longer fit is passed over for the next. Ids are chosen from labels of rows that docs has;
+    only chosen texts are read out."""
     texts = docs.select(F.col(id_col).cast("long").alias("_id"), F.coalesce(F.col(text_col), F.lit("")).alias("_t"))
+    marks = labels.select(F.col(id_col).cast("long").alias("_id"), F.col(label_col).alias("_y")).where(F.col("_id").isNotNull() & F.col("_y").isNotNull())
+    marks = marks.where(~held_out(F.col("_id"))).groupBy("_id").agg((F.avg("_y") >= 0.5).cast("int").alias("_y"))
+    chosen = marks.join(texts.select("_id"), "_id", "left_semi").orderBy(F.xxhash64("_id"), "_id").limit(SAMPLE_DOCS)
     rows = texts.join(F.broadcast(chosen), "_id")  # at most SAMPLE_DOCS ids
-    sized = sorted((r.h, r._id, r.n) for r in rows.select(F.xxhash64("_id").alias("h"), "_id", F.octet_length("_t").alias("n")).collect())
+    sizes = rows.groupBy("_id").agg(F.sum(F.octet_length("_t").cast("long") + ROW_BYTES).alias("n")).select(F.xxhash64("_id").alias("h"), "_id", "n")
     within, used = [], 0
-    for _, doc, n in sized:
-        if used + n > SAMPLE_BYTES:
-            break
-        within.append(doc)
-        used += n
+    for r in sorted(sizes.collect()):
+        if used + r.n <= SAMPLE_BYTES:
+            within.append(r._id)
+            used += r.n
     if not within:
         return []
     place = {doc: k for k, doc in enumerate(within)}
@@ -210,9 +304,9 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     if len(y) < 2 * VALIDATION or y.min() == y.max():
         return Model(None, None, (y.sum() + 1) / (len(y) + 2))
     memo = Units()
-    texts = [memo.of(t) for t, _ in sample]
-    tables = tuple(context_vectors([t[k] for t in texts], k) for k in (0, 1))
-    return Model(tables, train(pooled(tables, texts), y))
+    parts = [memo.of(some) for some in grouped(pa.array([t.decode() for t, _ in sample], pa.large_string()))]
+    tables = tuple(context_vectors(sums, k) for k, sums in enumerate(neighbour_sums(docs, text_col)))
+    return Model(tables, train(np.concatenate([pooled(tables, *part) for part in parts]), y))
 
 
 def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -223,11 +317,8 @@ def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str =
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         memo, own = Units(), rebuilt(shared.value)
         for batch in batches:
-            for k in range(0, batch.num_rows, 256):
-                some = batch.slice(k, 256)
-                texts = [memo.of(t.as_py() or b"") for t in some.column(2).cast(pa.large_binary())]
-                p = own.scores(texts)
-                yield pa.RecordBatch.from_arrays([some.column(0), some.column(1), pa.array(p), pa.array((p >= 0.5).astype(np.int32))], ["doc_id", "held_out", "score", "predicted"])
+            p = own.scores(memo, batch.column(2))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(p), pa.array((p >= 0.5).astype(np.int32))], ["doc_id", "held_out", "score", "predicted"])
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), held_out(F.col(id_col)).alias("held_out"), F.col(text_col).alias("text"))
     return rows.mapInArrow(run, "doc_id long, held_out boolean, score double, predicted int")
@@ -241,10 +332,6 @@ def keep_good(docs: DataFrame, model: Model, text_col: str = "text") -> DataFram
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         memo, own = Units(), rebuilt(shared.value)
         for batch in batches:
-            at = batch.schema.names.index(text_col)
-            for k in range(0, batch.num_rows, 256):
-                some = batch.slice(k, 256)
-                texts = [memo.of(t.as_py() or b"") for t in some.column(at).cast(pa.large_binary())]
-                yield some.filter(pa.array(own.scores(texts) >= 0.5))
+            yield batch.filter(pa.array(own.scores(memo, batch.column(batch.schema.names.index(text_col))) >= 0.5))
 
     return docs.mapInArrow(run, docs.schema)

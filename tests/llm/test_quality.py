@@ -1,6 +1,7 @@
 import zlib
 
 import numpy as np
+import pyarrow as pa
 
 from corpuslab.llm import quality
 
@@ -43,3 +44,31 @@ def test_edges(spark):
     again = {r.doc_id: r.score for r in quality.score(many, quality.fit(many, labels)).collect()}
     assert again == {r.doc_id: r.score for r in quality.score(many, model).collect()}
     assert len(quality.score(docs, model).collect()) == 4 and quality.score(docs.limit(0), model).count() == 0
+
+
+def test_the_sample_passes_over_what_does_not_fit(spark, monkeypatch):
+    monkeypatch.setattr(quality, "SAMPLE_BYTES", 40_000)
+    many = spark.range(90).selectExpr("id AS doc_id", "if(id = 7, repeat('long ', 9000), if(id % 2 = 0, 'Plain words stand here.', '### ### !!!')) AS text")
+    labels = many.selectExpr("doc_id", "int(doc_id % 2 = 0) AS quality").union(spark.range(1000, 9000).selectExpr("id", "0"))
+    sample = quality.training_sample(many.union(many.where("doc_id = 8")), labels, "doc_id", "text", "quality")
+    wanted = [i for i in range(90) if i != 7 and zlib.crc32(str(i).encode()) % 3 != 1]
+    assert len(sample) == len(wanted) + (8 in wanted)
+    monkeypatch.setattr(quality, "SAMPLE_BYTES", 300)
+    assert len(quality.training_sample(many, labels, "doc_id", "text", "quality")) == 2
+
+
+def test_neighbour_sums_over_all_texts(spark, monkeypatch):
+    monkeypatch.setattr(quality, "CHUNK", 7)
+    texts = ["a b a c", "", None, "c", "b b A 12 a a a a a a a"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    memo = quality.Units()
+    for k, got in enumerate(quality.neighbour_sums(docs, "text")):
+        index, want = quality.index_vectors(k), np.zeros((quality.ROWS, quality.DIMS), np.int64)
+        for t in texts:
+            units = memo.of(pa.array([t or ""]))[0][k]
+            for i, u in enumerate(units):
+                want[u] += index[units[max(0, i - 2) : i + 3]].sum(0)
+        assert (got == want).all()
+    both, counts = memo.of(pa.array(["", " x  x ", "x", "\t", "y"]))
+    assert counts.tolist() == [0, 2, 1, 0, 1] and len(both[0]) == 4 and both[1][0] != both[1][1] and both[1][0] == both[1][2]
+    assert (quality.neighbour_sums(docs.limit(0), "text")[0] == 0).all()
