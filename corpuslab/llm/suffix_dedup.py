@@ -15,8 +15,9 @@ run of windows that share it.
    at a time where those fit 64 bits (24, 72, LENGTH bytes deep), else by pairs. Kasai's common prefixes, computed for many runs in step, say where
    neighbours agree on LENGTH bytes; of such neighbours all but the first in the order of
    documents are marked.
-4. Shards of one range are merged: the distinct windows of each, already sorted, are looked up
-   by binary search in those of the others, and the later ones marked too.
+4. Shards of one range are merged: 128 bits of each distinct window, sorted, are dealt on by those bits
+   and looked up by binary search in those of the shards before; the later ones are marked too. So no
+   task gets more of a range, however large, than the share of one in MERGE_PARTS or so.
 5. Marks are united per document and bytes are removed.
 
 Documents are ordered by id, null first, then by a hash of the text. Defined cases: null text is
@@ -48,11 +49,26 @@ SPLIT = 2  # a range is dealt to several shards beyond so many SHARD_BYTES
 HOLD_BYTES = 8_000_000  # of pieces that a task packs at a time
 FILTER_BITS = 1 << 29
 PROBES = 3
-HOT_RANGES = 4096
+HOT_RANGES = 1 << 17  # no range beyond the largest so many can hold more than that share of all bytes
+MERGE_PARTS = 64  # that the windows of a divided range are merged in
 LANE = 128
 LOWEST = -(1 << 63)
 
 
+def window_hashes(data: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """128 bits of the LENGTH bytes from each place, as two columns."""
+    out = np.empty((len(at), 2), np.uint64)
+    padded = np.append(data, np.zeros(8, np.uint8))
+    words = np.ndarray((len(padded) - 7,), "<u8", padded, strides=(1,))
+    for k, (seed, odd) in enumerate(((0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93), (0xC2B2AE3D27D4EB4F, 0xFF51AFD7ED558CCD))):
+        x = np.full(len(at), seed, np.uint64)
+        for step in (*range(0, LENGTH - 7, 8), LENGTH - 8):
+            x = (x ^ words[at + step]) * np.uint64(odd)
+            x ^= x >> np.uint64(29 + k)
+        out[:, k] = spread(x)
+    return out
+
+
 def gram_hashes(data: np.ndarray) -> np.ndarray:
     """A hash of the GRAM bytes from each place. data: bytes, padded with 8 more."""
     n = len(data) - 8 - GRAM + 1
@@ -383,13 +399,13 @@ def _joined(flags: np.ndarray, lengths: np.ndarray) -> tuple[np.ndarray, np.ndar
     return piece[first], (at - base)[first], (at - base)[last] + LENGTH
 
 
-MARKS = "r long, doc long, key long, start long, stop long, keys binary, docs binary, textkeys binary, starts binary"
-MARKS_ARROW = pa.schema([("r", pa.int64()), ("doc", pa.int64()), ("key", pa.int64()), ("start", pa.int64()), ("stop", pa.int64()), *((c, pa.binary()) for c in ("keys", "docs", "textkeys", "starts"))])
+MARKS = "r long, part int, doc long, key long, start long, stop long, keys binary, docs binary, textkeys binary, starts binary"
+MARKS_ARROW = pa.schema([("r", pa.int64()), ("part", pa.int32()), ("doc", pa.int64()), ("key", pa.int64()), ("start", pa.int64()), ("stop", pa.int64()), *((c, pa.binary()) for c in ("keys", "docs", "textkeys", "starts"))])
 
 
 def _marks(doc: np.ndarray, key: np.ndarray, start: np.ndarray, stop: np.ndarray) -> pa.RecordBatch:
     n = len(doc)
-    return pa.RecordBatch.from_arrays([pa.nulls(n, pa.int64()), *(pa.array(x.astype(np.int64)) for x in (doc, key, start, stop)), *(pa.nulls(n, pa.binary()) for _ in range(4))], schema=MARKS_ARROW)
+    return pa.RecordBatch.from_arrays([pa.nulls(n, pa.int64()), pa.nulls(n, pa.int32()), *(pa.array(x.astype(np.int64)) for x in (doc, key, start, stop)), *(pa.nulls(n, pa.binary()) for _ in range(4))], schema=MARKS_ARROW)
 
 
 class Shard:
@@ -432,9 +448,13 @@ class Shard:
             at = array.order[~again]
             ends = np.cumsum(length)
             piece = np.searchsorted(ends, at, side="right")
-            place = np.frombuffer(data, np.uint8)
-            keys = np.lib.stride_tricks.sliding_window_view(place, LENGTH)[at].tobytes()
-            yield pa.RecordBatch.from_pylist([{"r": r, "keys": keys, "docs": doc[piece].tobytes(), "textkeys": key[piece].tobytes(), "starts": (start[piece] + at - (ends - length)[piece]).tobytes()}], MARKS_ARROW)
+            keys = window_hashes(np.frombuffer(data, np.uint8), at)
+            order = np.lexsort((keys[:, 1], keys[:, 0]))
+            keys, at, piece = keys[order], at[order], piece[order]
+            columns = keys, doc[piece], key[piece], start[piece] + at - (ends - length)[piece]
+            edges = np.searchsorted(keys[:, 0], np.arange(1, MERGE_PARTS, dtype=np.uint64) * np.uint64((1 << 64) // MERGE_PARTS))
+            rows = zip(*(np.split(c, edges) for c in columns))
+            yield pa.RecordBatch.from_pylist([{"r": r, "part": n, **{c: x.tobytes() for c, x in zip(("keys", "docs", "textkeys", "starts"), row)}} for n, row in enumerate(rows) if len(row[0])], MARKS_ARROW)
 
 
 def shard_marks(pieces: DataFrame, partitions: int) -> DataFrame:
@@ -479,13 +499,13 @@ def merge_shards(marks: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         at, known, where = None, None, None
         for batch in batches:
-            for row in batch.to_pylist():
-                keys = _sortable(row["keys"])
+            for row in (r for i in range(batch.num_rows) for r in batch.slice(i, 1).to_pylist()):
+                keys = np.frombuffer(row["keys"], KEY)
                 own = np.stack([np.frombuffer(row[c], "<i8") for c in ("docs", "textkeys", "starts")], 1)
-                if row["r"] != at:
-                    at, known, where = row["r"], keys, own
+                if (row["r"], row["part"]) != at:
+                    at, known, where = (row["r"], row["part"]), keys, own
                     continue
-                pos = np.searchsorted(known, keys).clip(max=len(known) - 1)
+                pos = _places(known, keys)
                 both = np.flatnonzero(known[pos] == keys)
                 both_same = (own[both] == where[pos[both]]).all(1)
                 marked = both[~both_same]
@@ -496,17 +516,23 @@ def merge_shards(marks: DataFrame) -> DataFrame:
                 where = where.copy()
                 where[pos[marked]] = np.where(later[:, None], there, here)
                 fresh = np.setdiff1d(np.arange(len(keys)), both, assume_unique=True)
-                spot = np.searchsorted(known, keys[fresh])
+                spot = np.searchsorted(known["high"], keys["high"][fresh])
                 known, where = np.insert(known, spot, keys[fresh]), np.insert(where, spot, own[fresh], 0)
 
-    return marks.repartition("r").sortWithinPartitions("r").mapInArrow(run, MARKS)
+    return marks.repartition("r", "part").sortWithinPartitions("r", "part").mapInArrow(run, MARKS)
+
+
+KEY = np.dtype([("high", "<u8"), ("low", "<u8")])
 
 
-def _sortable(data: bytes) -> np.ndarray:
-    """Windows as values that compare by their bytes, zeros included: void doesn't sort, and S
-    drops zeros at the end, so each gets a byte that isn't."""
-    rows = np.frombuffer(data, np.uint8).reshape(-1, LENGTH)
-    return np.ascontiguousarray(np.pad(rows, ((0, 0), (0, 1)), constant_values=1)).view(f"S{LENGTH + 1}").ravel()
+def _places(known: np.ndarray, keys: np.ndarray) -> np.ndarray:
+    """Where each key stands in known, which is sorted by its first half; some place if it doesn't."""
+    pos = np.searchsorted(known["high"], keys["high"]).clip(max=len(known) - 1)
+    astray = np.flatnonzero((known["high"][pos] == keys["high"]) & (known["low"][pos] != keys["low"]))
+    for i in astray:  # other windows of the same first half stand beside it
+        stop = np.searchsorted(known["high"], keys["high"][i], side="right")
+        pos[i] += int((known["low"][pos[i] : stop] == keys["low"][i]).argmax())
+    return pos
 
 
 def _after(a: np.ndarray, b: np.ndarray) -> np.ndarray:
