@@ -4,6 +4,9 @@ Each round is two aggregations and two joins over the edges, staged on shared st
 number of rounds grows with the logarithm of the longest path. Nothing is collected but a row
 count and a checksum a round. A node with very many neighbours is pre-aggregated where it is
 read, and its join is one that Spark may split.
+
+Defined cases: edges that repeat, stand both ways or lead from a node to itself count once or not at all;
+edges with a null end are left out; no edges give no rows.
 """
 
 from __future__ import annotations

@@ -5,7 +5,8 @@ given tables, pairs that share 80 to 90 % of their five-word shingles differ by
 bits, further than any index of 64-bit fingerprints can search at scale; so SimHash alone cannot
 give right results at 0.8. It is joined here by minwise bands over the same shingle hashes: two
 documents are candidates if a whole band of minima agrees. Every candidate, of either kind, is
-verified by its exact Jaccard similarity, and links are closed to groups.
+verified by the Jaccard similarity of all its shingles, told apart by 32 bits of their hashes (two of a
+document of 20,000 words share them with a chance of one in twenty), and links are closed to groups.
 
 Buckets are not expanded to all their pairs. Each document is first held against the least and
 the greatest of its bucket; groups are closed; then only pairs of one bucket that are still in different groups, and whose
