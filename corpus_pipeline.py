@@ -3,6 +3,16 @@
 Each stage is given all that its predecessor kept, written as Parquet and read again, so that a
 lost executor costs no more than the stage it was in. All but the last return the columns of
 documents; the last returns packed pieces, a row each.
+
+Defined cases, of all stages: an empty table gives an empty one; other columns stay as they are. By stage:
+
+* quality: null and empty texts have the score of no words; without labels of both kinds one score holds
+  for all, the smoothed share of label 1, and all stay or go. Null ids teach nothing and are scored.
+* exact dedup: null text is empty; texts that differ in white space only are equal, and the longest, then
+  the least id, stays; rows without an id stay, and rows that share an id stay or go together.
+* near dedup: rows with a null id stay; texts without words count as alike.
+* mixing: null sources are a source, the last; null ids share one draw; texts without words have size 0.
+* packing: null text is the end id alone; a text of any length is cut into pieces.
 """
 
 from __future__ import annotations
