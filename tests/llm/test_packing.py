@@ -42,7 +42,7 @@ def test_whole_table(spark):
 
 
 def test_odd_texts(spark):
-    texts = {1: None, 2: "", 3: "It's 12 O'Clock now é \x0b x", 4: "a <|endoftext|> b <|ENDOFTEXT|>", 5: "\x01 a\x01b ΑΣ ΣΑΣ", 6: "w" * 9000, 7: "long words " * 4000}
+    texts = {1: None, 2: "", 3: "It's 12 O'Clock now é \x0b x", 4: "a <|endoftext|> b <|ENDOFTEXT|>", 5: "\x01 a\x01b ΑΣ ΣΑΣ", 6: "w" * 9000, 7: "long words " * 4000, 8: "x" * 300_000, 9: "a." * 100_000, 10: "Éa,ÉA. İx, x'SY don't, 1,2.3 ﬁ ǆ ﷺ \u0958, e\u0301, a\u0301b ,'s it's,x", 11: "a\u00a0b\u2003c\x1cd \x85 e", 12: "日本語 text, 한국어. ελλάδΑΣ, ß ẞ"}
     docs = spark.createDataFrame([(k, v, 1) for k, v in texts.items()], "doc_id long, text string, task int")
     check(packing.pack(docs).collect(), texts)
     twice = packing.pack(docs.union(docs)).collect()
