@@ -7,9 +7,8 @@ vectors of the units around it. A document is the mean of the context vectors of
 of its shapes. A two-layer network, trained by Adam in numpy, turns that into a logit, and a
 temperature fitted on a part it didn't see makes it a probability.
 
-Context vectors are sums over the whole texts of all documents, labelled or not: each of a number of
-tasks set by the cluster's cores adds up tables of fixed size, whole numbers, and these are added
-by blocks. The network is fitted on at most ``SAMPLE_DOCS`` labelled rows and ``SAMPLE_BYTES`` of text,
+Context vectors are sums over the whole texts of all documents, labelled or not: each task, of
+``MOST_TASKS`` at most, adds up tables of fixed size, whole numbers, and these are added by blocks. The network is fitted on at most ``SAMPLE_DOCS`` labelled rows and ``SAMPLE_BYTES`` of text,
 those with the least hash of their id; these bounds hold what the driver holds. The model is of fixed
 size (2 tables of ROWS x DIMS and the network), and scoring is a map over whole texts.
 
@@ -32,7 +31,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from corpuslab.llm.workers import tidied
+from corpuslab.llm.workers import give_back, tidied
 
 ROWS = 1 << 14
 DIMS = 48
@@ -41,15 +40,16 @@ WINDOW = 2
 NONZERO = 6
 SAMPLE_DOCS = 6000
 SAMPLE_BYTES = 48_000_000
+SAMPLE_STEP = 200  # rows that the driver takes at a time
 ROW_BYTES = 100  # that a row counts for besides its text
 VALIDATION = 5  # one in so many sampled rows only sets the temperature and the stopping point
 EPOCHS = 60
-MEMO = 300_000
+MEMO = 150_000
 GATHER = 200_000
-GROUP_BYTES = 4_000_000  # of text, cut into words in one step
-CHUNK = 1_000_000  # units whose neighbours are added up at a time
-TASKS_A_CORE = 2
-BLOCKS = 16  # of a table, that are added by a task each
+GROUP_BYTES = 2_000_000  # of text, cut into words in one step
+CHUNK = 400_000  # units whose neighbours are added up at a time
+MOST_TASKS = 4096  # that add up tables; more cores than that raise it
+BLOCKS = 64  # of a table, that are added by a task each
 #: Classes of bytes: A upper case, 9 digits, a other letters and all of non-ASCII text.
 CLASSES = bytes(ord("A") if 65 <= b <= 90 else ord("a") if 97 <= b <= 122 or b >= 128 else ord("9") if 48 <= b <= 57 else b for b in range(256))
 
@@ -154,7 +154,7 @@ class Neighbours:
 def neighbour_sums(docs: DataFrame, text_col: str) -> list[np.ndarray]:
     """Neighbours.total() of words and of shapes over all texts."""
     spark = docs.sparkSession
-    texts = docs.select(F.col(text_col).alias("text")).coalesce(TASKS_A_CORE * spark.sparkContext.defaultParallelism)
+    texts = docs.select(F.col(text_col).alias("text")).coalesce(max(MOST_TASKS, spark.sparkContext.defaultParallelism))
 
     @tidied
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -171,10 +171,10 @@ def neighbour_sums(docs: DataFrame, text_col: str) -> list[np.ndarray]:
 
     def add(table: pa.Table) -> pa.Table:
         total = sum(np.frombuffer(zlib.decompress(x.as_py()), np.int64) for x in table.column("sums"))
-        return pa.table({"kind": table.column("kind")[:1], "block": table.column("block")[:1], "sums": [total.tobytes()]})
+        return pa.table({"kind": table.column("kind")[:1], "block": table.column("block")[:1], "sums": [zlib.compress(total.tobytes(), 1)]})
 
     schema = "kind int, block int, sums binary"
-    parts = {(r.kind, r.block): np.frombuffer(r.sums, np.int64) for r in texts.mapInArrow(run, schema).groupBy("kind", "block").applyInArrow(add, schema).collect()}  # 2 tables
+    parts = {(r.kind, r.block): np.frombuffer(zlib.decompress(r.sums), np.int64) for r in texts.mapInArrow(run, schema).groupBy("kind", "block").applyInArrow(add, schema).collect()}  # 2 tables
     return [np.concatenate([parts[k, b] for b in range(BLOCKS)]).reshape(ROWS, DIMS) if parts else np.zeros((ROWS, DIMS), np.int64) for k in (0, 1)]
 
 
@@ -303,10 +303,16 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
     y = np.array([q for _, q in sample], np.float64)
     if len(y) < 2 * VALIDATION or y.min() == y.max():
         return Model(None, None, (y.sum() + 1) / (len(y) + 2))
-    memo = Units()
-    parts = [memo.of(some) for some in grouped(pa.array([t.decode() for t, _ in sample], pa.large_string()))]
+    give_back()
     tables = tuple(context_vectors(sums, k) for k, sums in enumerate(neighbour_sums(docs, text_col)))
-    return Model(tables, train(np.concatenate([pooled(tables, *part) for part in parts]), y))
+    give_back()
+    memo, rows = Units(), []
+    for k in range(0, len(sample), SAMPLE_STEP):
+        texts = pa.array([t.decode() for t, _ in sample[k : k + SAMPLE_STEP]], pa.large_string())
+        rows += [pooled(tables, *memo.of(some)) for some in grouped(texts)]
+    del sample, memo, texts
+    give_back()
+    return Model(tables, train(np.concatenate(rows), y))
 
 
 def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
