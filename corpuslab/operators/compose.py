@@ -8,10 +8,11 @@ from pyspark.sql import functions as F
 from corpuslab.functions.lid import LANGUAGES
 
 
-def language_table(mix: DataFrame, named: int = 4) -> DataFrame:
-    """Files and per cent for the commonest languages, all else as Other, and the total."""
+def language_table(mix: DataFrame, named: int = 4, files: Column | None = None) -> DataFrame:
+    """Files and per cent for the commonest languages, all else as Other, and the total. A row of mix is a
+    file, or as many as files, an aggregate, says."""
     mono = F.col("class_kind") == "mono"
-    counts = mix.groupBy(F.when(mono, F.col("class")).alias("language")).agg(F.count(F.lit(1)).alias("files"))
+    counts = mix.groupBy(F.when(mono, F.col("class")).alias("language")).agg((F.count(F.lit(1)) if files is None else files).alias("files"))
     rank = F.row_number().over(Window.partitionBy(F.col("language").isNull()).orderBy(F.desc("files"), "language"))  # a row a language
     counts = counts.withColumn("language", F.when(F.col("language").isNotNull() & (rank <= named), F.col("language")).otherwise("Other"))
     table = counts.rollup("language").agg(F.sum("files").alias("files")).withColumn("language", F.coalesce("language", F.lit("Total")))

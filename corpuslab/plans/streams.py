@@ -46,7 +46,7 @@ def s08_interval_join(spark, sf):
 def s09_incremental_table1(spark, sf):
     docs = refresh.file_stream(spark, sf, "documents", refresh.DOCS)
     classes = refresh.drained(lid.doc_mix(docs).groupBy("class", "class_kind").agg(F.count(F.lit(1)).alias("n")), "complete")
-    return compose.language_table(classes.withColumn("k", F.explode(F.array_repeat(F.lit(1), F.col("n").cast("int")))))
+    return compose.language_table(classes, files=F.sum("n"))
 
 
 def s10_incremental_sizes(spark, sf):

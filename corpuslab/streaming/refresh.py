@@ -22,8 +22,9 @@ STAMP = "yyyy-MM-dd HH:mm:ss"
 
 
 def file_stream(spark: SparkSession, sf_dir: str, table: str, schema: str) -> DataFrame:
-    """A table's files as a stream; tables lie side by side, so the name picks its own."""
-    return spark.readStream.schema(schema).option("pathGlobFilter", f"{table}.parquet").parquet(sf_dir)
+    """A table's files as a stream, be it one file or a folder of them. The path is a pattern, which alone
+    may name a single file: of other paths Spark's streams take folders only."""
+    return spark.readStream.schema(schema).parquet(f"{sf_dir}/{table}.parque[t]")
 
 
 def feed(spark: SparkSession, sf_dir: str, delay: str = "1 hour") -> DataFrame:

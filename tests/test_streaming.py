@@ -3,6 +3,8 @@ import json
 from pyspark.sql import functions as F
 
 from corpuslab.functions import lid
+from corpuslab.operators import compose
+from corpuslab.plans import streams
 from corpuslab.sources.reportfeed import ReportFeed
 from corpuslab.streaming import refresh
 
@@ -40,3 +42,19 @@ def test_streamed_and_batch_dictionaries_agree(spark):
     batch = lid.doc_mix(spark.read.parquet(f"{sf}/documents.parquet")).select("doc_id", "class", "total_bytes")
     stream = refresh.drained(lid.doc_mix(refresh.file_stream(spark, sf, "documents", refresh.DOCS)).select("doc_id", "class", "total_bytes"))
     assert sorted(map(tuple, batch.collect())) == sorted(map(tuple, stream.collect()))
+
+
+def test_a_table_of_many_files_is_a_stream(spark, tmp_path):
+    docs, sf = spark.read.parquet("/root/testdata/sf0.001/documents.parquet"), str(tmp_path)
+    docs.repartition(3).write.parquet(f"{sf}/documents.parquet")
+    docs.limit(5).write.parquet(f"{sf}/other/documents.parquet")
+    assert refresh.file_stream(spark, sf, "documents", refresh.DOCS).isStreaming
+    one, many = ([sorted(map(tuple, streams.QUERIES[name](spark, d).collect())) for name in ("s09_incremental_table1", "s10_incremental_sizes")] for d in ("/root/testdata/sf0.001", sf))
+    assert one[0] == many[0] != [] and [lang for lang, _ in one[1]] == [lang for lang, _ in many[1]] != []
+    assert all(abs(x - y) < 0.03 * x for (_, x), (_, y) in zip(one[1], many[1]))  # sketches, merged in another order
+
+
+def test_classes_are_counted_without_a_row_a_document(spark):
+    counts = spark.createDataFrame([("en", "mono", 3_000_000_000), ("de", "mono", 2), ("de+en", "combo", 1)], "class string, class_kind string, n long")
+    got = {r.language: r.files for r in compose.language_table(counts, files=F.sum("n")).collect()}
+    assert got == {"en": 3_000_000_000, "de": 2, "Other": 1, "Total": 3_000_000_003}
