@@ -5,8 +5,9 @@ A pattern is a sequence of tests within a sentence::
     lemma=be tag=DET? (tag=ADJ|NOUN)*:hyper []{0,2} word="of"
 
 Each test is attribute=value (alternatives by |) or [] for any token, with an optional quantifier
-(?, *, +, {m,n}) and an optional capture name. Hits are leftmost-longest and don't overlap. Repeats
-without an upper bound are bounded by MAX_REPEAT.
+(?, *, +, {m,n}) and an optional capture name. Hits are leftmost-longest and don't overlap; with overlapping,
+each place at which the pattern fits is one, as a self-join over places would find them. Repeats without
+an upper bound are bounded by MAX_REPEAT.
 
 All plans run on sentence rows (``annotate.annotated_sentences``), compiled once and read by columns; no
 token is shuffled. Sentences that lack the values of a required test are left out first. Plan A turns
@@ -158,15 +159,18 @@ def _words(part: Column) -> Column:
     return F.array_join(F.transform(F.filter(F.split(part, "\n"), lambda x: x != ""), lambda x: F.split(x, "\t")[0]), " ")
 
 
-def run_regex(rows: DataFrame, tests: tuple[Test, ...], keep: tuple[str, ...] = (), width: int | None = None) -> DataFrame:
+def run_regex(rows: DataFrame, tests: tuple[Test, ...], keep: tuple[str, ...] = (), width: int | None = None, overlapping: bool = False) -> DataFrame:
     """Plan A: (doc_id, sent_id, pos, length, hit) and a column a capture."""
     regex = to_regex(tests)
     line = F.transform(F.arrays_zip("words", "lemmas", "tags"), lambda x: F.concat(x["words"], F.lit("\t"), x["lemmas"], F.lit("\t"), x["tags"], F.lit("\n")))
-    # tokens hold no control characters, so these mark the hits
-    marked = _required(rows, tests).withColumn("_m", F.split(F.regexp_replace(F.array_join(line, ""), regex, "\x01$0\x02"), "\x01")).where(F.size("_m") > 1)
+    # tokens hold no control characters, so these mark the hits; of hits that may overlap only the beginnings
+    found, mark = (f"(?={regex})", "\x01") if overlapping else (regex, "\x01$0\x02")
+    marked = _required(rows, tests).withColumn("_m", F.split(F.regexp_replace(F.array_join(line, ""), found, mark), "\x01")).where(F.size("_m") > 1)
     hits = marked.select("*", F.posexplode(F.slice("_m", 2, F.size("_m") - 1)).alias("_k", "_h"))
     before = F.replace(F.array_join(F.slice("_m", 1, F.col("_k") + 1), ""), F.lit("\x02"), F.lit(""))
     own = F.substring_index("_h", "\x02", 1)
+    if overlapping:  # a part between beginnings has a token at least, so the hit ends within so many parts
+        own = F.regexp_extract(F.array_join(F.slice("_m", F.col("_k") + 2, max(1, sum(t.high for t in tests))), ""), regex, 0)
     captures = [t.capture for t in tests if t.capture]
     hits = hits.withColumns({"at": _lines(before), "length": _lines(own), **{name: _words(F.regexp_extract(own, regex, i + 1)) for i, name in enumerate(captures)}})
     return _finished(hits, keep, width, tuple(captures))
@@ -176,7 +180,7 @@ def _meets(t: Test, at: Column) -> Column:
     return F.lit(True) if t.attribute is None else F.get(f"{t.attribute}s", at).isin(*t.values)
 
 
-def run_places(rows: DataFrame, tests: tuple[Test, ...], keep: tuple[str, ...] = (), width: int | None = None) -> DataFrame:
+def run_places(rows: DataFrame, tests: tuple[Test, ...], keep: tuple[str, ...] = (), width: int | None = None, overlapping: bool = False) -> DataFrame:
     """Plan C: (doc_id, sent_id, pos, length, hit)."""
     places = [t for t in tests for _ in range(t.low)]
     n = len(places)
@@ -191,32 +195,32 @@ def run_places(rows: DataFrame, tests: tuple[Test, ...], keep: tuple[str, ...] =
     # of hits that overlap, the leftmost of each chain stays, then the next that doesn't overlap it
     apart = F.aggregate("_p", F.array().cast("array<int>"), lambda a, p: F.when((F.size(a) == 0) | (p >= F.element_at(a, -1) + n), F.concat(a, F.array(p))).otherwise(a))
     hits = _required(rows, tests).where(F.size("words") >= n).withColumn("_p", found).where(F.size("_p") > 0)
-    hits = hits.withColumn("at", F.explode(F.when(F.size("_p") > 1, apart).otherwise(F.col("_p")))).withColumn("length", F.lit(n))
+    hits = hits.withColumn("at", F.explode("_p" if overlapping else F.when(F.size("_p") > 1, apart).otherwise(F.col("_p")))).withColumn("length", F.lit(n))
     return _finished(hits, keep, width)
 
 
-def run_postings(rows: DataFrame, tests: tuple[Test, ...], index: DataFrame, lexicon: DataFrame, keep: tuple[str, ...] = (), width: int | None = None) -> DataFrame:
+def run_postings(rows: DataFrame, tests: tuple[Test, ...], index: DataFrame, lexicon: DataFrame, keep: tuple[str, ...] = (), width: int | None = None, overlapping: bool = False) -> DataFrame:
     """Plan B: only sentences that the postings of the rarest fixed test name. index: (attr, value, chunk,
-    hits) of ``corpus.index``."""
+    n, hits) of ``corpus.index``."""
     test, times = rarest(tests, lexicon)
     if test is None:
-        return run_places(rows, tests, keep, width)
+        return run_places(rows, tests, keep, width, overlapping)
     hits = index.where((F.col("attr") == test.attribute) & F.col("value").isin(*test.values)).select(F.explode("hits").alias("h"))
     named = hits.select("h.doc_id", "h.sent_id").distinct()
     named = F.broadcast(named) if times <= BROADCAST_SENTENCES else named
-    return run_places(rows.join(named, ["doc_id", "sent_id"], "left_semi"), tests, keep, width)
+    return run_places(rows.join(named, ["doc_id", "sent_id"], "left_semi"), tests, keep, width, overlapping)
 
 
-def run(rows: DataFrame, pattern: str, how: str | None = None, lexicon: DataFrame | None = None, index: DataFrame | None = None, keep: tuple[str, ...] = (), width: int | None = None) -> DataFrame:
+def run(rows: DataFrame, pattern: str, how: str | None = None, lexicon: DataFrame | None = None, index: DataFrame | None = None, keep: tuple[str, ...] = (), width: int | None = None, overlapping: bool = False) -> DataFrame:
     """rows: annotated sentences. Without how the plan is chosen by the pattern and the lexicon."""
     tests = rewrite(parse(pattern))
     how = how or ("A" if any(t.capture for t in tests) else plan(tests, lexicon if index is not None else None))
     if how == "B":
-        return run_postings(rows, tests, index, lexicon, keep, width)
-    return {"A": run_regex, "C": run_places}[how](rows, tests, keep, width)
+        return run_postings(rows, tests, index, lexicon, keep, width, overlapping)
+    return {"A": run_regex, "C": run_places}[how](rows, tests, keep, width, overlapping)
 
 
-def kwic(rows: DataFrame, pattern: str, width: int = 5, how: str | None = None) -> DataFrame:
+def kwic(rows: DataFrame, pattern: str, width: int = 5, how: str | None = None, overlapping: bool = False) -> DataFrame:
     """(doc_id, sent_id, pos, left, hit, right): tokens of the sentence within width of each hit, out of
     the hit's own row."""
-    return run(rows, pattern, how, width=width).drop("length")
+    return run(rows, pattern, how, width=width, overlapping=overlapping).drop("length")
