@@ -7,7 +7,7 @@ from corpuslab.operators import annotate, corpus, query
 from tests.oracle import compare, connect
 
 TEXTS = [("de", "Und be die be die erheit und be die\nbe der Wald."), ("en", "It is the end and are the ends."), ("de", "be der be der be der be der be"), (None, "be die be die be")]
-NAMES = ("w44_pattern_a", "w44_pattern_b", "w44_pattern_c", "w44d_planned")
+NAMES = ("w44_pattern_a", "w44_pattern_b", "w44_pattern_c", "w44d_planned", "w45_kwic")
 
 
 @pytest.fixture(scope="module")
