@@ -5,7 +5,7 @@ import re
 
 from pyspark.sql import functions as F
 
-from corpuslab import sql
+from corpuslab import plans, sql
 from corpuslab.functions import lid
 from corpuslab.operators import annotate, compose, corpus, ingest, joins, query, select
 from corpuslab.sources.reportfeed import ReportFeed
@@ -82,3 +82,14 @@ def test_bucketed_tables_join_without_a_shuffle(spark):
         assert sql.exchanges(spark.table("left_side").join(spark.table("right_side"), "doc_id")) == 0
     finally:
         spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+
+
+def test_postings_of_a_frequent_word_have_a_bound(spark, tmp_path):
+    texts = spark.range(1000).select(F.col("id").alias("doc_id"), F.lit("en").alias("lang"), F.lit("the, the, the").alias("text"))
+    rows = corpus.index(annotate.annotated_sentences(texts))
+    got = rows.groupBy("value", "chunk").agg(F.max(F.size("hits")).alias("most"), F.sum(F.size("hits")).alias("hits"), F.sum("n").alias("n")).collect()
+    assert {(r.value, r.hits, r.n) for r in got} == {("the", 3000, 3000), (",", 2000, 2000)} and all(r.most <= 3 * corpus.ROW_DOCS for r in got)
+
+
+def test_counting_postings_reads_no_hits(spark):
+    assert "hits:array" not in sql.explained(plans.QUERIES["w19e_index"](spark, SF))
