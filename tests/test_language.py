@@ -127,3 +127,54 @@ def test_rows_that_nfc_may_change_are_found(spark):
     odd = [chr(c) for c in range(0x110000) if not 0xD800 <= c < 0xE000 and unicodedata.normalize("NFC", chr(c)) != chr(c)]
     rows = spark.createDataFrame([(i, f"a{c}b") for i, c in enumerate([*odd, "e\u0301", "\u1100\u1161", "é", "plain"])], "doc_id long, text string")
     assert rows.where(~rows.text.rlike(text.MAY_COMPOSE)).orderBy("doc_id").select("text").collect() == [("aéb",), ("aplainb",)]
+
+
+ODD = ["The of and the zweimal ein Wort.", "", "été l'été d’où", "THE OF AND IS IT", "x " * 40, "漢字 かな 漢字 かな 漢字 かな", "a  b -- c", "der die das und den dem\n\nla casa de los niños y el perro\tle chat et la souris", "𝒳𝒴𝒵 der die 𝒳 das und"]
+
+
+def test_words_are_scored_once_with_the_same_labels(spark, monkeypatch):
+    docs = spark.createDataFrame([(i, "en" if i % 2 else None, t) for i, t in enumerate(ODD)] + [(99, "de", None)], "doc_id long, lang string, text string")
+    profile = lid.fit_profile(spark.read.parquet("/root/testdata/sf0.001/documents.parquet"))
+    # by definition: every n-gram of every line
+    weight = {(r.gram, r.lang): r.weight for r in profile.collect()}
+    want = set()
+    for r in lid.line_grams(docs).collect():
+        met = [g for g in r.grams if (g, "en") in weight]
+        total = {x: sum(weight[g, x] for g in met) for x in lid.LANGUAGES}
+        want.add((r.doc_id, r.line_no, "short" if r.short else max(sorted(total), key=total.get) if met else "unknown", r.bytes))
+    hashed = sorted(map(tuple, lid.label_hashed(docs, profile).collect()), key=str)
+    for common, chars, known in ((1 << 18, 1 << 20, 1 << 18), (3, 7, 2)):
+        for name, value in (("COMMON_WORDS", common), ("CHARS", chars), ("KNOWN_WORDS", known)):
+            monkeypatch.setattr(lid, name, value)
+        assert {tuple(r) for r in lid.label_by_join(docs, profile).collect()} == want
+        assert {tuple(r) for r in lid.label_by_table(docs, profile).collect()} == want
+        assert sorted(map(tuple, lid.label_hashed(docs, profile).collect()), key=str) == hashed
+
+
+def test_a_profile_counts_words_before_their_n_grams(spark, monkeypatch):
+    from corpuslab import sql
+
+    staged, docs = [], spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    monkeypatch.setattr(lid, "stage", lambda df, label: staged.append(df) or df)
+    profile = lid.fit_profile(docs)
+    assert sql.exchanges(staged[0]) == 2  # words, then their n-grams
+    every = lid.line_grams(docs).where("NOT short").select("lang", F.explode("grams").alias("gram")).groupBy("gram", "lang").agg(F.count(F.lit(1)).alias("n"))
+    assert sorted(map(tuple, staged[0].select("gram", "lang", "n").collect())) == sorted(map(tuple, every.collect())) and profile.count() == 4 * 4000
+
+
+def test_lines_are_cleaned_once(spark):
+    plan = lid.doc_mix(spark.read.parquet("/root/testdata/sf0.001/documents.parquet"))._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("p{S}") == 1
+
+
+def test_ablations_read_texts_once_and_agree(spark, monkeypatch):
+    from corpuslab.plans.database import ABLATIONS
+
+    docs = spark.createDataFrame([(i, t) for i, t in enumerate(ODD)] + [(99, None)], "doc_id long, text string")
+    got = sorted(map(tuple, lid.ablations(docs, ABLATIONS).collect()))
+    assert got == sorted((name, r.doc_id, r.class_kind) for name, rules in ABLATIONS.items() for r in lid.doc_mix(docs, **rules).collect())
+    staged = []
+    monkeypatch.setattr(lid, "stage", lambda df, label: staged.append(df) or df)
+    lid.ablations(spark.read.parquet("/root/testdata/sf0.001/documents.parquet"), ABLATIONS)
+    plan = staged[0]._jdf.queryExecution().optimizedPlan().toString()
+    assert len(staged) == 1 and plan.count("p{S}") == 3 and plan.count("parquet") == 1
