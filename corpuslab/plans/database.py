@@ -145,11 +145,8 @@ ABLATIONS = {"cleaning off": {"mode": "off"}, "deleting": {"mode": "delete"}, "n
 
 def w43c_ablations(spark, sf):
     """Classes with cleaning, the short rule, the unknown rule or the adaptive floor changed."""
-    docs, out = text.normalise(read_table(spark, sf, "documents")), None
-    for name, rules in ABLATIONS.items():
-        part = lid.doc_mix(docs, **rules).groupBy("class_kind").agg(F.count(F.lit(1)).alias("docs")).withColumn("variant", F.lit(name))
-        out = part if out is None else out.unionByName(part)
-    return out
+    mixes = lid.ablations(text.normalise(read_table(spark, sf, "documents")), ABLATIONS)
+    return mixes.groupBy("class_kind", "variant").agg(F.count(F.lit(1)).alias("docs")).select("class_kind", "docs", "variant")
 
 
 QUERIES = {k: v for k, v in globals().items() if k[0] == "w" and k[1:3].isdigit()}
